@@ -227,8 +227,8 @@ def _sql(table: str) -> str:
     return rf"""
 WITH src AS (SELECT *, coalesce(text, '') AS body FROM {table}),
 w AS (SELECT *, regexp_extract_all(body, '[^\x20\x09-\x0D]+') AS words,
-    list_filter(string_split(body, chr(10)), x -> regexp_matches(x, '[^\x20\x09-\x0D]')) AS lines FROM src),
-t AS (SELECT *, list_transform(range(1, len(words) - 1), i -> words[i] || chr(10) || words[i+1] || chr(10) || words[i+2]) AS tri FROM w),
+    list_filter(string_split(body, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS lines FROM src),
+t AS (SELECT *, list_transform(range(1, len(words) - 1), lambda i: words[i] || chr(10) || words[i+1] || chr(10) || words[i+2]) AS tri FROM w),
 tri AS (SELECT row_id, unnest(tri) AS g, generate_subscripts(tri, 1) AS i FROM (SELECT doc_id AS row_id, tri FROM t)),
 again AS (SELECT row_id, i FROM (SELECT row_id, i, count(*) OVER (PARTITION BY row_id, g) AS n FROM tri) WHERE n > 1),
 rep AS (SELECT row_id, count(DISTINCT p) AS n FROM (SELECT row_id, unnest([i, i+1, i+2]) AS p FROM again) GROUP BY row_id),
@@ -240,7 +240,7 @@ c AS (SELECT t.*, CAST(len(words) AS BIGINT) AS n_words,
     length(regexp_replace(body, '[^A-Z]', '', 'g')) AS n_upper,
     length(regexp_replace(body, '[^A-Za-z\x{{00C0}}-\x{{10FFFF}}]', '', 'g')) AS n_letters,
     length(regexp_replace(body, '[^!]', '', 'g')) AS n_bangs,
-    len(list_filter(words, x -> regexp_matches(x, '[A-Za-z\x{{0080}}-\x{{10FFFF}}]'))) AS n_wordlike
+    len(list_filter(words, lambda x: regexp_matches(x, '[A-Za-z\x{{0080}}-\x{{10FFFF}}]'))) AS n_wordlike
   FROM t LEFT JOIN rep ON rep.row_id = t.doc_id),
 b AS (SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM c)
 SELECT *, NOT base_failed AND NOT (100 * n_symbols > 25 * n_words OR 100 * n_dup_lines > 40 * len(lines)

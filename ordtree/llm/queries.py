@@ -2,11 +2,17 @@
 
 from __future__ import annotations
 
+from ordtree.llm.decontaminate import op9_decontamination
+from ordtree.llm.packing import op10_best_fit_packing
 from ordtree.llm.quality import OP5_SQL, op5_quality_rules
 from ordtree.llm.tokenfile import op1_token_output
+from ordtree.llm.urls import op3_url_filter
 
 QUERIES = {
     "op1_token_output": op1_token_output,
+    "op3_url_filter": op3_url_filter,
     "op5_quality_rules": op5_quality_rules,
+    "op9_decontamination": op9_decontamination,
+    "op10_best_fit_packing": op10_best_fit_packing,
 }
 ORACLES = {"op5_quality_rules": OP5_SQL}
