@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable
 from functools import lru_cache
 
 import numpy as np
 
-#: Entries after which the cache of one worker starts anew (about 150 MB).
-CACHE_ENTRIES = 600_000
+#: Entries after which the cache of one worker starts a new generation; two are held (together about 170 MB).
+CACHE_ENTRIES = 400_000
 _GROUP = 400
 _SENTINEL = "\x01"
+_STOPS = ",.!?;:"
 
 
 class _Whole:
@@ -37,6 +39,7 @@ class Encoder:
         vocab = self.tokenizer.get_vocab()
         self.vocab_size = max(vocab.values(), default=0) + 1
         self.cache: dict = {}
+        self.old: dict = {}
         self.cache_entries = cache_entries
         self.opens = self.sentinel = None
         byte_level = self._ids([" a b"])[0]
@@ -49,18 +52,34 @@ class Encoder:
             alone = self._ids([f" {_SENTINEL}"])[0]
             if len(alone) == 1 and (own == alone[0]).sum() == 1:
                 self.sentinel = alone[0]
+        self.stops = {p: e.tobytes() for p, e in zip(_STOPS, self._ids(list(_STOPS)), strict=True)}
+        self.tails = dict(self.stops)
 
     def _ids(self, texts: list[str]) -> list[np.ndarray]:
         return [np.array(e.ids, np.uint32) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _learn(self, pieces: list[str]) -> None:
-        cache = self.cache
-        plain = []
+    def _learn(self, pieces: Iterable[str]) -> None:
+        """Put the encodings of new pieces into the cache: by BPE, or composed of known parts."""
+        cache, old, composed, new = self.cache, self.old, [], {}
         for p in pieces:
-            if not p or p[-1].isspace() or (self.opens is None and (_SENTINEL in p or self.sentinel is None)):
+            known = old.get(p)
+            if known is not None:
+                cache[p] = known
+            elif not p or p[-1].isspace() or (self.opens is None and (_SENTINEL in p or self.sentinel is None)):
                 cache[p] = _Whole
             else:
-                plain.append(p)
+                parts = self._parts(p)
+                if parts:
+                    composed.append((p, parts))
+                    head = parts[0]
+                    if head not in cache:
+                        if head in old:
+                            cache[head] = old[head]
+                        else:
+                            new[head] = None
+                else:
+                    new[p] = None
+        plain = list(new)
         for lo in range(0, len(plain), _GROUP):
             group = plain[lo : lo + _GROUP]
             if self.opens is not None:
@@ -78,24 +97,51 @@ class Encoder:
             raw = ids.tobytes()
             for p, a, b in zip(group, (starts * 4).tolist(), (ends * 4).tolist(), strict=True):
                 cache[p] = raw[a:b]
+        for p, (head, *tail) in composed:
+            cache[p] = cache[head] + b"".join([self.tails[x] for x in tail])
+
+    def _parts(self, p: str) -> tuple[str, ...]:
+        """A piece's known cuts: before a line break behind a visible character, and between a letter and a final stop."""
+        at = p.find("\n")
+        if at > 0:
+            head, tail = p[:at], p[at:]
+            if head[-1].isspace() or len(tail) < 2 or tail[1].isspace() or any(x.isspace() for x in tail[1:]):
+                return ()
+            own = self._parts(head) or (head,)
+            if tail not in self.tails:
+                self.tails[tail] = self._ids([tail])[0].tobytes()
+            return (*own, tail)
+        if p[-1] in _STOPS and len(p) > 1 and p[-2].lower().isalpha():  # a letter stays one under case folding
+            return (p[:-1], p[-1])
+        return ()
 
     def encode(self, texts: list[str]) -> list[bytes]:
         cut = [t.split(" ") for t in texts]
         firsts = [e.tobytes() for e in self._ids([p[0] for p in cut])]
         if len(self.cache) > self.cache_entries:
-            self.cache.clear()
+            self.old, self.cache, self.tails = self.cache, {}, dict(self.stops)
         get = self.cache.get
-        out: list = []
-        for pieces, first in zip(cut, firsts, strict=True):
-            head = pieces[0]
-            if head and head[-1].isspace() and len(pieces) > 1:
-                out.append(None)
+        found: list = []
+        new: set[str] = set()
+        for pieces in cut:
+            if len(pieces) > 1 and pieces[0] and pieces[0][-1].isspace():
+                found.append(None)
                 continue
-            found = list(map(get, pieces[1:]))
-            if None in found:
-                self._learn(list({p for p, x in zip(pieces[1:], found, strict=True) if x is None}))
-                found = list(map(get, pieces[1:]))
-            out.append(None if _Whole in found else first + b"".join(found))
+            own = list(map(get, pieces))
+            own[0] = b""
+            gaps = [i for i, x in enumerate(own) if x is None]
+            new.update([pieces[i] for i in gaps])
+            found.append((own, gaps))
+        self._learn(new)
+        out: list = []
+        for pieces, first, x in zip(cut, firsts, found, strict=True):
+            if x is not None:
+                own, gaps = x
+                own[0] = first
+                for i in gaps:
+                    own[i] = get(pieces[i])
+                x = None if _Whole in own else b"".join(own)
+            out.append(x)
         whole = [i for i, x in enumerate(out) if x is None]
         for i, ids in zip(whole, self._ids([texts[i] for i in whole]), strict=True):
             out[i] = ids.tobytes()
