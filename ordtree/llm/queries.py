@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from ordtree.llm.decontaminate import op9_decontamination
+from ordtree.llm.ngram_join import op2_ngram_jaccard_join
 from ordtree.llm.packing import op10_best_fit_packing
 from ordtree.llm.quality import OP5_SQL, op5_quality_rules
 from ordtree.llm.tokenfile import op1_token_output
@@ -10,6 +11,7 @@ from ordtree.llm.urls import op3_url_filter
 
 QUERIES = {
     "op1_token_output": op1_token_output,
+    "op2_ngram_jaccard_join": op2_ngram_jaccard_join,
     "op3_url_filter": op3_url_filter,
     "op5_quality_rules": op5_quality_rules,
     "op9_decontamination": op9_decontamination,
