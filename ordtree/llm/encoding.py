@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Iterable
 from functools import lru_cache
+from unicodedata import is_normalized
 
 import numpy as np
 
-#: Entries after which the cache of one worker starts a new generation; two are held (together about 170 MB).
-CACHE_ENTRIES = 400_000
+#: Entries after which the cache of one worker starts a new generation; two are held (together about 250 MB).
+CACHE_ENTRIES = 600_000
 _GROUP = 400
 _SENTINEL = "\x01"
 _STOPS = ",.!?;:"
@@ -41,7 +42,7 @@ class Encoder:
         self.cache: dict = {}
         self.old: dict = {}
         self.cache_entries = cache_entries
-        self.opens = self.sentinel = None
+        self.opens = self.closes = self.sentinel = None
         byte_level = self._ids([" a b"])[0]
         marked = np.zeros(self.vocab_size, bool)
         marked[[i for token, i in vocab.items() if token.startswith("Ġ")]] = True
@@ -52,6 +53,10 @@ class Encoder:
             alone = self._ids([f" {_SENTINEL}"])[0]
             if len(alone) == 1 and (own == alone[0]).sum() == 1:
                 self.sentinel = alone[0]
+            ends = np.zeros(self.vocab_size, bool)
+            ends[[i for token, i in vocab.items() if token.endswith("</w>")]] = True
+            if ends[byte_level].sum() == 2:
+                self.closes = ends  # a run of letters is one pre-token and ends at its only such token
         self.stops = {p: e.tobytes() for p, e in zip(_STOPS, self._ids(list(_STOPS)), strict=True)}
         self.tails = dict(self.stops)
 
@@ -60,60 +65,71 @@ class Encoder:
 
     def _learn(self, pieces: Iterable[str]) -> None:
         """Put the encodings of new pieces into the cache: by BPE, or composed of known parts."""
-        cache, old, composed, new = self.cache, self.old, [], {}
+        cache, old, stops = self.cache, self.old, self.stops
+        composed: list[tuple[str, str, str]] = []  # piece, head, tail
+        stopped: list[tuple[str, str]] = []  # head with a stop, head without
+        new: set[str] = set()
+        add = new.add
         for p in pieces:
-            known = old.get(p)
-            if known is not None:
-                cache[p] = known
+            if p in old:
+                cache[p] = old[p]
+            elif p.isalpha():
+                add(p)
             elif not p or p[-1].isspace() or (self.opens is None and (_SENTINEL in p or self.sentinel is None)):
                 cache[p] = _Whole
             else:
-                parts = self._parts(p)
-                if parts:
-                    composed.append((p, parts))
-                    head = parts[0]
-                    if head not in cache:
-                        if head in old:
-                            cache[head] = old[head]
-                        else:
-                            new[head] = None
-                else:
-                    new[p] = None
-        plain = list(new)
-        for lo in range(0, len(plain), _GROUP):
-            group = plain[lo : lo + _GROUP]
-            if self.opens is not None:
-                ids = self._ids([" " + " ".join(group)])[0]
-                at = np.flatnonzero(self.opens[ids])
-                starts, ends = at, np.append(at[1:], len(ids))
+                head = p
+                at = p.find("\n")
+                if at > 0 and not p[at - 1].isspace() and p[at + 1 :].split() == [p[at + 1 :]]:
+                    # White space behind a visible character begins a pre-token.
+                    head = p[:at]
+                    composed.append((p, head, p[at:]))
+                    if head in cache:
+                        continue
+                if head[-1] in stops and (at < 0 or head is not p) and len(head) > 1 and head[-2].lower().isalpha():
+                    # So does a stop behind a letter; a letter stays one under case folding.
+                    stopped.append((head, head[:-1]))
+                    head = head[:-1]
+                if head not in cache:
+                    if head in old:
+                        cache[head] = old[head]
+                    else:
+                        add(head)
+        tails = [t for t in {t for _, _, t in composed} if t not in self.tails]
+        for t, e in zip(tails, self._ids(tails), strict=True):
+            self.tails[t] = e.tobytes()
+        if self.opens is not None:
+            self._learn_joined(list(new), self.opens, " ")
+        else:
+            words = {p for p in new if p.isalpha() and is_normalized("NFC", p) and p.lower().isalpha()} if self.closes is not None else set()
+            self._learn_joined(list(words), self.closes, " ")
+            self._learn_joined(list(new - words), None, f" {_SENTINEL} ")
+        for p, head in stopped:
+            cache[p] = cache[head] + stops[p[-1]]
+        for p, head, tail in composed:
+            cache[p] = cache[head] + self.tails[tail]
+
+    def _learn_joined(self, pieces: list[str], marks: np.ndarray | None, glue: str) -> None:
+        """Encode many pieces in one text, and cut its ids at the marked tokens or the sentinel's."""
+        for lo in range(0, len(pieces), _GROUP):
+            group = pieces[lo : lo + _GROUP]
+            ids = self._ids([" " + glue.join(group) + glue.rstrip()])[0]
+            if marks is self.opens and marks is not None:
+                starts = np.flatnonzero(marks[ids])
+                ends = np.append(starts[1:], len(ids))
+            elif marks is not None:
+                ends = np.flatnonzero(marks[ids]) + 1
+                starts = np.append(0, ends[:-1])
             else:
-                ids = self._ids([" " + f" {_SENTINEL} ".join(group) + f" {_SENTINEL}"])[0]
                 ends = np.flatnonzero(ids == self.sentinel)
                 starts = np.append(0, ends[:-1] + 1)
-            if len(starts) != len(group):  # a piece that the cut doesn't suit: one by one
+            if len(starts) != len(group):  # pieces that the cut doesn't suit: one by one
                 for p, e in zip(group, self._ids([" " + p for p in group]), strict=True):
-                    cache[p] = e.tobytes()
+                    self.cache[p] = e.tobytes()
                 continue
             raw = ids.tobytes()
             for p, a, b in zip(group, (starts * 4).tolist(), (ends * 4).tolist(), strict=True):
-                cache[p] = raw[a:b]
-        for p, (head, *tail) in composed:
-            cache[p] = cache[head] + b"".join([self.tails[x] for x in tail])
-
-    def _parts(self, p: str) -> tuple[str, ...]:
-        """A piece's known cuts: before a line break behind a visible character, and between a letter and a final stop."""
-        at = p.find("\n")
-        if at > 0:
-            head, tail = p[:at], p[at:]
-            if head[-1].isspace() or len(tail) < 2 or tail[1].isspace() or any(x.isspace() for x in tail[1:]):
-                return ()
-            own = self._parts(head) or (head,)
-            if tail not in self.tails:
-                self.tails[tail] = self._ids([tail])[0].tobytes()
-            return (*own, tail)
-        if p[-1] in _STOPS and len(p) > 1 and p[-2].lower().isalpha():  # a letter stays one under case folding
-            return (p[:-1], p[-1])
-        return ()
+                self.cache[p] = raw[a:b]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         cut = [t.split(" ") for t in texts]
