@@ -2,19 +2,25 @@
 
 from __future__ import annotations
 
+from ordtree.llm.chat import OP7_SQL, op7_chat_formatting
 from ordtree.llm.decontaminate import op9_decontamination
+from ordtree.llm.lm import op6_lm_scoring
 from ordtree.llm.ngram_join import op2_ngram_jaccard_join
 from ordtree.llm.packing import op10_best_fit_packing
 from ordtree.llm.quality import OP5_SQL, op5_quality_rules
 from ordtree.llm.tokenfile import op1_token_output
+from ordtree.llm.toxicity import op4_toxicity
 from ordtree.llm.urls import op3_url_filter
 
 QUERIES = {
     "op1_token_output": op1_token_output,
     "op2_ngram_jaccard_join": op2_ngram_jaccard_join,
     "op3_url_filter": op3_url_filter,
+    "op4_toxicity": op4_toxicity,
     "op5_quality_rules": op5_quality_rules,
+    "op6_lm_scoring": op6_lm_scoring,
+    "op7_chat_formatting": op7_chat_formatting,
     "op9_decontamination": op9_decontamination,
     "op10_best_fit_packing": op10_best_fit_packing,
 }
-ORACLES = {"op5_quality_rules": OP5_SQL}
+ORACLES = {"op5_quality_rules": OP5_SQL, "op7_chat_formatting": OP7_SQL}
