@@ -384,7 +384,8 @@ def _across(placed: DataFrame, links: DataFrame) -> DataFrame:
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents that are the first of their class (rows with a null id stay), with all their columns."""
-    found = classes(docs, id_col=id_col, text_col=text_col).where("doc_id <> component_id").select(F.col("doc_id").alias(id_col)).distinct()
+    # Stored, so that its size is known: few ids are broadcast, many are joined by a shuffle.
+    found = stored(classes(docs, id_col=id_col, text_col=text_col).where("doc_id <> component_id").select(F.col("doc_id").alias(id_col)).distinct(), "later-copies")
     return docs.join(found, id_col, "left_anti").select(docs.columns)
 
 

@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+from corpus_pipeline import ORACLE_SQL, run
 from ordtree.llm.chat import OP7_SQL, op7_chat_formatting
 from ordtree.llm.decontaminate import op9_decontamination
+from ordtree.llm.langid import language_id_pages, op8_language_id
 from ordtree.llm.lm import op6_lm_scoring
 from ordtree.llm.ngram_join import op2_ngram_jaccard_join
 from ordtree.llm.packing import op10_best_fit_packing
@@ -20,7 +22,12 @@ QUERIES = {
     "op5_quality_rules": op5_quality_rules,
     "op6_lm_scoring": op6_lm_scoring,
     "op7_chat_formatting": op7_chat_formatting,
+    "op8_language_id": op8_language_id,
     "op9_decontamination": op9_decontamination,
     "op10_best_fit_packing": op10_best_fit_packing,
+    "pipeline": run,
+    "llm_language_id_pages": language_id_pages,
 }
 ORACLES = {"op5_quality_rules": OP5_SQL, "op7_chat_formatting": OP7_SQL}
+if ORACLE_SQL is not None:
+    ORACLES["pipeline"] = ORACLE_SQL
