@@ -178,18 +178,15 @@ def cut_pieces(docs: DataFrame, tokenizer_path: str, *, id_col: str = "doc_id",
 
         own, part = encoder(tokenizer_path), TaskContext.get().partitionId()
         seen: Counter = Counter()
-        tail = np.array([end_id], "<u4").tobytes()
         for batch in batches:
-            ids = batch.column(0).to_pylist()
-            for lo in range(0, batch.num_rows, 256):
-                texts = [t or "" for t in batch.column(1).slice(lo, 256).to_pylist()]
+            doc_ids = batch.column(0).to_pylist()
+            for lo, hi, ids, offsets in own.encode_column(batch.column(1), end_id):
                 rows = []
-                for d, raw in zip(ids[lo : lo + 256], own.encode(texts), strict=True):
-                    raw += tail
-                    for k, at in enumerate(range(0, len(raw), 4 * capacity)):
-                        own_ids = raw[at : at + 4 * capacity]
+                for d, x, y in zip(doc_ids[lo:hi], offsets[:-1].tolist(), offsets[1:].tolist(), strict=True):
+                    for k, at in enumerate(range(x, y, capacity)):
+                        own_ids = ids[at : min(at + capacity, y)].tobytes()
                         n = len(own_ids) // 4
-                        rows.append((d, k, at // 4, n, zlib.crc32(own_ids), part, seen[n], own_ids))
+                        rows.append((d, k, at - x, n, zlib.crc32(own_ids), part, seen[n], own_ids))
                         seen[n] += 1
                 kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], [x.split()[0] for x in PIECES.split(", ")])

@@ -131,6 +131,25 @@ def split_words(data: np.ndarray, offsets: np.ndarray, sep: np.ndarray, lower: b
     return Words(start, end, hash_, np.searchsorted(start, offsets, "left"))
 
 
+def range_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Hashes of byte ranges that follow one another, computed in blocks of ranges."""
+    out = np.empty(len(starts), U64)
+    table = _byte_values()[0]
+    i = 0
+    while i < len(starts):
+        j = max(i + 1, int(np.searchsorted(ends, starts[i] + BLOCK, "right")))
+        lo = starts[i]
+        part = data[lo : ends[j - 1]]
+        power, inverse = _powers(len(part) + 1)
+        total = np.empty(len(part) + 1, U64)
+        total[0] = 0
+        np.cumsum(table[part] * power[: len(part)], out=total[1:])
+        s = starts[i:j] - lo
+        out[i:j] = mix((total[ends[i:j] - lo] - total[s]) * inverse[s])
+        i = j
+    return out
+
+
 def _last_cut(data, bounds, lo: int, hi: int, sep) -> int | None:
     """The last place in (lo, hi] where a block may end: a document's start, or just behind a separator."""
     k = np.searchsorted(bounds, hi, "right")

@@ -179,17 +179,15 @@ def write_tokens(docs: DataFrame, tokenizer_path: str, path: str, *, id_col: str
         name = str(PurePosixPath(root) / f"shard-{shard:07d}.tok.zst")
         part = f"{name}.{uuid.uuid4().hex}.part"
         writer = sink = None
-        tail = np.array([end_id], "<u4").tobytes()
         for batch in batches:
-            ids = batch.column(0).to_pylist()
-            for lo in range(0, batch.num_rows, 256):
-                texts = [t or "" for t in batch.column(1).slice(lo, 256).to_pylist()]
-                if writer is None and texts:
+            doc_ids = batch.column(0).to_pylist()
+            for lo, hi, ids, offsets in own.encode_column(batch.column(1), end_id):
+                if writer is None:
                     files.create_dir(root, recursive=True)
                     sink = files.open_output_stream(part)
                     writer = ShardWriter(sink, wide=max(own.vocab_size, end_id + 1) > 1 << 16)
-                for d, raw in zip(ids[lo : lo + 256], own.encode(texts), strict=True):
-                    writer.add(d, np.frombuffer(raw + tail, "<u4"))
+                for d, x, y in zip(doc_ids[lo:hi], offsets[:-1].tolist(), offsets[1:].tolist(), strict=True):
+                    writer.add(d, ids[x:y])
         if writer is not None:
             writer.close()
             sink.close()
