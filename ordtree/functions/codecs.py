@@ -8,6 +8,7 @@ occurs. Everything runs in the JVM; the opaque Python prefix exists for comparis
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -111,8 +112,6 @@ def padded(vec: Column, width: int) -> Column:
 
 def dewey_prefix_udf():
     """The prefix as an opaque function, which the optimizer can't see through and which leaves the JVM."""
-    import pandas as pd
-
     @F.pandas_udf("binary")
     def prefix(keys: pd.Series) -> pd.Series:
         def cut(k):

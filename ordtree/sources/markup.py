@@ -36,31 +36,31 @@ class _Builder(HTMLParser):
             self.lines.append(at)
         self.rows = text.split("\n")
         self.roots: list[_Node] = []
-        self.open: list[_Node] = []
+        self.opened: list[_Node] = []
         self.feed(text)
         self.close()
 
-    def offset(self) -> int:
+    def byte_offset(self) -> int:
         row, col = self.getpos()
         return self.lines[row - 1] + len(self.rows[row - 1][:col].encode())
 
     def handle_starttag(self, tag, attrs):
         if tag in STOPS:
-            for k in range(len(self.open) - 1, -1, -1):
-                if self.open[k].label == tag:
-                    del self.open[k:]
+            for k in range(len(self.opened) - 1, -1, -1):
+                if self.opened[k].label == tag:
+                    del self.opened[k:]
                     break
-                if self.open[k].label in STOPS[tag]:
+                if self.opened[k].label in STOPS[tag]:
                     break
-        parent = self.open[-1] if self.open else None
+        parent = self.opened[-1] if self.opened else None
         if parent is None and self.roots:  # one root: what follows it belongs to it
             parent = self.roots[0]
-        node = _Node(tag, f"{parent.path if parent else ''}/{tag}", self.offset(), attrs)
+        node = _Node(tag, f"{parent.path if parent else ''}/{tag}", self.byte_offset(), attrs)
         (parent.children if parent else self.roots).append(node)
         if tag not in VOID:
-            if not self.open and self.roots and node is not self.roots[0]:
-                self.open.append(self.roots[0])
-            self.open.append(node)
+            if not self.opened and self.roots and node is not self.roots[0]:
+                self.opened.append(self.roots[0])
+            self.opened.append(node)
 
     def handle_startendtag(self, tag, attrs):
         self.handle_starttag(tag, attrs)
@@ -68,14 +68,14 @@ class _Builder(HTMLParser):
             self.handle_endtag(tag)
 
     def handle_endtag(self, tag):
-        for k in range(len(self.open) - 1, -1, -1):
-            if self.open[k].label == tag:
-                del self.open[k:]
+        for k in range(len(self.opened) - 1, -1, -1):
+            if self.opened[k].label == tag:
+                del self.opened[k:]
                 return
 
     def handle_data(self, data):
-        if data.strip() and (self.open or self.roots):
-            into = (self.open[-1] if self.open else self.roots[0]).children
+        if data.strip() and (self.opened or self.roots):
+            into = (self.opened[-1] if self.opened else self.roots[0]).children
             if into and isinstance(into[-1], str):
                 into[-1] += data
             else:
