@@ -15,7 +15,7 @@ from ordtree.operators.tagging import markup_of
 from ordtree.plans.paths import REVERSE, Exists, Logic, Order, Path, Position, Step, Test, Union, parse_path
 
 
-@dataclass
+@dataclass(eq=False)
 class Node:
     vec: tuple[int, ...]
     kind: str
