@@ -94,7 +94,7 @@ def fit(urls: DataFrame) -> DataFrame:
     pair = tri.groupBy("one", "ch").agg(*(F.sum(c).alias(c) for c in sides))
     single = tri.groupBy("ch").agg(*(F.sum(c).alias(c) for c in sides))
     total = single.agg(*(F.sum(c).alias(f"n_{c}") for c in sides), *(seen(c).alias(f"t_{c}") for c in sides))
-    # The one row of totals is joined on a constant, not by a cross join.
+    # The one row of totals is broadcast to stand beside every character.
     zero = single.withColumn("k", F.lit(1)).join(F.broadcast(total.withColumn("k", F.lit(1))), "k")
     zero = zero.select("ch", *(((F.col(c) + F.col(f"t_{c}") / SYMBOLS) / F.greatest(F.col(f"n_{c}") + F.col(f"t_{c}"), F.lit(1))).alias(f"p0_{c}") for c in sides))
     ctx1 = pair.groupBy("one").agg(*(F.sum(c).alias(f"n_{c}") for c in sides), *(seen(c).alias(f"t_{c}") for c in sides))
