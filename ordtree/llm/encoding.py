@@ -12,7 +12,7 @@ import pyarrow as pa
 from ordtree.llm.textops import U64, byte_class, range_hashes, text_slices
 
 #: Slots of one worker's cache of pieces (16 bytes each, and about as much for their ids); it starts anew when 3/5 full.
-CACHE_SLOTS = 1 << 22
+CACHE_SLOTS = 1 << 21
 _GROUP = 400
 
 _SPACE_OR_BREAK = byte_class([0x20, 0x0A])

@@ -33,9 +33,9 @@ from ordtree.llm.textops import BLANK, U64, mix, shingle_set, split_words, text_
 WORDS = 5
 #: 100 * intersection >= PERCENT * union links two sets.
 PERCENT = 80
-CHUNK_SHINGLES = 2_000_000
+CHUNK_SHINGLES = 1_000_000
 CHUNK_DOCS = 60_000
-BUCKET_SHINGLES = 2_500_000
+BUCKET_SHINGLES = 2_000_000
 SKETCH = 1 << 21
 SKETCH_PARTS = 32
 BLOCK_SHINGLES = 3_000_000
