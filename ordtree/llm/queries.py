@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from corpus_pipeline import ORACLE_SQL, run
 from ordtree.llm.chat import OP7_SQL, op7_chat_formatting
-from ordtree.llm.decontaminate import op9_decontamination
+from ordtree.llm.decontaminate import OP9_SQL, op9_decontamination
 from ordtree.llm.langid import language_id_pages, op8_language_id
 from ordtree.llm.lm import op6_lm_scoring
-from ordtree.llm.ngram_join import op2_ngram_jaccard_join
+from ordtree.llm.ngram_join import OP2_SQL, op2_ngram_jaccard_join
 from ordtree.llm.packing import op10_best_fit_packing
 from ordtree.llm.quality import OP5_SQL, op5_quality_rules
 from ordtree.llm.tokenfile import op1_token_output
@@ -28,6 +28,6 @@ QUERIES = {
     "pipeline": run,
     "llm_language_id_pages": language_id_pages,
 }
-ORACLES = {"op5_quality_rules": OP5_SQL, "op7_chat_formatting": OP7_SQL}
+ORACLES = {"op2_ngram_jaccard_join": OP2_SQL, "op5_quality_rules": OP5_SQL, "op7_chat_formatting": OP7_SQL, "op9_decontamination": OP9_SQL}
 if ORACLE_SQL is not None:
     ORACLES["pipeline"] = ORACLE_SQL
