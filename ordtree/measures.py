@@ -121,8 +121,8 @@ def _planner_rows(df: DataFrame) -> float:
     stats = df._jdf.queryExecution().optimizedPlan().stats()
     rows = stats.rowCount()
     if rows.isDefined():
-        return float(rows.get().toString())
-    return float(stats.sizeInBytes().toString()) / max(8 * len(df.columns), 1)
+        return float(str(rows.get()))
+    return float(str(stats.sizeInBytes())) / max(8 * len(df.columns), 1)
 
 
 def key_lengths(store: TreeStore) -> DataFrame:

@@ -13,7 +13,7 @@ from ordtree.functions import codecs
 from ordtree.operators import closure, encode, update
 from ordtree.operators.storage import fresh_path, stored
 from ordtree.plans.sqltext import register, to_sql
-from ordtree.plans.translate import Options, Translator, translate
+from ordtree.plans.translate import Options, Translator, first_k, translate
 from ordtree.plans.views import view
 from ordtree.sources.trees import log_nodes
 from ordtree.store import TreeStore, store
@@ -286,6 +286,25 @@ def dictionary(spark, sf_dir):
     return _stage(spark, sf_dir).path_dim.select("path", F.col("n_nodes").cast("long").alias("n_nodes"))
 
 
+def cardinality(spark, sf_dir):
+    return measures.cardinality_report(_stage(spark, sf_dir), {k: WORKLOADS["stage"][k].path for k in ("q2", "q4", "q7")}).select("query", "actual", (F.col("q_error") <= F.col("planner_q_error")).alias("ours_is_closer"))
+
+
+def offsets_keep_order(spark, sf_dir):
+    """Pages whose start-tag offsets order elements unlike their positions: none."""
+    s = store(spark, sf_dir, "web")
+    glob = encode.encode_global(s.raw, "offset").select("doc", "pos", "path", "same_sib", "parent_pos", "end_pos")
+    place = F.row_number().over(Window.partitionBy("doc").orderBy("pos"))
+    by_pre = F.row_number().over(Window.partitionBy("doc").orderBy("pre"))
+    want = s.raw.where("byte_off IS NOT NULL").select("doc", F.col("byte_off").alias("pos"), by_pre.alias("want"))
+    joined = glob.withColumn("place", place).join(want, ["doc", "pos"])
+    return joined.agg(F.sum((F.col("place") != F.col("want")).cast("int")).cast("long").alias("misplaced"), F.sum((F.col("end_pos") < F.col("pos")).cast("int")).cast("long").alias("bad_ends"))
+
+
+def top_k(encoding: str):
+    return lambda spark, sf_dir: first_k("/play/act/scene/speech", view(_stage(spark, sf_dir), "edge", encoding), 25)
+
+
 def scaled(k: int):
     def run(spark, sf_dir):
         s = measures.replicas(_stage(spark, sf_dir), k)
@@ -434,6 +453,10 @@ def registered() -> tuple[dict[str, Callable[[SparkSession, str], DataFrame]], d
     put("storage_key_lengths", key_lengths, LENGTHS_SQL)
     put("storage_rollup", rollup, ROLLUP_SQL)
     put("profile_stage", profile, _profile_sql())
+    put("profile_cardinality", cardinality, " UNION ALL ".join(f"SELECT '{k}' AS query, count(*) AS actual, true AS ours_is_closer FROM ({oracle('stage', stage[k].where, 'reconstruct')})" for k in ("q2", "q4", "q7")))
+    put("encode_offset_web", offsets_keep_order, "SELECT CAST(0 AS BIGINT) AS misplaced, CAST(0 AS BIGINT) AS bad_ends")
+    for e in encode.ENCODINGS:
+        put(f"first_k_{e}", top_k(e), f"SELECT doc, vec, path, val FROM ({oracle('stage', stage['q3'].where, 'ordered')}) WHERE ord <= 25")
     for k in (5, 10):
         put(f"scale_q7_x{k}", scaled(k), f"SELECT path, {k} * count(*) AS nodes FROM ({oracle('stage', stage['q7'].where)}) GROUP BY path")
     put("baseline_names_q3", name_baseline, oracle("stage", stage["q3"].where))

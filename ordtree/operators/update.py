@@ -253,3 +253,22 @@ def target_of(raw: DataFrame, encoding: str, where: str, gap: int = 1, scope: st
     pos = F.col("corpus_pos") if scope == "corpus" else F.col("pre")
     id_ = {"global": pos * gap, "local": node_id(F.col("pre")), "dewey": codecs.utf8_encode(vec)}[encoding]
     return raw.where(where).select("doc", id_.alias("id"))
+
+
+def insert_inlined(store, schema, encoding: str, where: str, fragment: Fragment, strategy: str = "conservative"):
+    """Insert into inlined relations behind the nodes that ``where`` selects; returns (store, relations, stats).
+
+    A fragment's nodes go to several relations, and no constraint spans these, so there is
+    no uniqueness to rely on: the optimistic strategy is refused. Values are allocated on
+    the tree's own vectors; relations are shredded again from the result.
+    """
+    from ordtree.operators.encode import encode_dewey
+    from ordtree.operators.inline import shred_inline
+    from ordtree.store import TreeStore
+
+    if strategy == "optimistic":
+        raise UnsupportedStrategy("an insert into several relations can't rely on one uniqueness constraint")
+    rel, stats = insert_after(stored(encode_dewey(store.raw), "relation"), target_of(store.raw, "dewey", where), fragment, "dewey", strategy)
+    nodes = rel.select("doc", codecs.utf8_decode(F.col("dkey")).alias("vec"), "kind", "path", "val")
+    changed = TreeStore.of(store.spark, f"{store.tree}-changed", nodes)
+    return changed, shred_inline(changed, schema, encoding), stats

@@ -425,5 +425,14 @@ def translate(expression, view: View, mode: str = "select", options: Options | N
     return Translator(view, options).rows(expression, mode)
 
 
+def first_k(expression, view: View, k: int) -> DataFrame:
+    """The first k selected nodes in document order: a top-k per task and one merge, no full sort."""
+    t = Translator(view)
+    df = t.as_interval(t.frame(t.select(expression))).drop("ord").orderBy("doc", "id").limit(k)
+    if not view.interval:
+        df = df.withColumn("id", F.col("lid")).drop("lid")
+    return view.path_names(view.canonical(df)).select("doc", "vec", "path", "val")
+
+
 def with_options(**changes) -> Options:
     return replace(Options(), **changes)

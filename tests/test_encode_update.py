@@ -122,3 +122,45 @@ def test_markup_traps():
     text = '<!DOCTYPE html><html lang="fr"><!-- c --><body><script>var t="</p>";</script><p>é &amp; <b>x<p>two<br>three</body'.encode()
     assert text[at["/html/body/p/b"] :].startswith(b"<b>") and text[at["/html/body/p/br"] :].startswith(b"<br>")
     assert shred_page(None) == [] and shred_page("") == []
+
+
+def test_inlined_inserts(spark, m1):
+    schema = inline.infer_schema(m1)
+    with pytest.raises(update.UnsupportedStrategy):
+        update.insert_inlined(m1, schema, "dewey", "pre = 2", NEW, "optimistic")
+    changed, relations, stats = update.insert_inlined(m1, schema, "dewey", "pre = 2", NEW)
+    assert changed.raw.count() == 9 and relations["/a/b"].count() == 3 and stats.renumbered == 3
+
+
+def test_values_can_be_replaced(m1):
+    for encoding in encode.ENCODINGS:
+        rel = update.set_value(_encoded(m1.raw, encoding), update.target_of(m1.raw, encoding, "path = '/a/c'"), encoding, F.lit("here"))
+        assert [r.path for r in rel.where("val = 'here'").collect()] == ["/a/c"] and rel.count() == 8
+
+
+def test_tagging_round_trip(spark, m1):
+    import xml.etree.ElementTree as ET
+
+    from ordtree.operators.tagging import markup_of
+
+    ((_, text),) = markup_of(m1.raw).collect()
+    found = [e.tag for e in ET.fromstring(text).iter()]
+    assert found == ["a", "b", "d", "e", "g", "c", "b", "f"] and ET.fromstring(text).find("b/e/g").text == "x4"
+
+
+def test_outer_union_is_one_sorted_stream(m1):
+    from ordtree.operators.tagging import sorted_outer_union
+
+    schema = inline.infer_schema(m1)
+    parts = [df.withColumn("path", F.lit(p)) for p, df in inline.shred_inline(m1, schema, "dewey").items()]
+    keys = [bytes(r.dkey) for r in sorted_outer_union(parts, ["doc", "dkey"]).collect()]
+    assert keys == sorted(keys) and len(keys) == sum(p.count() for p in parts)
+
+
+def test_node_tables(spark, m1, tmp_path):
+    from ordtree.sources.readers import read_markup_files, write_nodes
+
+    write_nodes(m1.edge("global"), f"file://{tmp_path}/nodes", ["doc", "pos"], 4)
+    assert spark.read.parquet(f"file://{tmp_path}/nodes").count() == 8
+    (tmp_path / "p.html").write_text("<html><p>x<p>y</html>")
+    assert read_markup_files(spark, f"file://{tmp_path}/p.html").where("path = '/html/p'").count() == 2
