@@ -157,7 +157,8 @@ class Cascade:
     @classmethod
     def fitted(cls, docs: DataFrame, text_col: str = "text", rules=RULES, rows: int = SAMPLE_ROWS) -> Cascade:
         """Order ``rules`` by rejections per second, each measured alone on a sample of at most ``rows`` texts."""
-        sample = docs.select(F.col(text_col).cast("string").alias("text")).limit(rows).toArrow()["text"]
+        # take() reads partitions until it has enough, and moves no more than that.
+        sample = pa.array([r.text for r in docs.select(F.col(text_col).cast("string").alias("text")).take(rows)], pa.string())
         slices = list(text_slices(sample)) if len(sample) else []
         report = []
         for rule in rules:
