@@ -35,7 +35,7 @@ WORDS = 5
 PERCENT = 80
 CHUNK_SHINGLES = 1_000_000
 CHUNK_DOCS = 60_000
-BUCKET_SHINGLES = 2_000_000
+BUCKET_SHINGLES = 1_000_000
 SKETCH = 1 << 21
 SKETCH_PARTS = 32
 BLOCK_SHINGLES = 3_000_000
@@ -103,21 +103,23 @@ class _Chunk:
         head = np.array([len(self.ids), docs], "<i8").tobytes()
         yield (-1 - self.chunk, self.chunk, b"".join([head, local.tobytes(), known.tobytes(), np.array([i or 0 for i in self.ids], "<i8").tobytes(), np.array(self.sizes, "<i4").tobytes(), np.array(self.unique, "<i4").tobytes(), np.array(self.signs, "<i8").tobytes()]))
         place = lambda h: (((h >> U64(32)) * U64(self.buckets)) >> U64(32)).astype(np.int64)
-        sign = (np.array([s[0] for s in self.known], np.int64).view(U64) >> U64(32)).astype("<u4").tobytes()
+        sign = (np.array([s[0] for s in self.known], np.int64).view(U64) >> U64(32)).astype("<u4")
         one, mine = every[~many], owner[~many]
         at = place(one)
-        dealt = np.argsort(at, kind="stable")
-        counts = np.bincount(at * docs + mine, minlength=self.buckets * docs).reshape(self.buckets, docs) if docs else np.zeros((self.buckets, 0), int)
-        prints = (one[dealt] & U64(0xFFFFFFFF)).astype("<u4")
-        cuts = np.searchsorted(at[dealt], np.arange(self.buckets + 1))
+        dealt = np.argsort(at, kind="stable")  # by bucket, and by document within it
+        at, mine, prints = at[dealt], mine[dealt], (one[dealt] & U64(0xFFFFFFFF)).astype("<u4")
+        begins = np.flatnonzero(np.append(True, (at[1:] != at[:-1]) | (mine[1:] != mine[:-1]))[: len(at)])
+        run_at, run_doc, run_n = at[begins], mine[begins].astype("<i4"), np.diff(np.append(begins, len(at))).astype("<i4")
         shared = np.unique(every[many])
         shared_at = place(shared)  # ascending, as shingles are
-        shared_cuts = np.searchsorted(shared_at, np.arange(self.buckets + 1))
         shared = (shared & U64(0xFFFFFFFF)).astype("<u4")
-        for b in range(self.buckets):
-            own, too = prints[cuts[b] : cuts[b + 1]], shared[shared_cuts[b] : shared_cuts[b + 1]]
-            if len(own) or len(too):
-                yield (b, self.chunk, b"".join([np.array([docs, len(own), len(too)], "<i8").tobytes(), sign, counts[b].astype("<i4").tobytes(), own.tobytes(), too.tobytes()]))
+        # What a row takes follows the shingles in it, not the number of documents or buckets.
+        used = np.union1d(run_at, shared_at)
+        cuts = [np.searchsorted(x, used, side) for x in (at, run_at, shared_at) for side in ("left", "right")]
+        for k, b in enumerate(used.tolist()):
+            own, runs, too = (slice(cuts[i][k], cuts[i + 1][k]) for i in (0, 2, 4))
+            head = np.array([runs.stop - runs.start, own.stop - own.start, too.stop - too.start], "<i8")
+            yield (b, self.chunk, b"".join(x.tobytes() for x in (head, run_doc[runs], sign[run_doc[runs]], run_n[runs], prints[own], shared[too])))
 
 
 def _pack(buckets: int, words: int):
@@ -151,24 +153,32 @@ def _count_bucket(rows: pd.DataFrame) -> pd.DataFrame:
         return rows[["chunk", "bucket", "payload"]]
     parts, keys, twice = [], [], []
     for chunk, payload in zip(rows["chunk"].tolist(), rows["payload"].tolist(), strict=True):
-        docs, own, too = np.frombuffer(payload, "<i8", 3).tolist()
-        sign = np.frombuffer(payload, "<u4", docs, 24)
-        counts = np.frombuffer(payload, "<i4", docs, 24 + 4 * docs)
-        prints = np.frombuffer(payload, "<u4", own, 24 + 8 * docs)
-        twice.append(np.frombuffer(payload, "<u4", too, 24 + 8 * docs + 4 * own))
-        parts.append((chunk, counts, prints))
+        runs, own, too = np.frombuffer(payload, "<i8", 3).tolist()
+        docs = np.frombuffer(payload, "<i4", runs, 24)
+        sign = np.frombuffer(payload, "<u4", runs, 24 + 4 * runs)
+        counts = np.frombuffer(payload, "<i4", runs, 24 + 8 * runs)
+        prints = np.frombuffer(payload, "<u4", own, 24 + 12 * runs)
+        twice.append(np.frombuffer(payload, "<u4", too, 24 + 12 * runs + 4 * own))
+        parts.append((chunk, docs, counts, prints))
         keys.append((prints.astype(U64) << U64(32)) | np.repeat(sign, counts).astype(U64))
     key = np.unique(np.concatenate(keys))
     prints = key >> U64(32)
     again = prints[1:][prints[1:] == prints[:-1]].astype(np.uint32)
     # A shingle that one chunk holds alone and another holds several times is shared as well.
     shared = np.unique(np.concatenate([again, *twice]))
-    out = []
-    for chunk, counts, own in parts:
-        hits = np.append(0, np.cumsum(np.isin(own, shared)))
-        bounds = np.append(0, np.cumsum(counts))
-        out.append((chunk, rows["bucket"].iloc[0], (hits[bounds[1:]] - hits[bounds[:-1]]).astype("<i4").tobytes()))
-    return pd.DataFrame({"chunk": [o[0] for o in out], "bucket": [o[1] for o in out], "payload": [o[2] for o in out]})
+    out: dict[str, list] = {"chunk": [], "bucket": [], "payload": []}
+    if len(shared):
+        for chunk, docs, counts, own in parts:
+            at = np.minimum(np.searchsorted(shared, own), len(shared) - 1)
+            hits = np.append(0, np.cumsum(shared[at] == own))
+            bounds = np.append(0, np.cumsum(counts))
+            n = hits[bounds[1:]] - hits[bounds[:-1]]
+            some = n > 0
+            if some.any():
+                out["chunk"].append(chunk)
+                out["bucket"].append(rows["bucket"].iloc[0])
+                out["payload"].append(docs[some].astype("<i4").tobytes() + n[some].astype("<i4").tobytes())
+    return pd.DataFrame(out).astype({"chunk": "int64", "bucket": "int64"})
 
 
 DOCS = "doc_id long, n_shingles long, s1 long, s2 long, open boolean"
@@ -192,7 +202,8 @@ def _sum_chunk(rows: pd.DataFrame) -> pd.DataFrame:
     signs = np.frombuffer(meta, "<i8", 2 * n, at).reshape(n, 2)
     for b, p in zip(rows["bucket"].tolist(), rows["payload"].tolist(), strict=True):
         if b >= 0:
-            shared = shared + np.frombuffer(p, "<i4")
+            own, hits = np.frombuffer(p, "<i4").reshape(2, -1)
+            shared[own] += hits
     own = pd.array(ids.copy(), "Int64")
     own[known == 0] = pd.NA
     return pd.DataFrame({"doc_id": own, "n_shingles": sizes, "s1": signs[:, 0], "s2": signs[:, 1], "open": (sizes > 0) & (shared[unique] >= needed(sizes))})
