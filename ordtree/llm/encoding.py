@@ -112,6 +112,10 @@ class Encoder:
     def _clear(self) -> None:
         self.table, self.ids, self.used = _Table(self.slots), np.empty(1 << 20, np.uint32), 0
 
+    def forget(self) -> None:
+        """Give the cache's memory back at the end of a task; the worker may serve other operators next."""
+        self._clear()
+
     def _ids(self, texts: list[str]) -> list[np.ndarray]:
         return [np.array(e.ids, np.uint32) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 

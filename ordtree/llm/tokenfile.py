@@ -188,6 +188,7 @@ def write_tokens(docs: DataFrame, tokenizer_path: str, path: str, *, id_col: str
                     writer = ShardWriter(sink, wide=max(own.vocab_size, end_id + 1) > 1 << 16)
                 for d, x, y in zip(doc_ids[lo:hi], offsets[:-1].tolist(), offsets[1:].tolist(), strict=True):
                     writer.add(d, ids[x:y])
+        own.forget()
         if writer is not None:
             writer.close()
             sink.close()
