@@ -9,6 +9,7 @@ aggregations. The posterior is their normalised product.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -17,7 +18,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ordtree.llm.scratch import stored
-from ordtree.llm.textops import LOWER, NOT_ALNUM, U64, mix, split_words, text_slices
+from ordtree.llm.textops import BLOCK, LOWER, NOT_ALNUM, U64, mix, split_words, text_slices
 
 GRAMS = 1 << 15
 SLICES = 32
@@ -29,22 +30,35 @@ ALPHA = 20.0
 CONFIDENT = 0.6
 
 
-def _grams(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(gram, owner): hashed runs of one to four bytes from the first eight of each word, and its last three, edges marked."""
+def _grams(data: np.ndarray, offsets: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Blocks of (gram, owner): hashed runs of three bytes at every position of every word, the first and last of a word marked, and whole words.
+
+    A word may be a whole text (writing without blanks), so the runs are taken block by block.
+    """
     words = split_words(data, offsets, NOT_ALNUM, lower=True)
-    low = np.append(LOWER[data], np.zeros(8, np.uint8)).astype(U64)
-    s, e, owner = words.start, words.end, words.owner()
-    found, owners = [mix(words.hash)], [owner]  # whole words, for the frequent ones
-    for at in range(5):
-        ok = e - s >= at + 3
-        p = s[ok] + at
-        found.append(mix((low[p] | low[p + 1] << U64(8) | low[p + 2] << U64(16)) + (U64(1 << 30) if at == 0 else U64(0))))
-        owners.append(owner[ok])
-    ok = e - s >= 3
-    p = e[ok]
-    found.append(mix((low[p - 3] | low[p - 2] << U64(8) | low[p - 1] << U64(16)) + U64(1 << 31)))
-    owners.append(owner[ok])
-    return (np.concatenate(found) & U64(GRAMS - 1)).astype(np.int64), np.concatenate(owners)
+    low = np.append(LOWER[data], np.zeros(2, np.uint8))
+    owner = words.owner()
+    yield _slot(mix(words.hash)), owner  # whole words, for the frequent ones
+    ok = words.end - words.start >= 3
+    s, e = words.start[ok], words.end[ok]
+    yield _slot(mix(_runs(low, e - 3) + U64(1 << 31))), owner[ok]
+    # 1 where a run begins that stays in its word.
+    turn = np.zeros(len(data) + 1, np.int8)
+    turn[s] = 1
+    turn[e - 2] = -1
+    inside = np.cumsum(turn, dtype=np.int8)
+    for lo in range(0, len(data), BLOCK):
+        p = lo + np.flatnonzero(inside[lo : lo + BLOCK])
+        code = _runs(low, p) + (turn[p] == 1).astype(U64) * U64(1 << 30)
+        yield _slot(mix(code)), np.searchsorted(offsets, p, "right") - 1
+
+
+def _runs(low: np.ndarray, p: np.ndarray) -> np.ndarray:
+    return low[p].astype(U64) | low[p + 1].astype(U64) << U64(8) | low[p + 2].astype(U64) << U64(16)
+
+
+def _slot(h: np.ndarray) -> np.ndarray:
+    return (h & U64(GRAMS - 1)).astype(np.int64)
 
 
 @dataclass
@@ -54,9 +68,11 @@ class TextModel:
 
     def likelihoods(self, data, offsets) -> np.ndarray:
         """(texts, languages): scaled log-likelihoods, the best of each text at 0."""
-        gram, owner = _grams(data, offsets)
         n = len(offsets) - 1
-        out = np.stack([np.bincount(owner, row[gram], n) for row in self.logs], 1) if self.languages else np.zeros((n, 0))
+        out = np.zeros((n, len(self.languages)))
+        for gram, owner in _grams(data, offsets):
+            for i, row in enumerate(self.logs):
+                out[:, i] += np.bincount(owner, row[gram], n)
         out = TEMPER * (out - out.max(1, keepdims=True)) if out.size else out
         return np.maximum(out, -BOUND)
 
@@ -70,10 +86,10 @@ def train(rows: DataFrame, languages: list[str]) -> TextModel:
         for batch in batches:
             own = np.array([index.get(x, -1) for x in batch.column("declared").to_pylist()], np.int64)
             for lo, hi, data, offsets in text_slices(batch.column("text")):
-                gram, owner = _grams(data, offsets)
-                lang = own[lo:hi][owner]
-                keep = lang >= 0
-                total += np.bincount(lang[keep] * GRAMS + gram[keep], minlength=total.size).reshape(total.shape)
+                for gram, owner in _grams(data, offsets):
+                    lang = own[lo:hi][owner]
+                    keep = lang >= 0
+                    total += np.bincount(lang[keep] * GRAMS + gram[keep], minlength=total.size).reshape(total.shape)
         if total.any():
             for i in range(len(index)):
                 for k, part in enumerate(np.split(total[i], SLICES)):

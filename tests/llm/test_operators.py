@@ -357,6 +357,27 @@ def test_op8_languages(spark, odd, none):
     assert langid.identify(langid.document_evidence(unknown)).first().kept
 
 
+def test_op8_texts_without_blanks(spark):
+    """Texts of one long word each that begin and end alike; only their middle tells the languages apart."""
+    random.seed(8)
+    letters = {"ja": "のはがをにでとしたるもいすかな", "zh": "的是不了在人有我他这个们来到时"}
+    rows = []
+    for i in range(120):
+        lang = ("ja", "zh")[i // 2 % 2]
+        rows.append((i, "一二三四" + "".join(random.choice(letters[lang]) for _ in range(400)) + "五六七。", lang if i % 2 else None, None, None, None, None))
+    got = {r.key: r for r in langid.identify(langid.document_evidence(spark.createDataFrame(rows, SCHEMA))).collect()}
+    assert all(got[i].lang_id == ("ja", "zh")[i // 2 % 2] and got[i].kept for i in range(120))
+
+
+def test_op8_grams_are_taken_at_every_position(monkeypatch):
+    monkeypatch.setattr(langid, "BLOCK", 7)
+    texts = ["", "ab", "Abcdefghijklmnop qrs", "xyz", "t" * 40, "漢字" * 9]
+    ((_, _, data, offsets),) = textops.text_slices(pa.array(texts))
+    n = np.sum([np.bincount(owner, minlength=len(texts)) for _, owner in langid._grams(data, offsets)], axis=0)
+    want = [sum(1 + (len(w) - 1 if len(w) >= 3 else 0) for w in (x.encode() for x in ALNUM_WORDS.findall(low(t)))) for t in texts]
+    assert n.tolist() == want
+
+
 def test_op8_pages(spark):
     pages = spark.read.parquet(f"{SF}/pages.parquet")
     got = langid.identify(langid.page_evidence(pages)).collect()
