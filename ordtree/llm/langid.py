@@ -9,6 +9,7 @@ aggregations. The posterior is their normalised product.
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -22,8 +23,8 @@ from ordtree.llm.textops import BLOCK, LOWER, NOT_ALNUM, U64, mix, split_words,
 
 GRAMS = 1 << 15
 SLICES = 32
-#: Languages kept: the most often declared ones.
-LANGUAGES = 64
+#: A declaration's primary language; what follows (region, script) names a variant of it.
+VARIANT = r"^([a-z]{2,3})[-_].*$"
 #: The text's log-likelihood is scaled by this and bounded, as n-grams overlap and aren't independent.
 TEMPER, BOUND = 0.25, 30.0
 ALPHA = 20.0
@@ -82,17 +83,21 @@ def train(rows: DataFrame, languages: list[str]) -> TextModel:
     index = {x: i for i, x in enumerate(languages)}
 
     def run(batches):
-        total = np.zeros((len(index), GRAMS), np.int64)
+        total: dict[int, np.ndarray] = {}  # of the languages that this task meets
         for batch in batches:
             own = np.array([index.get(x, -1) for x in batch.column("declared").to_pylist()], np.int64)
             for lo, hi, data, offsets in text_slices(batch.column("text")):
                 for gram, owner in _grams(data, offsets):
                     lang = own[lo:hi][owner]
                     keep = lang >= 0
-                    total += np.bincount(lang[keep] * GRAMS + gram[keep], minlength=total.size).reshape(total.shape)
-        if total.any():
-            for i in range(len(index)):
-                for k, part in enumerate(np.split(total[i], SLICES)):
+                    met, place = np.unique(own[lo:hi], return_inverse=True)
+                    n = np.bincount(place[owner][keep] * GRAMS + gram[keep], minlength=len(met) * GRAMS).reshape(-1, GRAMS)
+                    for i, row in zip(met.tolist(), n, strict=True):
+                        if i >= 0:
+                            total[i] = total[i] + row if i in total else row.copy()
+        for i, row in total.items():
+            for k, part in enumerate(np.split(row, SLICES)):
+                if part.any():
                     yield pa.RecordBatch.from_arrays([pa.array([i], pa.int32()), pa.array([k], pa.int32()), pa.array([part.astype("<i8").tobytes()], pa.binary())], ["lang", "slice", "n"])
 
     def add(pdf):
@@ -104,8 +109,9 @@ def train(rows: DataFrame, languages: list[str]) -> TextModel:
     if languages:
         for r in rows.mapInArrow(run, "lang int, slice int, n binary").groupBy("lang", "slice").applyInPandas(add, "lang int, slice int, n binary").collect():  # a fixed number of counters for each language
             counts[r.lang, r.slice * width : (r.slice + 1) * width] = np.frombuffer(r.n, "<i8")
-    smooth = counts + 0.5
-    return TextModel(languages, np.log(smooth / smooth.sum(1, keepdims=True)))
+    counts += 0.5
+    counts /= counts.sum(1, keepdims=True)
+    return TextModel(languages, np.log(counts, out=counts))
 
 
 def _softmax(x: np.ndarray) -> np.ndarray:
@@ -116,6 +122,9 @@ def _softmax(x: np.ndarray) -> np.ndarray:
 def identify(rows: DataFrame, accept: list[str] | None = None, confident: float = CONFIDENT) -> DataFrame:
     """Fuse the evidence of ``rows`` (key, text, declared, suffix, host; all but key may be null).
 
+    Every declared language is known, however rare; variants (en-us, en_GB) count as their
+    primary language.
+
     Returns key, lang_id, confidence, kept. Without any evidence the corpus's own shares
     decide. A row is kept if its language is accepted (null: every language known) and
     its posterior reaches ``confident``. Hosts' counts are joined by a shuffle that can be
@@ -123,9 +132,9 @@ def identify(rows: DataFrame, accept: list[str] | None = None, confident: float
     declared language in the input nothing is known: lang_id is null and all is kept.
     """
     spark = rows.sparkSession
-    declared = F.lower(F.trim("declared"))
+    declared = F.regexp_replace(F.lower(F.trim("declared")), VARIANT, "$1")
     rows = rows.select("key", F.col("text").cast("string").alias("text"), F.when(declared != "", declared).alias("declared"), F.coalesce("suffix", F.lit("")).alias("suffix"), F.coalesce("host", F.lit("")).alias("host"))
-    known = [r.declared for r in rows.where("declared IS NOT NULL").groupBy("declared").count().orderBy(F.desc("count"), "declared").limit(LANGUAGES).collect()]
+    known = [r.declared for r in rows.where("declared IS NOT NULL").select("declared").distinct().collect()]  # a row for each language
     if not known:
         return rows.select("key", F.lit(None).cast("string").alias("lang_id"), F.lit(0.0).alias("confidence"), F.lit(True).alias("kept"))
     model = spark.sparkContext.broadcast(train(rows, sorted(known)))
@@ -145,8 +154,9 @@ def identify(rows: DataFrame, accept: list[str] | None = None, confident: float
     n = len(languages)
     # How often a declared language, and each suffix, goes with the text's own guess. Suffixes beyond the frequent ones share one entry.
     trust = np.full((n, n), 0.1) + np.eye(n)
-    for r in guessed.where("declared IS NOT NULL").groupBy("declared", "best").count().where(F.col("declared").isin(languages)).collect():
-        trust[languages.index(r.declared), r.best] += r["count"]
+    place = {x: i for i, x in enumerate(languages)}
+    for r in guessed.where("declared IS NOT NULL").groupBy("declared", "best").count().collect():
+        trust[place[r.declared], r.best] += r["count"]
     says = {x: np.log(trust[i] / trust.sum(0)) for i, x in enumerate(languages)}
     world = np.full(n, 1.0)
     for r in guessed.groupBy("best").count().collect():
@@ -178,7 +188,7 @@ def identify(rows: DataFrame, accept: list[str] | None = None, confident: float
             yield pa.RecordBatch.from_arrays([batch.column("key"), pa.array([languages[i] for i in at]), pa.array(sure)], ["key", "lang_id", "confidence"])
 
     fused = with_host.mapInArrow(fuse, f"key {key_type}, lang_id string, confidence double")
-    wanted = F.col("lang_id").isin(accept) if accept is not None else F.lit(True)
+    wanted = F.col("lang_id").isin([re.sub(VARIANT, r"\1", x.strip().lower()) for x in accept]) if accept is not None else F.lit(True)
     return fused.withColumn("kept", wanted & (F.col("confidence") >= confident))
 
 

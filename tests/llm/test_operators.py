@@ -378,6 +378,28 @@ def test_op8_grams_are_taken_at_every_position(monkeypatch):
     assert n.tolist() == want
 
 
+def test_op8_every_declared_language(spark):
+    """Seventy rare languages beside the four common ones, each declared twice, and a third text that declares none."""
+    random.seed(9)
+    rows = []
+    for i in range(70):
+        letters = random.sample("abcdefghijklmnopqrstuvwxyzàçéëîïôùûüßñøåæœžšč", 12)
+        words = ["".join(random.choice(letters) for _ in range(random.randint(3, 8))) for _ in range(40)]
+        rows += [(10**6 + 3 * i + k, " ".join(random.choice(words) for _ in range(80)), f"x{i:02}" if k < 2 else None, None, None, None, None) for k in range(3)]
+    common = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text", "lang", "source")
+    docs = common.unionByName(spark.createDataFrame(rows, SCHEMA).select(common.columns))
+    got = {r.key: r for r in langid.identify(langid.document_evidence(docs)).collect()}
+    assert all(got[r[0]].lang_id == f"x{(r[0] - 10**6) // 3:02}" and got[r[0]].kept for r in rows)
+    known = common.select("doc_id", "lang").where("lang IS NOT NULL").collect()
+    assert sum(got[r.doc_id].lang_id == r.lang for r in known) > 0.95 * len(known)
+
+
+def test_op8_variants_are_one_language(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet").withColumn("lang", F.when(F.col("doc_id") % 3 == 0, F.concat(F.upper("lang"), F.lit("-XX"))).when(F.col("doc_id") % 3 == 1, F.concat("lang", F.lit("_yy"))).otherwise(F.col("lang")))
+    got = langid.identify(langid.document_evidence(docs)).toPandas().merge(docs.toPandas()[["doc_id", "lang"]], left_on="key", right_on="doc_id")
+    assert (got.lang_id == got.lang.str[:2].str.lower()).mean() > 0.98 and got.kept.mean() > 0.98
+
+
 def test_op8_pages(spark):
     pages = spark.read.parquet(f"{SF}/pages.parquet")
     got = langid.identify(langid.page_evidence(pages)).collect()
