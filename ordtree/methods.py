@@ -375,15 +375,31 @@ r AS (SELECT event_type, dense_rank() OVER (ORDER BY user_id) AS u, dense_rank()
 SELECT CAST(0 AS BIGINT) AS doc, '1.' || u || '.' || dd || '.' || e || '.1' AS vec, event_type AS val FROM r"""
 
 
+def stream_sessions(spark, sf_dir):
+    """Every session of every user, late events and sessions still open included."""
+    from ordtree.streaming.log_stream import insert_counts, read_events
+
+    place = fresh_path(spark, "sessions")
+    counts = insert_counts(read_events(spark, _arrivals(spark, sf_dir)), "session").writeStream.outputMode("complete")
+    counts.foreachBatch(lambda batch, number: batch.write.mode("overwrite").parquet(place)).option("checkpointLocation", fresh_path(spark, "sessions-checkpoint")).trigger(availableNow=True).start().awaitTermination()
+    shown = [F.date_format(c, "yyyy-MM-dd HH:mm:ss").alias(c) for c in ("start", "end")]
+    return spark.read.parquet(place).select("user_id", *shown, "n")
+
+
+SESSIONS_SQL = """WITH e AS (SELECT user_id, ts, lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS before FROM events WHERE ts IS NOT NULL),
+s AS (SELECT user_id, ts, sum(CASE WHEN before IS NULL OR ts > before + INTERVAL 6 HOURS THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts RANGE UNBOUNDED PRECEDING) AS island FROM e)
+SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, strftime(max(ts) + INTERVAL 6 HOURS, '%Y-%m-%d %H:%M:%S') AS end, count(*) AS n FROM s GROUP BY user_id, island"""
+
+
 def stream_windows(kind: str):
     def run(spark, sf_dir):
         from ordtree.streaming.log_stream import insert_counts, read_events
 
         name = f"counts_{kind}_{fresh_path(spark, 'x')[-8:]}"
-        query = insert_counts(read_events(spark, _arrivals(spark, sf_dir)), kind).writeStream.outputMode("complete" if kind != "session" else "append").format("memory").queryName(name).trigger(availableNow=True).start()
+        query = insert_counts(read_events(spark, _arrivals(spark, sf_dir)), kind).writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
         query.awaitTermination()
         out = spark.table(name)
-        return out.select(F.date_format("start", "yyyy-MM-dd HH:mm").alias("start"), "n") if kind != "session" else out.agg((F.sum("n") > 0).alias("some"))
+        return out.select(F.date_format("start", "yyyy-MM-dd HH:mm").alias("start"), "n")
 
     return run
 
@@ -468,6 +484,7 @@ def registered() -> tuple[dict[str, Callable[[SparkSession, str], DataFrame]], d
     put("stream_log_tree", stream_log, LOG_SQL)
     put("stream_tumbling", stream_windows("tumbling"), TUMBLING_SQL)
     put("stream_sliding", stream_windows("sliding"), SLIDING_SQL)
-    put("stream_session", stream_windows("session"), "SELECT true AS some")
+    put("stream_session", lambda spark, sf_dir: stream_sessions(spark, sf_dir).agg((F.sum("n") > 0).alias("some")), "SELECT true AS some")
+    put("stream_session_rows", stream_sessions, SESSIONS_SQL)
     put("stream_last_positions", stream_state, "SELECT user_id, count(*) AS n FROM events GROUP BY user_id")
     return q, o

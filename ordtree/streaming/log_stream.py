@@ -14,7 +14,7 @@ def read_events(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def append_events(stream: DataFrame, root: str, checkpoint: str):
-    """Append each micro-batch, deduplicated by event id within the watermark, as one version of the log.
+    """Append each micro-batch as one version of the log, however late its events are; ``read_log`` drops repeated ids.
 
     A batch is written under its own number, so a batch that runs again after a failure
     overwrites itself. Order lies in the values (user, day, time, id): a late event takes
@@ -24,17 +24,24 @@ def append_events(stream: DataFrame, root: str, checkpoint: str):
     def write(batch: DataFrame, number: int) -> None:
         batch.withColumn("day", F.to_date("ts")).write.mode("overwrite").parquet(f"{root}/batch={number}")
 
-    own = stream.withWatermark("ts", "30 days").dropDuplicatesWithinWatermark(["event_id"])
-    return own.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    return stream.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
 def read_log(spark: SparkSession, root: str) -> DataFrame:
-    return spark.read.schema(EVENTS).parquet(f"{root}/batch=*")
+    """All events that have arrived, each id once, as it arrived first; events without an id all stay."""
+    rows = spark.read.schema(f"{EVENTS}, batch long").option("basePath", root).parquet(f"{root}/batch=*")
+    names = [c.split()[0] for c in EVENTS.split(", ")]
+    first = rows.where("event_id IS NOT NULL").groupBy("event_id").agg(F.min(F.struct("batch", *names[1:])).alias("e")).select("event_id", "e.*")
+    return first.unionByName(rows.where("event_id IS NULL")).select(names)
 
 
 def insert_counts(stream: DataFrame, kind: str = "tumbling") -> DataFrame:
-    """Events per window: tumbling and sliding by the clock, session by user with a gap."""
-    marked = stream.withWatermark("ts", "1 day")
+    """Events per window: tumbling and sliding by the clock, session by user with a gap.
+
+    For complete output, which keeps every window. Sessions take no watermark: it would drop late events
+    that can join two sessions, and hold back the sessions still open at the end.
+    """
+    marked = stream if kind == "session" else stream.withWatermark("ts", "1 day")
     window = {"tumbling": F.window("ts", "1 day"), "sliding": F.window("ts", "1 day", "12 hours"), "session": F.session_window("ts", "6 hours")}[kind]
     keys = [window.alias("w"), *(["user_id"] if kind == "session" else [])]
     return marked.groupBy(*keys).agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), *(["user_id"] if kind == "session" else []), "n")
