@@ -8,6 +8,8 @@ occurs. Everything runs in the JVM; the opaque Python prefix exists for comparis
 
 from __future__ import annotations
 
+import re
+
 import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -17,58 +19,58 @@ FORMS = ((0x7F, 0x00, 1), (0x7FF, 0xC0, 2), (0xFFFF, 0xE0, 3), (0x1FFFFF, 0xF0,
 ALL_ONES = "X'FF'"
 
 
-def _component_hex(x: Column) -> Column:
-    x = x.cast("long")
-    out = None
-    for top, lead, width in FORMS:
-        value = x.bitwiseAND(0x3F).bitwiseOR(0x80 if width > 1 else 0) if width > 1 else x
-        for k in range(1, width):
-            part = F.shiftright(x, 6 * k)
-            part = part.bitwiseOR(lead) if k == width - 1 else part.bitwiseAND(0x3F).bitwiseOR(0x80)
-            value = value.bitwiseOR(F.shiftleft(part, 8 * k))
-        coded = F.lpad(F.hex(value), 2 * width, "0")
-        out = F.when(x <= top, coded) if out is None else out.when(x <= top, coded)
-    return out
+def _on(value: Column, text: str) -> Column:
+    """The SQL expression ``text`` with {k} standing for ``value``: by its name if it is a plain column, else bound by a lambda.
 
+    One parsed text costs one call to the JVM, where an expression built node by node costs hundreds.
+    """
+    name = value._jc.toString()
+    if re.fullmatch(r"[A-Za-z_]\w*", name):
+        return F.expr(text.replace("{k}", f"`{name}`"))
+    return F.call_function("transform", F.array(value), F.expr("k -> " + text.replace("{k}", "k"))).getItem(0)
 
-def utf8_encode(vec: Column) -> Column:
-    """Binary key of an array of positive ints below 2 ** 31."""
-    return F.unhex(F.array_join(F.transform(vec, _component_hex), ""))
 
+def _component_text() -> str:
+    """Hex of one component x: each form's bytes from the last to the first, six bits each."""
+    cases = []
+    for top, lead, width in FORMS:
+        parts = ["x"] if width == 1 else [f"shiftleft((shiftright(x, {6 * k}) & 63) | 128, {8 * k})" for k in range(width - 1)]
+        if width > 1:
+            parts.append(f"shiftleft(shiftright(x, {6 * (width - 1)}) | {lead}, {8 * (width - 1)})")
+        cases.append(f"WHEN x <= {top} THEN lpad(hex({' | '.join(parts)}), {2 * width}, '0')")
+    return f"CASE {' '.join(cases)} END"
 
-def _parts(key: Column) -> Column:
-    """Hex texts of the components."""
-    return F.regexp_extract_all(F.hex(key), F.lit("([0-7][0-9A-F]|[C-F][0-9A-F](?:[89AB][0-9A-F])+)"), 1)
 
+def _number_text() -> str:
+    """The number in a component's bytes r, read as one big-endian integer: six bits a byte, less what the lead bits add."""
+    bits = " | ".join(f"shiftleft(shiftright(r, {8 * k}) & 63, {6 * k})" for k in range(6))
+    extra = " ".join(f"WHEN r < {1 << 8 * width} THEN {(lead & 63) << 6 * (width - 1)}" for _, lead, width in FORMS[1:5])
+    return f"CAST(CASE WHEN r < 128 THEN r ELSE ({bits}) - CASE {extra} ELSE {(FORMS[5][1] & 63) << 30} END END AS int)"
 
-def _number(part: Column) -> Column:
-    raw = F.conv(part, 16, 10).cast("long")
-    out = None
-    for _, lead, width in FORMS:
-        value = raw if width == 1 else F.lit(0).cast("long")
-        if width > 1:
-            for k in range(width):
-                byte = F.shiftright(raw, 8 * k).bitwiseAND(0x3F if k < width - 1 else 0xFF ^ lead)
-                value = value.bitwiseOR(F.shiftleft(byte, 6 * k))
-        out = F.when(F.length(part) == 2 * width, value) if out is None else out.when(F.length(part) == 2 * width, value)
-    return out.cast("int")
 
+_COMPONENT, _NUMBER = _component_text(), _number_text()
+_ENCODE = f"unhex(array_join(transform({{k}}, y -> transform(array(CAST(y AS bigint)), x -> {_COMPONENT})[0]), ''))"
+_PARTS = "regexp_extract_all(hex({k}), '([0-7][0-9A-F]|[C-F][0-9A-F](?:[89AB][0-9A-F])+)', 1)"
+_DECODE = f"transform(transform({_PARTS}, p -> CAST(conv(p, 16, 10) AS bigint)), r -> {_NUMBER})"
+_LAST_WIDTH = "CASE WHEN substring({k}, -1, 1) < X'80' THEN 1 " + " ".join(f"WHEN substring({{k}}, -{w}, 1) >= X'C0' THEN {w}" for w in range(2, 7)) + " ELSE 0 END"
 
-def utf8_decode(key: Column) -> Column:
-    return F.transform(_parts(key), _number)
+_LAST = f"transform(array(CAST(conv(hex(substring({{k}}, length({{k}}) + 1 - {_LAST_WIDTH}, 6)), 16, 10) AS bigint)), r -> {_NUMBER})[0]"
+#: SQL texts with {k} for the key: its parent's key, its upper bound, its last component.
+PREFIX, UPPER, LAST = f"substring({{k}}, 1, length({{k}}) - {_LAST_WIDTH})", f"concat({{k}}, {ALL_ONES})", _LAST
 
 
-def last_width(key: Column) -> Column:
-    """Bytes of the last component: one, and one for each continuation byte at the end."""
-    out = F.when(F.substring(key, -1, 1) < F.expr("X'80'"), 1)
-    for width in range(2, 7):
-        out = out.when(F.substring(key, -width, 1) >= F.expr("X'C0'"), width)
-    return out.otherwise(0)
+def utf8_encode(vec: Column) -> Column:
+    """Binary key of an array of positive ints below 2 ** 31."""
+    return _on(vec, _ENCODE)
+
+
+def utf8_decode(key: Column) -> Column:
+    return _on(key, _DECODE)
 
 
 def dewey_prefix(key: Column) -> Column:
-    """The parent's key; empty for a root."""
-    return F.substring(key, F.lit(1), F.length(key) - last_width(key))
+    """The parent's key, found from the last component's bytes; empty for a root."""
+    return _on(key, PREFIX)
 
 
 def dewey_upper(key: Column) -> Column:
@@ -82,22 +84,29 @@ def dewey_wrong_upper(key: Column) -> Column:
 
 
 def dewey_depth(key: Column) -> Column:
-    return F.size(_parts(key))
+    return _on(key, f"size({_PARTS})")
 
 
 def dewey_last(key: Column) -> Column:
-    return F.element_at(utf8_decode(key), -1)
+    """The last component, from its own bytes."""
+    return _on(key, LAST)
 
 
 def dewey_prefixes(key: Column) -> Column:
     """Keys of all proper ancestors, root first."""
-    parts = _parts(key)
-    own = F.transform(F.sequence(F.lit(1), F.greatest(F.size(parts) - 1, F.lit(1))), lambda i: F.unhex(F.array_join(F.slice(parts, F.lit(1), i), "")))
-    return F.when(F.size(parts) > 1, own).otherwise(F.expr("CAST(array() AS array<binary>)"))
+    return _on(key, f"transform(array({_PARTS}), ps -> transform(slice(sequence(0, size(ps)), 2, size(ps) - 1), i -> unhex(array_join(slice(ps, 1, i), ''))))[0]")
+
+
+def dewey_cut(key: Column, depth: int) -> Column:
+    """The key's first ``depth`` components, found from lead bytes alone; null if it has fewer."""
+    # A lead byte of a form of n > 1 bytes begins with n ones, so 255 less it has 8 - n bits; conv gives null behind the key's end.
+    lead = "CAST(conv(hex(substring({k}, at, 1)), 16, 10) AS int)"
+    behind = f"aggregate(sequence(1, {depth}), 1, (at, i) -> at + transform(array({lead}), b -> IF(b < 128, 1, 7 - CAST(floor(log2(255 - b)) AS int)))[0])"
+    return _on(key, f"substring({{k}}, 1, {behind} - 1)")
 
 
 def dewey_display(key: Column) -> Column:
-    return F.array_join(F.transform(utf8_decode(key), lambda x: x.cast("string")), ".")
+    return _on(key, f"array_join(transform({_DECODE}, x -> CAST(x AS string)), '.')")
 
 
 def dotted(vec: Column) -> Column:

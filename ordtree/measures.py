@@ -94,27 +94,19 @@ def plan_profile(df: DataFrame) -> dict[str, int]:
     return {"joins": count(r"(?:SortMerge|BroadcastHash|ShuffledHash|BroadcastNestedLoop)Join|CartesianProduct"), "nested_loops": count(r"BroadcastNestedLoopJoin|CartesianProduct"), "exchanges": count(r"\bExchange \w+partitioning"), "windows": count(r"\bWindow \["), "python": count(r"Python|Pandas|Arrow"), "sorts": count(r"\bSort \[")}
 
 
-def estimate_containment(translator: Translator, ctx) -> float:
-    """Rows of a rebuild from the path dictionary: contexts' paths times their mean subtree (exact when all nodes of a path are taken)."""
-    return float(sum(translator.view.by_key[k].n_nodes * translator.view.by_key[k].avg_subtree for k in ctx.keys))
-
-
 def cardinality_report(store: TreeStore, queries: dict[str, str]) -> DataFrame:
-    """Estimated and actual rows of each rebuild, the planner's own estimate, and how far both are off (as a factor)."""
+    """Estimated and actual rows of each rebuild, the strategy chosen from the dictionary, the planner's own estimate, and how far both are off (as a factor)."""
     rows = []
     t = Translator(view(store, "edge", "global"))
     for name, path in queries.items():
         ctx = t.select(path)
         df = t.contained(ctx, "doc")
         actual = df.count()
-        share = 1.0
-        if ctx.df is not None:  # the part of the path's nodes that is selected
-            share = t.frame(ctx).count() / max(1, sum(t.view.by_key[k].n_nodes for k in ctx.keys))
-        ours = estimate_containment(t, ctx) * share
-        planner = _planner_rows(df)
-        q = lambda x, actual=actual: float(max(x, 1) / max(actual, 1) if x > actual else max(actual, 1) / max(x, 1))
-        rows.append((name, actual, float(ours), q(ours), float(planner), q(planner)))
-    return store.spark.createDataFrame(rows, "query string, actual long, estimate double, q_error double, planner_estimate double, planner_q_error double")
+        counts = {r.path_key: r["count"] for r in t.frame(ctx).groupBy("path_key").count().collect()}  # a row for each path
+        ours, planner = t.estimate(counts), _planner_rows(df)
+        q = lambda x, actual=actual: max(x, 1.0) / max(actual, 1.0) if x > actual else max(actual, 1.0) / max(x, 1.0)
+        rows.append((name, actual, ours, q(ours), planner, q(planner), t.choose(ctx)))
+    return store.spark.createDataFrame(rows, "query string, actual long, estimate double, q_error double, planner_estimate double, planner_q_error double, strategy string")
 
 
 def _planner_rows(df: DataFrame) -> float:

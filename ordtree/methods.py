@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -11,13 +12,14 @@ from ordtree import measures
 from ordtree.baselines import dom, names
 from ordtree.functions import codecs
 from ordtree.operators import closure, encode, update
+from ordtree.operators.ranking import with_positions
 from ordtree.operators.storage import fresh_path, stored
-from ordtree.plans.sqltext import register, to_sql
+from ordtree.plans.sqltext import statement
 from ordtree.plans.translate import Options, Translator, first_k, translate
 from ordtree.plans.views import view
 from ordtree.sources.trees import log_nodes
 from ordtree.store import TreeStore, store
-from ordtree.workloads import _TREES, WORKLOADS, oracle
+from ordtree.workloads import _PREFIXED, _TREES, MIRRORS, WORKLOADS, on_stores, oracle, stores_sql
 
 STAGE = _TREES["stage"]
 _SPEECH2 = "path = '/play/act/scene/speech' AND v[4] = 3"
@@ -44,17 +46,17 @@ def codec_order(codec: str):
     def run(spark, sf_dir):
         e = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", F.array((F.col("event_id") % 300 + 1).cast("int"), (F.col("event_id") + 1).cast("int")).alias("vec"))
         key = {"utf8": codecs.utf8_encode(F.col("vec")), "padded": codecs.padded(F.col("vec"), 10), "array": F.col("vec"), "dotted": codecs.dotted(F.col("vec"))}[codec]
-        # Order is checked within the first component's parity, so that no window spans the table.
-        ranked = e.withColumn("part", F.col("vec")[0] % 2).withColumn("place", F.row_number().over(Window.partitionBy("part").orderBy(key)))
+        ranked = with_positions(e.withColumn("k", key), [F.col("k").asc()], "place")
         if codec != "dotted":
             return ranked.select("event_id", "place")
-        right = ranked.withColumn("want", F.row_number().over(Window.partitionBy("part").orderBy("vec")))
-        return right.agg((F.sum((F.col("want") != F.col("place")).cast("int")) > 0).alias("disorders"))
+        right = with_positions(ranked, [F.col("vec").asc()], "want")
+        return right.where("want <> place").select("event_id", "want", "place")
 
     return run
 
 
-ORDER_SQL = "SELECT event_id, CAST(row_number() OVER (PARTITION BY (event_id % 300 + 1) % 2 ORDER BY event_id % 300, event_id) AS INTEGER) AS place FROM events"
+ORDER_SQL = "SELECT event_id, row_number() OVER (ORDER BY event_id % 300, event_id) AS place FROM events"
+DOTTED_SQL = "SELECT * FROM (SELECT event_id, row_number() OVER (ORDER BY event_id % 300, event_id) AS want, row_number() OVER (ORDER BY encode((event_id % 300 + 1) || '.' || (event_id + 1))) AS place FROM events) WHERE want <> place"
 
 
 def codec_prefix(kind: str):
@@ -81,10 +83,14 @@ def lossless(spark, sf_dir):
         "local": encode.encode_local(raw), "local sparse": encode.encode_local(raw, 4), "dewey utf8": encode.encode_dewey(raw), "dewey padded": encode.encode_dewey(raw, "padded"), "dewey array": encode.encode_dewey(raw, "array"),
         "same label only": raw.select("doc", "same_sib", "path", "kind", "val"),
     }
-    return spark.createDataFrame([(k, encode.is_lossless(df, raw)) for k, df in cases.items()], "encoding string, lossless boolean")
+    return reduce(DataFrame.unionByName, [encode.misplaced(df, raw).groupBy("doc").agg(F.count("*").alias("nodes"), F.sum(F.col("wrong").cast("int")).alias("wrong")).select(F.lit(k).alias("encoding"), "doc", "nodes", "wrong") for k, df in cases.items()])
 
 
-LOSSLESS_SQL = "SELECT * FROM (VALUES ('global dense', true), ('global sparse', true), ('global real', true), ('global corpus', true), ('local', true), ('local sparse', true), ('dewey utf8', true), ('dewey padded', true), ('dewey array', true), ('same label only', false)) AS t(encoding, lossless)"
+LOSSLESS_SQL = f"""WITH {STAGE}, s AS (SELECT *, row_number() OVER (PARTITION BY doc, v[1:len(v) - 1], path ORDER BY v) AS ss, row_number() OVER (PARTITION BY doc ORDER BY v) AS place FROM n),
+g AS (SELECT *, rank() OVER (PARTITION BY doc ORDER BY ss, path) AS got FROM s),
+w AS (SELECT doc, count(*) AS nodes, count(*) FILTER (got <> place) AS wrong FROM g GROUP BY doc),
+e AS (SELECT unnest(['global dense', 'global sparse', 'global real', 'global corpus', 'local', 'local sparse', 'dewey utf8', 'dewey padded', 'dewey array', 'same label only']) AS encoding)
+SELECT encoding, CAST(doc AS BIGINT) AS doc, nodes, CASE WHEN encoding = 'same label only' THEN wrong ELSE 0 END AS wrong FROM w, e"""
 
 
 def converted(now: str):
@@ -131,10 +137,11 @@ def translate_ctx(v, path: str) -> DataFrame:
 
 
 def _closure_sql(direction: str) -> str:
-    c, n = ("c", "n") if direction == "up" else ("n", "c")
     where = _SPEECH2 if direction == "up" else "path = '/play/act' AND v[2] = 3"
-    inside = " OR ".join(f"(len({n}.v) = {k} AND {c}.v[1:{k}] = {n}.v)" for k in range(1, 6))
-    return f"WITH {STAGE}, c AS (SELECT * FROM n WHERE {where}) SELECT CAST(n.doc AS BIGINT) AS doc, {_VEC.format('c.v')} AS ctx_vec, {_VEC.format('n.v')} AS vec, CAST(abs(len(c.v) - len(n.v)) AS INTEGER) AS hops FROM n JOIN c ON n.doc = c.doc AND ({inside})"
+    # Up: the contexts' own prefixes are their ancestors. Down: the contexts are prefixes of their descendants.
+    low, high = (f"SELECT * FROM m WHERE {where}", "SELECT * FROM n") if direction == "up" else ("SELECT * FROM m", f"SELECT * FROM n WHERE {where}")
+    ctx, own = ("low", "high") if direction == "up" else ("high", "low")
+    return f"WITH {STAGE}, {_PREFIXED}, low AS ({low}), high AS ({high}) SELECT CAST(low.doc AS BIGINT) AS doc, {_VEC.format(ctx + '.v')} AS ctx_vec, {_VEC.format(own + '.v')} AS vec, CAST(len(low.v) - low.k AS INTEGER) AS hops FROM low JOIN high ON low.doc = high.doc AND low.v[1:low.k] = high.v"
 
 
 # Containment strategies over one context set.
@@ -157,19 +164,22 @@ def _contain_sql(where: str) -> str:
 # Rewrites and position strategies: each alternative against the same text.
 
 
-def with_option(q: str, shred: str, encoding: str, **options):
-    return lambda spark, sf_dir: translate(WORKLOADS["stage"][q].path, view(_stage(spark, sf_dir), shred, encoding), "select", Options(**options))
+def with_option(q: str, stores, **options):
+    return lambda spark, sf_dir: on_stores(lambda s, e: translate(WORKLOADS["stage"][q].path, view(_stage(spark, sf_dir), s, e), "select", Options(**options)), stores)
 
 
-def by_statement(q: str, encoding: str, mode: str = "select"):
+def by_statement(path: str, mode: str = "select"):
+    """The path as one generated statement over each store."""
+
     def run(spark, sf_dir):
-        v = view(_stage(spark, sf_dir), "edge", encoding)
-        name = f"nodes_{encoding}_{abs(hash(sf_dir))}"
-        register(v, name)
-        df = spark.sql(to_sql(WORKLOADS["stage"][q].path, v, name, mode))
-        if mode == "reconstruct":
-            return v.canonical(v.canonical(df), "cid", "ctx_vec").select("doc", "ctx_vec", "vec")
-        return v.path_names(v.canonical(df)).select("doc", "vec", "path", "val")
+        def one(shred, encoding):
+            v = view(_stage(spark, sf_dir), shred, encoding)
+            df = statement(path, v, mode)
+            if mode == "reconstruct":
+                return v.canonical(v.canonical(df), "cid", "ctx_vec").select("doc", "ctx_vec", "vec")
+            return v.path_names(v.canonical(df)).select("doc", "vec", "path", "val")
+
+        return on_stores(one)
 
     return run
 
@@ -247,10 +257,14 @@ DELETE_SQL = f"WITH {STAGE} SELECT CAST(doc AS BIGINT) AS doc, {_VEC.format('CAS
 
 
 def storage_rows(spark, sf_dir):
-    return measures.storage_report(_stage(spark, sf_dir)).select("shred", "encoding", "stored_rows")
+    return measures.storage_report(_stage(spark, sf_dir)).select("shred", "encoding", "stored_rows", "logical_bytes", "index_logical_bytes")
 
 
-STORAGE_SQL = f"WITH {STAGE}, e AS (SELECT count(*) AS a, count(*) FILTER (path NOT LIKE '%/title' AND path NOT LIKE '%/speaker') AS b FROM n) SELECT s.shred, x.encoding, CASE WHEN s.shred = 'edge' THEN a ELSE b END AS stored_rows FROM e, (VALUES ('edge'), ('inline')) AS s(shred), (VALUES ('global'), ('local'), ('dewey')) AS x(encoding)"
+# Widths of the stored columns: ids and positions 8, ranks and path keys 4, keys and values their bytes.
+STORAGE_SQL = f"""WITH {STAGE}, r AS (SELECT strlen(val) AS b, list_sum(list_transform(v, lambda x: CASE WHEN x < 128 THEN 1 WHEN x < 2048 THEN 2 ELSE 3 END)) AS d, path LIKE '%/title' OR path LIKE '%/speaker' AS inl FROM n),
+e AS (SELECT 'edge' AS shred, count(*) AS rows, sum(b) AS b, sum(d) AS d FROM r UNION ALL SELECT 'inline', count(*) FILTER (NOT inl), sum(b), sum(d) FILTER (NOT inl) FROM r),
+w AS (SELECT * FROM (VALUES ('edge', 'global', 40, 0, 44, 0), ('edge', 'local', 36, 0, 56, 0), ('edge', 'dewey', 16, 1, 12, 1), ('inline', 'global', 36, 0, 24, 0), ('inline', 'local', 32, 0, 36, 0), ('inline', 'dewey', 12, 1, 8, 1)) AS t(shred, encoding, f, k, xf, xk))
+SELECT shred, encoding, rows AS stored_rows, CAST(rows * f + k * d + b AS BIGINT) AS logical_bytes, CAST(rows * xf + xk * d AS BIGINT) AS index_logical_bytes FROM e JOIN w USING (shred)"""
 
 
 def profile(spark, sf_dir):
@@ -286,8 +300,18 @@ def dictionary(spark, sf_dir):
     return _stage(spark, sf_dir).path_dim.select("path", F.col("n_nodes").cast("long").alias("n_nodes"))
 
 
+_CARDINAL = {"q2": "stage", "q4": "stage", "q5": "stage", "q7": "stage"}
+
+
 def cardinality(spark, sf_dir):
-    return measures.cardinality_report(_stage(spark, sf_dir), {k: WORKLOADS["stage"][k].path for k in ("q2", "q4", "q7")}).select("query", "actual", (F.col("q_error") <= F.col("planner_q_error")).alias("ours_is_closer"))
+    paths = {k: WORKLOADS["stage"][k].path for k in _CARDINAL} | {"nested": "//act | //scene"}
+    return measures.cardinality_report(_stage(spark, sf_dir), paths).select("query", "actual", F.round("estimate", 3).alias("estimate"), "strategy")
+
+
+def _cardinality_sql() -> str:
+    cases = {k: (WORKLOADS["stage"][k].where, "sweep") for k in _CARDINAL} | {"nested": ("path IN ('/play/act', '/play/act/scene')", "doc")}
+    sizes = f"{STAGE}, {_PREFIXED}, size AS (SELECT p.path, count(*) / count(DISTINCT [p.doc] || p.v) AS mean FROM m JOIN n p ON m.doc = p.doc AND m.v[1:m.k] = p.v GROUP BY p.path)"
+    return " UNION ALL ".join(f"(WITH {sizes}, c AS (SELECT * FROM n WHERE {where}) SELECT '{k}' AS query, (SELECT count(*) FROM m JOIN c ON m.doc = c.doc AND m.v[1:m.k] = c.v) AS actual, round((SELECT sum(mean) FROM c JOIN size USING (path)), 3) AS estimate, '{how}' AS strategy)" for k, (where, how) in cases.items())
 
 
 def offsets_keep_order(spark, sf_dir):
@@ -331,18 +355,25 @@ def _vecs(where: str) -> str:
 # The other trees.
 
 
-def tree_query(tree: str, path: str, encoding: str, columns=("doc", "vec", "path", "val"), mode: str = "select"):
-    return lambda spark, sf_dir: translate(path, view(store(spark, sf_dir, tree), "edge", encoding), mode).select(*columns)
+def tree_query(tree: str, path: str, columns=("doc", "vec", "path", "val"), mode: str = "select"):
+    return lambda spark, sf_dir: on_stores(lambda s, e: translate(path, view(store(spark, sf_dir, tree), s, e), mode).select(*columns))
 
 
 _LI = "SELECT page_id AS doc, regexp_extract_all(html, '<li><a href=\"([^\"]*)\"', 1)[2] AS val FROM pages WHERE len(regexp_extract_all(html, '<li><a href=\"([^\"]*)\"', 1)) >= 2"
 _CORPUS = "SELECT CAST(regexp_extract(source, '([0-9]+)$', 1) AS BIGINT) AS doc, doc_id, row_number() OVER (PARTITION BY source ORDER BY doc_id) AS d, lang, coalesce(text, '') AS text FROM documents"
+_WIDE = "SELECT CAST(vec_id // 8 AS BIGINT) AS doc, '1.' || r || '.' || k AS vec, CAST(vec_id * 100 + k AS VARCHAR) AS val FROM (SELECT *, row_number() OVER (PARTITION BY vec_id // 8 ORDER BY vec_id) AS r, unnest(range(1, 41)) AS k FROM embeddings) WHERE {w}"
 TREE_QUERIES = {
     "web_li_href": ("web", "/html/body/nav/ul/li[2]/a/@href", ("doc", "val"), _LI),
     "web_h1": ("web", "//h1/self::h1", ("doc", "path"), "SELECT page_id AS doc, '/html/body/article/h1' AS path FROM pages WHERE html LIKE '%<h1>%'"),
+    "corpus_lang": ("corpus", "/source/document/@lang", ("doc", "vec", "val"), f"WITH d AS ({_CORPUS}) SELECT doc, '1.' || d || '.2' AS vec, lang AS val FROM d WHERE lang IS NOT NULL"),
+    "corpus_after_lang": ("corpus", "/source/document[@lang = 'de']/following-sibling::document[@toxic = '1']", ("doc", "vec"), f"WITH d AS ({_CORPUS}) SELECT doc, '1.' || d AS vec FROM d JOIN labels USING (doc_id) WHERE toxic = 1 AND d > (SELECT min(x.d) FROM d x WHERE x.doc = d.doc AND x.lang = 'de')"),
     "corpus_toxic": ("corpus", "/source/document[@toxic = '1']", ("doc", "vec"), f"WITH d AS ({_CORPUS}) SELECT doc, '1.' || d AS vec FROM d JOIN labels USING (doc_id) WHERE toxic = 1"),
     "corpus_line": ("corpus", "/source/document/line[2]", ("doc", "vec", "val"), f"WITH d AS ({_CORPUS}) SELECT doc, '1.' || d || '.6' AS vec, string_split(text, chr(10))[2] AS val FROM d WHERE len(string_split(text, chr(10))) >= 2"),
     "log_first": ("log", "/log/user/day/event[1]/type", ("doc", "val"), "SELECT CAST(0 AS BIGINT) AS doc, event_type AS val FROM (SELECT *, row_number() OVER (PARTITION BY user_id, CAST(ts AS DATE) ORDER BY ts, event_id) AS r FROM events) WHERE r = 1"),
+    "vec_label": ("vec", "/vector[dim]/@label", ("doc", "val"), "SELECT vec_id AS doc, CAST(label AS VARCHAR) AS val FROM embeddings WHERE label IS NOT NULL"),
+    "wide_field": ("wide", "/sheet/row/f35", ("doc", "vec", "val"), _WIDE.format(w="k = 35")),
+    "wide_after": ("wide", "/sheet/row/f38/following-sibling::*", ("doc", "vec", "val"), _WIDE.format(w="k > 38")),
+    "wide_before": ("wide", "/sheet/row[2]/f2/preceding::f40", ("doc", "vec", "val"), _WIDE.format(w="k = 40 AND r = 1")),
     "vec_dims": ("vec", "/vector/dim[2 TO 3]", ("doc", "vec"), "SELECT vec_id AS doc, '1.' || k AS vec FROM embeddings, (VALUES (3), (4)) AS t(k)"),
 }
 
@@ -429,7 +460,7 @@ def registered() -> tuple[dict[str, Callable[[SparkSession, str], DataFrame]], d
     put("codec_encode", codec_encode, CODEC_SQL)
     for c in ("utf8", "padded", "array"):
         put(f"codec_order_{c}", codec_order(c), ORDER_SQL)
-    put("codec_order_dotted", codec_order("dotted"), "SELECT true AS disorders")
+    put("codec_order_dotted", codec_order("dotted"), DOTTED_SQL)
     for c in ("native", "udf", "stored"):
         put(f"codec_prefix_{c}", codec_prefix(c), PREFIX_SQL)
     put("encode_lossless", lossless, LOSSLESS_SQL)
@@ -454,22 +485,28 @@ def registered() -> tuple[dict[str, Callable[[SparkSession, str], DataFrame]], d
         put(f"contain_nested_{s}", contained("global", s, "//act | //scene"), _contain_sql("path IN ('/play/act', '/play/act/scene')"))
     put("contain_inline_global_sweep", contained("global", "sweep", shred="inline"), _contain_sql(act2))
     stage = WORKLOADS["stage"]
-    for e in encode.ENCODINGS:
-        for p in ("rank", "index", "count"):
-            put(f"pos_{p}_edge_{e}", with_option("q4", "edge", e, position=p), oracle("stage", stage["q4"].where))
-        put(f"pos_any_edge_{e}", with_option("q5", "edge", e, position="rank"), oracle("stage", stage["q5"].where))
-        put(f"rule_nofold_edge_{e}", with_option("q3", "edge", e, fold=False), oracle("stage", stage["q3"].where))
-        if e != "local":
-            put(f"rule_pairs_edge_{e}", with_option("q7", "edge", e, set_form=False), oracle("stage", stage["q7"].where))
-            for name in ("q2", "q4", "q7", "q8"):
-                put(f"sql_{name}_{e}", by_statement(name, e), oracle("stage", stage[name].where))
-            put(f"sql_q4_{e}_reconstruct", by_statement("q4", e, "reconstruct"), _contain_sql(stage["q4"].where))
+    edges, intervals = [("edge", e) for e in encode.ENCODINGS], [("edge", "global"), ("edge", "dewey")]
+    locals_ = [("edge", "local"), ("inline", "local")]
+    for p in ("rank", "index", "count"):
+        put(f"pos_{p}", with_option("q4", edges, position=p), stores_sql(oracle("stage", stage["q4"].where), edges))
+    put("pos_any", with_option("q5", edges, position="rank"), stores_sql(oracle("stage", stage["q5"].where), edges))
+    put("rule_nofold", with_option("q3", edges, fold=False), stores_sql(oracle("stage", stage["q3"].where), edges))
+    put("rule_pairs", with_option("q7", intervals, set_form=False), stores_sql(oracle("stage", stage["q7"].where), intervals))
+    put("rule_ranges", with_option("q7", intervals, task_rows=10), stores_sql(oracle("stage", stage["q7"].where), intervals))
+    for how in ("fixed", "unroll", "recursive", "double"):
+        put(f"local_q7_{how}", with_option("q7", locals_, closure=how), stores_sql(oracle("stage", stage["q7"].where), locals_))
+    put("local_q9_unroll", with_option("q9", locals_, closure="unroll"), stores_sql(oracle("stage", stage["q9"].where), locals_))
+    for name in stage:
+        put(f"sql_{name}", by_statement(stage[name].path), stores_sql(oracle("stage", stage[name].where)))
+    for name in ("preceding", "after", "ancestor", "last", "exists", "negated", "union", "descendants"):
+        put(f"sql_{name}", by_statement(MIRRORS[name].path), stores_sql(oracle("stage", MIRRORS[name].where)))
+    put("sql_q4_reconstruct", by_statement(stage["q4"].path, "reconstruct"), stores_sql(_contain_sql(stage["q4"].where)))
     put("storage_rows", storage_rows, STORAGE_SQL)
     put("storage_paths", dictionary, f"WITH {STAGE} SELECT path, count(*) AS n_nodes FROM n GROUP BY path")
     put("storage_key_lengths", key_lengths, LENGTHS_SQL)
     put("storage_rollup", rollup, ROLLUP_SQL)
     put("profile_stage", profile, _profile_sql())
-    put("profile_cardinality", cardinality, " UNION ALL ".join(f"SELECT '{k}' AS query, count(*) AS actual, true AS ours_is_closer FROM ({oracle('stage', stage[k].where, 'reconstruct')})" for k in ("q2", "q4", "q7")))
+    put("profile_cardinality", cardinality, _cardinality_sql())
     put("encode_offset_web", offsets_keep_order, "SELECT CAST(0 AS BIGINT) AS misplaced, CAST(0 AS BIGINT) AS bad_ends")
     for e in encode.ENCODINGS:
         put(f"first_k_{e}", top_k(e), f"SELECT doc, vec, path, val FROM ({oracle('stage', stage['q3'].where, 'ordered')}) WHERE ord <= 25")
@@ -479,12 +516,10 @@ def registered() -> tuple[dict[str, Callable[[SparkSession, str], DataFrame]], d
     put("dom_q4", dom_query("/play/act/scene/speech[2]/@v"), _vecs(stage["q4"].where))
     put("dom_q7", dom_query("/play/act[2]/following::speech/@v"), _vecs(stage["q7"].where))
     for name, (tree, path, columns, text) in TREE_QUERIES.items():
-        for e in encode.ENCODINGS:
-            put(f"{name}_{e}", tree_query(tree, path, e, columns), text)
+        put(name, tree_query(tree, path, columns), stores_sql(text))
     put("stream_log_tree", stream_log, LOG_SQL)
     put("stream_tumbling", stream_windows("tumbling"), TUMBLING_SQL)
     put("stream_sliding", stream_windows("sliding"), SLIDING_SQL)
-    put("stream_session", lambda spark, sf_dir: stream_sessions(spark, sf_dir).agg((F.sum("n") > 0).alias("some")), "SELECT true AS some")
-    put("stream_session_rows", stream_sessions, SESSIONS_SQL)
+    put("stream_session", stream_sessions, SESSIONS_SQL)
     put("stream_last_positions", stream_state, "SELECT user_id, count(*) AS n FROM events GROUP BY user_id")
     return q, o

@@ -48,8 +48,13 @@ def _self_and_ancestors() -> Column:
 
 
 def node_id(pre: Column) -> Column:
-    """An id that doesn't follow document order: a bijection on 32 bits; 0 stays 0 (no parent)."""
-    return F.pmod(pre * F.lit(2654435761), F.lit(1 << 32))
+    """An id that doesn't follow document order; 0 stays 0 (no parent).
+
+    A bijection on all positions below 2 ** 62: the low 31 bits are multiplied by an odd
+    number, the rest is kept, and no product leaves 64 bits.
+    """
+    pre, low = pre.cast("long"), F.lit((1 << 31) - 1)
+    return F.shiftleft(F.shiftright(pre, 31), 31).bitwiseOR((pre.bitwiseAND(low) * F.lit(1640531527)).bitwiseAND(low))
 
 
 def encode_local(raw: DataFrame, gap: int = 1) -> DataFrame:
@@ -84,17 +89,18 @@ def rebuild(encoded: DataFrame, gap: int = 1) -> DataFrame:
     else:
         # Nothing orders siblings of different labels; their labels are all there is.
         order = F.struct("same_sib", "path")
-    rank = F.row_number().over(Window.partitionBy("doc").orderBy(order))
+    # Of nodes that the encoding can't tell apart all have the same rank.
+    rank = F.rank().over(Window.partitionBy("doc").orderBy(order))
     return encoded.select("doc", rank.alias("rank"), "path", "val")
 
 
-def _local_vectors(local: DataFrame, limit: int = 64) -> DataFrame:
-    """Add ``vec`` by joining level to level; the number of levels is the tree's depth."""
+def _local_vectors(local: DataFrame) -> DataFrame:
+    """Add ``vec`` by joining level to level, until a level is empty, however deep the tree is."""
     from ordtree.operators.storage import stored
 
     level = local.where("parent_nid = 0").withColumn("vec", F.array("sib"))
     out = level
-    for _ in range(limit):
+    while True:
         up = level.select("doc", F.col("nid").alias("parent_nid"), F.col("vec").alias("_v"))
         level = stored(local.join(up, ["doc", "parent_nid"]).withColumn("vec", F.concat("_v", F.array("sib"))).drop("_v").select(out.columns), "level")
         if not level.take(1):
@@ -103,11 +109,17 @@ def _local_vectors(local: DataFrame, limit: int = 64) -> DataFrame:
     return out
 
 
+def misplaced(encoded: DataFrame, raw: DataFrame) -> DataFrame:
+    """(doc, rank, path, val, wrong) of each node: its place in the tree, and whether the encoding alone puts no such node there."""
+    number = F.row_number().over(Window.partitionBy("doc", "rank", "path", "val").orderBy(F.lit(0)))
+    want = raw.select("doc", F.row_number().over(Window.partitionBy("doc").orderBy("pre")).alias("rank"), "path", "val").withColumn("_k", number)
+    got = rebuild(encoded).withColumn("_k", number).withColumn("_there", F.lit(True))
+    return want.join(got, ["doc", "rank", "path", "val", "_k"], "left").select("doc", "rank", "path", "val", F.col("_there").isNull().alias("wrong"))
+
+
 def is_lossless(encoded: DataFrame, raw: DataFrame) -> bool:
     """Whether the tree's order can be rebuilt from the encoding alone."""
-    want = raw.select("doc", F.row_number().over(Window.partitionBy("doc").orderBy("pre")).alias("rank"), "path", "val")
-    got = rebuild(encoded)
-    return not want.exceptAll(got).take(1) and not got.exceptAll(want).take(1)
+    return not misplaced(encoded, raw).where("wrong").take(1)
 
 
 def local_to_dewey(local: DataFrame) -> DataFrame:

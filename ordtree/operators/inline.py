@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import re
-from dataclasses import dataclass
+import zlib
+from dataclasses import dataclass, field
+from functools import cached_property
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -19,23 +21,35 @@ class SchemaError(ValueError):
 
 @dataclass
 class TreeSchema:
-    """Element types by path; ``inlined`` are paths that are columns of their parent's relation."""
+    """Node types by path, attributes (`@name`) and text rows (`text()`) included.
 
-    elements: dict[str, list[tuple[str, bool]]]  # path -> (child label, repeats)
+    ``inlined`` are paths that are columns of their parent's relation: leaves that occur at
+    most once, always at the same place, with nothing before them that has a relation of
+    its own. The parent's place and the slot then tell theirs under every encoding.
+    """
+
+    elements: dict[str, list[tuple[str, bool]]]  # path -> (child label, repeats or moves)
     keep: frozenset[str] = frozenset()  # paths kept as relations of their own though they needn't be
+    slots: dict[str, int] = field(default_factory=dict)  # sibling rank of a path, where it isn't its place in the list
 
-    @property
+    def slot(self, path: str, label: str) -> int:
+        """The sibling rank of an inlined child."""
+        known = self.slots.get(f"{path}/{label}")
+        return known if known is not None else [c for c, _ in self.elements[path]].index(label) + 1
+
+    @cached_property
     def inlined(self) -> list[str]:
-        """Leaf paths that occur at most once below their parent."""
+        """Paths that are columns, see above."""
         out = []
         for path, children in self.elements.items():
-            for label, repeats in children:
+            for label, repeats in sorted(children, key=lambda c: self.slot(path, c[0])):
                 own = f"{path}/{label}"
-                if not repeats and not self.elements.get(own) and own not in self.keep:
-                    out.append(own)
+                if repeats or self.elements.get(own) or own in self.keep:
+                    break
+                out.append(own)
         return sorted(out)
 
-    @property
+    @cached_property
     def relations(self) -> list[str]:
         inlined = set(self.inlined)
         return sorted({p for p in self.elements if p not in inlined}, key=lambda p: (p.count("/"), p))
@@ -45,17 +59,21 @@ class TreeSchema:
         inlined = set(self.inlined)
         return [c for c, _ in self.elements[path] if f"{path}/{c}" in inlined]
 
+    def column(self, path: str, label: str) -> str:
+        """The name of an inlined child's column; numbered, as labels may differ in signs only."""
+        return f"c{self.columns(path).index(label)}_" + re.sub(r"\W", "_", label)
+
     @property
     def is_recursive(self) -> bool:
         """Whether a label can occur below itself; then the number of levels isn't known from the schema."""
         return any(len(set(x)) < len(x) for x in (p.strip("/").split("/") for p in self.elements))
 
     def reachable(self, path: str, axis: str) -> list[str]:
-        """Relations a step along ``axis`` from ``path`` can reach; none others are read."""
+        """Relations a step along ``axis`` from ``path`` can reach (inlined children by their parent's); none others are read."""
         up = path.rsplit("/", 1)[0]
-        if axis in ("child", "descendant", "descendant-or-self"):
+        if axis in ("child", "attribute", "descendant", "descendant-or-self"):
             found = [p for p in self.relations if p.startswith(path + "/") or p == path]
-            return [p for p in found if p.count("/") <= path.count("/") + 1] if axis == "child" else found
+            return [p for p in found if p.count("/") <= path.count("/") + 1] if axis in ("child", "attribute") else found
         if axis in ("following-sibling", "preceding-sibling", "parent"):
             return [p for p in self.relations if p.rsplit("/", 1)[0] == up or p == up]
         if axis in ("ancestor", "ancestor-or-self"):
@@ -64,26 +82,39 @@ class TreeSchema:
 
 
 def infer_schema(store: TreeStore, keep=frozenset()) -> TreeSchema:
-    """Children and occurrence bounds of each path, from the data: a child repeats if some parent has two.
+    """Children, slots and occurrence bounds of each path, from the path dictionary alone: no row is read.
 
-    Children are ordered by their least sibling rank.
+    A child repeats if some parent has two, and moves if its sibling rank differs between
+    parents. Children are ordered by their least sibling rank.
     """
-    rows = store.raw.where("kind = 'elem'").groupBy("path").agg(F.max("same_sib").alias("most"), F.min("sib").alias("slot")).collect()  # a row for each path
-    out: dict[str, list] = {r.path: [] for r in rows}
-    for r in sorted(rows, key=lambda r: (r.slot, r.path)):
-        up, label = r.path.rsplit("/", 1)
+    out: dict[str, list] = {p.path: [] for p in store.paths}
+    for p in sorted(store.paths, key=lambda p: (p.min_sib, p.path)):
+        up, label = split_path(p.path)
         if up:
-            out[up].append((label, r.most > 1))
-    # Only children that always take the same place can be columns; the slot is part of the order.
-    moving = {r.path for r in store.raw.where("kind = 'elem' AND same_sib = 1").groupBy("path").agg((F.max("sib") > F.min("sib")).alias("m")).where("m").collect()}
-    return TreeSchema({p: [(c, rep or f"{p}/{c}" in moving) for c, rep in kids] for p, kids in out.items()}, frozenset(keep))
+            out[up].append((label, p.max_same > 1 or p.max_sib > p.min_sib))
+    return TreeSchema(out, frozenset(keep), {p.path: p.min_sib for p in store.paths})
+
+
+def fitted(schema: TreeSchema, store: TreeStore) -> TreeSchema:
+    """A declared schema as this tree follows it: what the tree repeats or moves stays a relation, undeclared paths too."""
+    own = infer_schema(store)
+    declared = set(schema.inlined)
+    return TreeSchema(own.elements, frozenset(schema.keep | {p for p in own.inlined if p not in declared}), own.slots)
+
+
+def split_path(path: str) -> tuple[str, str]:
+    return tuple(path.rsplit("/", 1))
 
 
 _DECL = re.compile(r"<!ELEMENT\s+([\w\-]+)\s+(.*?)>", re.S)
 
 
-def parse_dtd(text: str, root: str, max_depth: int = 16) -> TreeSchema:
-    """A schema from `<!ELEMENT name (a, b?, c*)>` declarations; recursion is unfolded to ``max_depth`` levels."""
+def parse_dtd(text: str, root: str, max_depth: int | None = None) -> TreeSchema:
+    """A schema from `<!ELEMENT name (a, b?, c*)>` declarations, of any depth.
+
+    A recursive type has no deepest level: ``max_depth`` says how far to unfold it, and is
+    needed then. ``fitted`` adds whatever a tree has below that.
+    """
     kinds: dict[str, list[tuple[str, bool]]] = {}
     for name, model in _DECL.findall(text):
         model = model.strip()
@@ -102,26 +133,29 @@ def parse_dtd(text: str, root: str, max_depth: int = 16) -> TreeSchema:
     while todo:
         path, label = todo.pop()
         out[path] = kinds.get(label, [])
-        if path.count("/") < max_depth:
+        if max_depth is None and any(c in path.split("/") for c, _ in out[path]):
+            raise SchemaError(f"{label!r} is recursive: say how many levels to unfold")
+        if max_depth is None or path.count("/") < max_depth:
             todo += [(f"{path}/{c}", c) for c, _ in out[path]]
     return TreeSchema(out)
 
 
 def relation_name(path: str) -> str:
-    return "t_" + path.strip("/").replace("/", "_")
+    return "t_" + re.sub(r"\W", "_", path.strip("/")) + f"_{zlib.crc32(path.encode()):08x}"
 
 
 def shred_inline(store: TreeStore, schema: TreeSchema, encoding: str | None) -> dict[str, DataFrame]:
     """A relation for each path of ``schema.relations``; order columns by ``encoding``, none if it is null.
 
-    Inlined children carry no order column: their parent's place and the schema's slot tell theirs.
+    Inlined children, attributes among them, carry no order column: their parent's place
+    and the slot tell theirs.
     """
     out = {}
     for path in schema.relations:
-        name = f"inline-{encoding}-{relation_name(path)}"
+        columns = schema.columns(path)
+        name = f"inline-{encoding}-{relation_name(path)}-{len(columns)}"
         if name not in store.made:
-            rows = store.raw.where((F.col("path") == path) & (F.col("kind") == "elem"))
-            columns = schema.columns(path)
+            rows = store.raw.where(F.col("path") == path)
             keys = {
                 "global": [F.col("pre").alias("pos"), F.col("parent_pre").alias("parent_pos"), F.col("last_pre").alias("end_pos")],
                 "dewey": ["dkey"],
@@ -131,7 +165,7 @@ def shred_inline(store: TreeStore, schema: TreeSchema, encoding: str | None) ->
             base = rows.select("doc", *keys, "val", "same_sib", F.col("pre").alias("_pre"))
             if columns:
                 kids = store.raw.where(F.col("path").isin([f"{path}/{c}" for c in columns])).groupBy("doc", F.col("parent_pre").alias("_pre"))
-                pick = kids.agg(*(F.max(F.when(F.col("path") == f"{path}/{c}", F.col("val"))).alias(f"c_{c}") for c in columns))
+                pick = kids.agg(*(F.max(F.when(F.col("path") == f"{path}/{c}", F.col("val"))).alias(schema.column(path, c)) for c in columns))
                 base = base.join(pick, ["doc", "_pre"], "left")
             order = {"global": ["doc", "pos"], "dewey": ["doc", "dkey"]}.get(encoding, ["doc", "parent_nid"])
             store.make(name, base.drop("_pre").repartitionByRange(*order).sortWithinPartitions(*order))
@@ -139,10 +173,5 @@ def shred_inline(store: TreeStore, schema: TreeSchema, encoding: str | None) ->
     return out
 
 
-def slot(schema: TreeSchema, path: str, label: str) -> int:
-    """The sibling rank of an inlined child: its place among its parent's children in the schema."""
-    return [c for c, _ in schema.elements[path]].index(label) + 1
-
-
 def child_key(parent: Column, number: int) -> Column:
     return F.concat(parent, codecs.utf8_encode(F.array(F.lit(number))))

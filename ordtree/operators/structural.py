@@ -7,8 +7,9 @@ an aggregate of one row for each document (or parent), not pairs, and makes no d
 
 from __future__ import annotations
 
-import pandas as pd
-from pyspark.sql import DataFrame, Window
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ordtree.functions import codecs
@@ -42,24 +43,58 @@ def preceding(nodes: DataFrame, ctx: DataFrame) -> DataFrame:
     return nodes.join(most, "doc").where("end < _m").drop("_m")
 
 
-def _marked(nodes: DataFrame, ctx: DataFrame, what: str) -> DataFrame:
-    """Nodes and contexts in one table; ``_c`` holds the context's value, null for nodes."""
-    own = nodes.withColumn("_c", F.lit(None).cast(ctx.schema[what].dataType)).withColumn("_k", F.lit(1))
-    return own.unionByName(ctx.select("doc", "id", F.col(what).alias("_c"), F.lit(0).alias("_k")), allowMissingColumns=True)
+#: Positions in one range of a sweep over documents larger than a task.
+WIDTH = 1 << 20
 
 
-def descendant(nodes: DataFrame, ctx: DataFrame, or_self: bool = False) -> DataFrame:
-    """Nodes inside some context: the greatest end of the contexts that start before a node reaches it. One sweep, no join."""
-    order = Window.partitionBy("doc").orderBy("id", F.col("_k") if or_self else -F.col("_k")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    swept = _marked(nodes, ctx, "end").withColumn("_m", F.max("_c").over(order))
-    return swept.where("_k = 1 AND id <= _m").drop("_c", "_k", "_m")
+def _place(name: str, schema) -> Column:
+    """A node's position as a number: absolute positions are numbers, inlined ones lead with theirs."""
+    return F.col(name)["p"] if schema[name].dataType.typeName() == "struct" else F.col(name)
 
 
-def ancestor(nodes: DataFrame, ctx: DataFrame, or_self: bool = False) -> DataFrame:
+def _swept(nodes: DataFrame, ctx: DataFrame, value: str, backward: bool, or_self: bool, width: int | None) -> DataFrame:
+    """Nodes with ``_m``: the greatest ``value`` of the contexts before them (backward: the least of those behind).
+
+    With ``width`` ranges of so many positions are swept apart, and each takes over what the
+    ranges before it hold: one row for each range, so that a document may be larger than a task.
+    """
+    best, step = (F.min, F.col("id").desc()) if backward else (F.max, F.col("id").asc())
+    own = nodes.withColumn("_c", F.lit(None).cast(ctx.schema[value].dataType)).withColumn("_k", F.lit(1))
+    both = own.unionByName(ctx.select("doc", "id", F.col(value).alias("_c"), F.lit(0).alias("_k")), allowMissingColumns=True)
+    keys = ["doc"]
+    if width is not None:
+        both = both.withColumn("_b", F.floor(_place("id", both.schema) / width))
+        keys = ["doc", "_b"]
+    window = Window.partitionBy(*keys).orderBy(step, F.col("_k") if or_self else -F.col("_k")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    swept = both.withColumn("_m", best("_c").over(window)).where("_k = 1").drop("_c", "_k")
+    if width is None:
+        return swept
+    ranges = both.groupBy("doc", "_b").agg(best("_c").alias("_c"))
+    past = Window.partitionBy("doc").orderBy(F.col("_b").desc() if backward else F.col("_b").asc()).rowsBetween(Window.unboundedPreceding, -1)
+    carried = ranges.select("doc", "_b", best("_c").over(past).alias("_past"))
+    joined = swept.join(carried, ["doc", "_b"], "left")
+    pick = F.least if backward else F.greatest
+    return joined.withColumn("_m", pick("_m", "_past")).drop("_past", "_b")
+
+
+def descendant(nodes: DataFrame, ctx: DataFrame, or_self: bool = False, width: int | None = None) -> DataFrame:
+    """Nodes inside some context: the greatest end of the contexts that start before a node reaches it."""
+    return _swept(nodes, ctx, "end", False, or_self, width).where("id <= _m").drop("_m")
+
+
+def ancestor(nodes: DataFrame, ctx: DataFrame, or_self: bool = False, width: int | None = None) -> DataFrame:
     """Nodes around some context: the first context that starts behind a node starts before its end."""
-    order = Window.partitionBy("doc").orderBy(F.col("id").desc(), F.col("_k") if or_self else -F.col("_k")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    swept = _marked(nodes, ctx, "id").withColumn("_m", F.min("_c").over(order))
-    return swept.where("_k = 1 AND _m <= end").drop("_c", "_k", "_m")
+    return _swept(nodes, ctx.withColumn("_at", F.col("id")), "_at", True, or_self, width).where("_m <= end").drop("_m")
+
+
+def dewey_descendant(nodes: DataFrame, ctx: DataFrame, depths: list[int], or_self: bool = False) -> DataFrame:
+    """Nodes with a context among the ancestors that their own key names: equal joins, no sort."""
+    held = nodes.withColumn("_own", F.col("id"))
+    found = contain_prefixes(held, ctx, depths)
+    found = found if or_self else found.where("cid <> id")
+    # A node lies in one context of each depth at most.
+    found = found.drop("cid", "_own").select(nodes.columns)
+    return found.dropDuplicates(["doc", "id"]) if len(depths) > 1 else found
 
 
 def dewey_ancestor(nodes: DataFrame, ctx: DataFrame, or_self: bool = False) -> DataFrame:
@@ -119,14 +154,14 @@ def contain_sweep(nodes: DataFrame, ctx: DataFrame) -> DataFrame:
     return swept.where("_k = 1 AND id <= _c.e").withColumn("cid", F.col("_c.cid")).drop("_c", "_k")
 
 
-def contain_sweep_two_level(nodes: DataFrame, ctx: DataFrame, width: int = 1 << 16) -> DataFrame:
-    """The sweep for documents larger than a task, over integer positions.
+def contain_sweep_two_level(nodes: DataFrame, ctx: DataFrame, width: int = WIDTH) -> DataFrame:
+    """The sweep for documents larger than a task, over absolute positions.
 
     Ranges of ``width`` positions are swept apart. What a range has to know of the past is
     the last context that starts before it: one row for each range that holds contexts,
     carried forward over the ranges of its document.
     """
-    bucket = lambda c: F.floor(F.col(c) / width)
+    bucket = lambda c: F.floor(_place(c, nodes.schema) / width)
     c = ctx.select("doc", "id", "end", bucket("id").alias("_b"))
     held = c.groupBy("doc", "_b").agg(F.max(F.struct(F.col("id").alias("cid"), F.col("end").alias("e"))).alias("_last"))
     own = nodes.withColumn("_b", bucket("id"))
@@ -141,66 +176,88 @@ def contain_sweep_two_level(nodes: DataFrame, ctx: DataFrame, width: int = 1 <<
 
 
 def contain_stack(nodes: DataFrame, ctx: DataFrame) -> DataFrame:
-    """For contexts that nest: sorted rows run past a stack of open contexts; memory is the depth of the stack."""
-    key = [f for f in nodes.schema.fields]
-    marked = nodes.withColumn("_k", F.lit(1)).unionByName(ctx.select("doc", "id", "end", F.lit(0).alias("_k")), allowMissingColumns=True)
-    ordered = marked.repartition("doc").sortWithinPartitions("doc", "id", "_k")
-    names = [f.name for f in key]
-    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in key) + f", cid {nodes.schema['id'].dataType.simpleString()}"
+    """For contexts that nest: sorted rows run past a stack of open contexts; memory is the depth of the stack.
 
-    def order_key(x):
-        return (x["p"], x["s"]) if isinstance(x, dict) else x
+    Only keys pass Python: runs of nodes between two context boundaries share one stack,
+    so a batch is cut at boundaries, not looked at row by row.
+    """
+    key = nodes.schema["id"].dataType
+    kind = key.simpleString()
+    marked = nodes.select("doc", "id", F.lit(1).alias("_k"), F.lit(None).cast(ctx.schema["end"].dataType).alias("end")).unionByName(ctx.select("doc", "id", F.lit(0).alias("_k"), "end"))
+    ordered = marked.repartition("doc").sortWithinPartitions("doc", "id", "_k")
+    value = lambda x: (x["p"], x["s"]) if isinstance(x, dict) else x
 
-    def run(frames):
+    def run(batches):
         doc, stack = None, []
-        for pdf in frames:
-            out = []
-            for row in pdf[[*names, "_k"]].itertuples(index=False):
-                r = dict(zip([*names, "_k"], row, strict=True))
-                if r["doc"] != doc:
-                    doc, stack = r["doc"], []
-                while stack and order_key(stack[-1][1]) < order_key(r["id"]):
-                    stack.pop()
-                if r["_k"] == 0:
-                    stack.append((r["id"], r["end"]))
-                else:
-                    out += [{**{n: r[n] for n in names}, "cid": c} for c, _ in stack]
-            frame = pd.DataFrame(out, columns=[*names, "cid"], dtype=object)
-            for f in key:
-                if f.dataType.typeName() in ("integer", "long"):
-                    frame[f.name] = frame[f.name].astype("Int64")
-            yield frame
-
-    return ordered.mapInPandas(run, schema)
+        for batch in batches:
+            docs, kinds = batch.column(0).to_numpy(), batch.column(2).to_numpy()
+            ids, ends = batch.column(1), batch.column(3)
+            # A run begins at a context, and at a document's first row.
+            begins = np.flatnonzero((kinds == 0) | np.append(True, docs[1:] != docs[:-1]))
+            at, cids = [], []
+            for lo, hi in zip(begins.tolist(), [*begins[1:].tolist(), len(docs)], strict=True):
+                if docs[lo] != doc:
+                    doc, stack = docs[lo], []
+                if kinds[lo] == 0:
+                    own = value(ids[lo].as_py())
+                    stack = [c for c in stack if c[1] >= own] + [(own, value(ends[lo].as_py()), ids[lo])]
+                    lo += 1
+                for cid, end, raw in stack:
+                    # Sorted ids: those up to the end lead the run.
+                    last = _upto(ids, lo, hi, end, value)
+                    at.append(np.arange(lo, last))
+                    cids += [raw] * (last - lo)
+            rows = np.concatenate(at) if at else np.empty(0, np.int64)
+            take = pa.array(rows, pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(take), ids.take(take), pa.array([c.as_py() for c in cids], ids.type)], ["doc", "id", "cid"])
+
+    held = ordered.mapInArrow(run, f"doc long, id {kind}, cid {kind}")
+    return nodes.join(held, ["doc", "id"])
+
+
+def _upto(ids, lo: int, hi: int, end, value) -> int:
+    """The first place in [lo, hi) whose id is beyond ``end``, by bisection."""
+    while lo < hi:
+        mid = (lo + hi) // 2
+        if value(ids[mid].as_py()) <= end:
+            lo = mid + 1
+        else:
+            hi = mid
+    return lo
 
 
 def contain_prefixes(nodes: DataFrame, ctx: DataFrame, depths: list[int] | None = None) -> DataFrame:
     """For vectors: a node's own key names its ancestors, so an equal join on one of its prefixes finds the context.
 
-    ``depths`` are the depths contexts can have (from the path dictionary): usually one key for each node.
+    ``depths`` are the depths contexts can have (from the path dictionary): usually one
+    key for each node, cut from its bytes at that depth only.
     """
-    own = F.concat(codecs.dewey_prefixes(F.col("id")), F.array("id"))
-    if depths is not None:
-        wanted = [F.when(F.size("_all") >= d, F.get("_all", F.lit(d - 1))) for d in sorted(depths)]
-        exploded = nodes.withColumn("_all", own).withColumn("cid", F.explode(F.filter(F.array(*wanted), lambda x: x.isNotNull()))).drop("_all")
+    if depths is not None and len(depths) == 1:
+        keyed = nodes.withColumn("cid", codecs.dewey_cut(F.col("id"), depths[0])).where("cid IS NOT NULL")
+    elif depths is not None:
+        cuts = F.array(*(codecs.dewey_cut(F.col("id"), d) for d in sorted(depths)))
+        keyed = nodes.withColumn("cid", F.explode(F.filter(cuts, lambda x: x.isNotNull())))
     else:
-        exploded = nodes.withColumn("cid", F.explode(own))
-    return exploded.join(ctx.select("doc", F.col("id").alias("cid")), ["doc", "cid"])
+        keyed = nodes.withColumn("cid", F.explode(F.concat(codecs.dewey_prefixes(F.col("id")), F.array("id"))))
+    return keyed.join(ctx.select("doc", F.col("id").alias("cid")), ["doc", "cid"])
 
 
 def contain_dyadic(nodes: DataFrame, ctx: DataFrame, levels: int | None = None) -> DataFrame:
-    """For integer positions: each interval is tiled by aligned blocks of powers of two, and a node is in one block
+    """For absolute positions: each interval is tiled by aligned blocks of powers of two, and a node is in one block
     of each size, so an equal join finds its contexts, however large or skewed a document is.
 
-    ``levels`` has to cover the longest interval; it is looked up if not given.
+    ``levels`` has to cover the longest interval; it is looked up if not given. Inlined
+    positions are tiled by their rows' positions and compared whole at the end.
     """
+    lo_, hi_ = _place("id", ctx.schema), _place("end", ctx.schema)
     if levels is None:
-        levels = int(ctx.agg(F.max(F.col("end") - F.col("id") + 1)).first()[0] or 1).bit_length()
+        levels = int(ctx.agg(F.max(hi_ - lo_ + 1)).first()[0] or 1).bit_length()
     blocks = []
     for level in range(levels):
-        lo, hi = f"shiftright(id + {(1 << level) - 1}, {level})", f"shiftright(end + 1, {level})"
+        lo, hi = f"shiftright(_lo + {(1 << level) - 1}, {level})", f"shiftright(_hi + 1, {level})"
         blocks.append(f"CASE WHEN {lo} < {hi} AND {lo} % 2 = 1 THEN struct({level} AS level, {lo} AS block) END")
         blocks.append(f"CASE WHEN {lo} < {hi} AND {hi} % 2 = 1 THEN struct({level} AS level, {hi} - 1 AS block) END")
-    tiles = ctx.select("doc", F.col("id").alias("cid"), F.explode(F.expr(f"filter(array({', '.join(blocks)}), x -> x IS NOT NULL)")).alias("t")).select("doc", "cid", "t.level", "t.block")
-    placed = nodes.withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(levels - 1)))).withColumn("block", F.expr("shiftright(id, level)"))
-    return placed.join(tiles, ["doc", "level", "block"]).drop("level", "block")
+    spans = ctx.select("doc", F.col("id").alias("cid"), F.col("end").alias("_end"), lo_.alias("_lo"), hi_.alias("_hi"))
+    tiles = spans.select("doc", "cid", "_end", F.explode(F.expr(f"filter(array({', '.join(blocks)}), x -> x IS NOT NULL)")).alias("t")).select("doc", "cid", "_end", "t.level", "t.block")
+    placed = nodes.withColumn("_at", _place("id", nodes.schema)).withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(levels - 1)))).withColumn("block", F.expr("shiftright(_at, level)"))
+    return placed.join(tiles, ["doc", "level", "block"]).where("id >= cid AND id <= _end").drop("level", "block", "_at", "_end")

@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ordtree.operators import closure, structural
-from ordtree.operators.ranking import with_positions
+from ordtree.operators.ranking import with_positions, with_ranks
 from ordtree.plans.paths import REVERSE, Exists, Logic, Order, Path, PathError, Position, Step, Test, Union, parse_path
 from ordtree.plans.views import View
 from ordtree.store import PathRow
@@ -33,7 +33,10 @@ class Options:
     set_form: bool = True  # order axes by aggregates, not pairs
     position: str = "auto"  # auto, rank, index, count
     contain: str = "auto"  # auto, theta, doc, sweep, two_level, stack, prefix, dyadic
-    closure: str = "unroll"
+    #: Local order: fixed (joins known from the paths), unroll (level by level), recursive or double (closures of the
+    #: parent links); auto is fixed, and recursive where the schema leaves the number of levels open.
+    closure: str = "auto"
+    task_rows: int = 5_000_000  # nodes of one document that one task may sweep
     ctx_sort: bool | None = None  # force or leave out the context's sort key in a rebuild
 
 
@@ -163,62 +166,143 @@ class Translator:
         if axis == "preceding":
             return s.preceding(nodes, own)
         or_self = axis.endswith("or-self")
-        if axis.startswith("descendant"):
-            return s.descendant(nodes, own, or_self)
-        return s.dewey_ancestor(nodes, own, or_self) if v.encoding == "dewey" else s.ancestor(nodes, own, or_self)
-
-    # Local order: no position beyond the siblings', so global axes walk the tree.
-
-    def _up(self, df: DataFrame, keys: frozenset[int]) -> DataFrame:
-        """The nodes of ``df`` and their ancestors, each once; one join for each level, reading only ancestor paths."""
-        parts, level, at = [df], df, keys
-        while True:
-            at = self.reach(at, "parent", Test("elem"))
-            if not at:
-                return reduce(DataFrame.unionByName, parts).dropDuplicates(["doc", "id"])
-            level = structural.parent(self.view.nodes(at), level)
-            parts.append(level)
+        if v.encoding == "dewey":
+            if axis.startswith("descendant"):
+                return s.dewey_descendant(nodes, own, sorted({v.by_key[k].depth for k in ctx.keys}), or_self)
+            return s.dewey_ancestor(nodes, own, or_self)
+        sweep = s.descendant if axis.startswith("descendant") else s.ancestor
+        return sweep(nodes, own, or_self, s.WIDTH if self.giant else None)
+
+    @property
+    def giant(self) -> bool:
+        """Whether some document is more than one task should sweep."""
+        return self.view.store.largest_document > self.options.task_rows
+
+    # Local order: no position beyond the siblings', so global axes walk the tree, or put vectors together first.
+
+    @property
+    def closure(self) -> str:
+        if self.options.closure != "auto":
+            return self.options.closure
+        return "recursive" if self.view.recursive else "fixed"
+
+    def _closed(self, df: DataFrame, keys: frozenset[int], direction: str) -> DataFrame:
+        """(doc, id) of the nodes of ``df`` and all their ancestors (up) or descendants (down), by a closure of the parent links that can lie on the way."""
+        walk = closure.ancestors_of if direction == "up" else closure.descendants_of
+        way = keys | (self.reach(keys, "ancestor", Test("elem")) if direction == "up" else self.subtree_keys(keys))
+        return walk(self.view.nodes(way).select("doc", "id", "parent", "sib"), df, self.closure, self.view.store.max_depth).select("doc", "id").distinct()
+
+    def _up(self, df: DataFrame, keys: frozenset[int], or_self: bool = True) -> tuple[DataFrame, frozenset[int]]:
+        """The ancestors of ``df``, each once, with the nodes themselves on request, and their paths."""
+        above = self.reach(keys, "ancestor", Test("elem"))
+        if self.closure in ("recursive", "double"):
+            found = above | keys if or_self else above
+            ids = self._closed(df, keys, "up")
+            return self.view.nodes(found).join(ids if or_self else ids.join(df.select("doc", "id"), ["doc", "id"], "left_anti"), ["doc", "id"], "left_semi"), found
+        # One join for each path from the lowest up: a level holds what the contexts and the level below lead to.
+        parts, by_path = [], {}
+        own = {self.view.by_key[k].path: k for k in keys}
+        for path in sorted({self.view.by_key[k].path for k in above} | set(own), key=lambda p: -p.count("/")):
+            key = self.view.by_path[path].key
+            kids = [d for p, d in by_path.items() if p.rsplit("/", 1)[0] == path]
+            rows = [structural.parent(self.view.nodes(frozenset([key])), reduce(DataFrame.unionByName, kids))] if kids and key in above else []
+            if path in own:
+                mine = df.where(F.col("path_key") == key) if len(keys) > 1 else df
+                if or_self:
+                    rows.append(mine)
+                by_path[path] = mine.select("doc", "id", "parent")
+            if rows:
+                level = reduce(DataFrame.unionByName, rows)
+                parts.append(level.dropDuplicates(["doc", "id"]) if len(rows) > 1 else level)
+                both = level.select("doc", "id", "parent")
+                by_path[path] = by_path[path].unionByName(both) if path in by_path and not or_self else both
+        return (reduce(DataFrame.unionByName, parts) if parts else self.view.nodes(above).where(F.lit(False))), above | keys if or_self else above
 
     def _down(self, df: DataFrame, keys: frozenset[int], want: frozenset[int], or_self: bool = True) -> DataFrame:
-        """Nodes of paths ``want`` at or below ``df``; levels that lead nowhere wanted aren't read."""
+        """Nodes of paths ``want`` at or below ``df``, path by path; paths that lead nowhere wanted aren't read."""
+        if self.closure in ("recursive", "double"):
+            ids = self._closed(df, keys, "down")
+            if not or_self:
+                ids = ids.join(df.select("doc", "id"), ["doc", "id"], "left_anti")
+            return self.view.nodes(want).join(ids, ["doc", "id"], "left_semi")
         by_key = self.view.by_key
         goals = [by_key[k].path for k in want]
-        parts, level, at = [], df, keys
-        first = True
-        while at:
-            hit = at & want
-            if hit and (or_self or not first):
-                parts.append(level.where(F.col("path_key").isin(sorted(hit))))
-            first = False
-            at = frozenset(k for k in self.reach(at, "child", Test("node")) | (self.reach(at, "attribute", Test("attr")) & want) if k in want or any(g.startswith(by_key[k].path + "/") for g in goals))
-            if at:
-                level = structural.child(self.view.nodes(at), level)
-        if not parts:
-            return self.view.nodes(want).where(F.lit(False))
-        return reduce(DataFrame.unionByName, parts).dropDuplicates(["doc", "id"])
+        leads = lambda p: any(g == p or g.startswith(p + "/") for g in goals)
+        start = {by_key[k].path: k for k in keys if leads(by_key[k].path)}
+        paths = sorted({p.path for p in self.view.paths if leads(p.path) and any(p.path == s or p.path.startswith(s + "/") for s in start)}, key=lambda p: p.count("/"))
+        at: dict[str, DataFrame] = {}  # what lies at or below a start, by path
+        parts = []
+        for path in paths:
+            key = self.view.by_path[path].key
+            up = path.rsplit("/", 1)[0]
+            below = structural.child(self.view.nodes(frozenset([key])), at[up]) if up in at else None
+            own = None if path not in start else df if len(keys) == 1 else df.where(F.col("path_key") == key)
+            both = [x for x in (below, own) if x is not None]
+            # A path's nodes come from two sides only if starts nest; each side has none twice.
+            at[path] = both[0] if len(both) == 1 else both[0].unionByName(both[1]).dropDuplicates(["doc", "id"])
+            hit = at[path] if or_self else below
+            if key in want and hit is not None:
+                parts.append(hit)
+        return reduce(DataFrame.unionByName, parts) if parts else self.view.nodes(want).where(F.lit(False))
 
     def _local_axis(self, own: DataFrame, at: frozenset[int], axis: str, keys: frozenset[int]) -> DataFrame:
         if axis in ("descendant", "descendant-or-self"):
             return self._down(own, at, keys, axis.endswith("self"))
         if axis in ("ancestor", "ancestor-or-self"):
-            up = self._up(own, at)
-            if axis == "ancestor":
-                up = self._up(structural.parent(self.view.nodes(self.reach(at, "parent", Test("elem"))), own), self.reach(at, "parent", Test("elem")))
+            up, _ = self._up(own, at, axis.endswith("self"))
             return up.where(F.col("path_key").isin(sorted(keys))) if keys else up.where(F.lit(False))
-        up_keys = at | self.reach(at, "ancestor", Test("elem"))
+        if self.closure == "fixed":
+            found = (structural.following if axis == "following" else structural.preceding)(self.as_interval(self.view.nodes(keys), keys), self.as_interval(own, at))
+            return self.as_local(found)
+        up, up_keys = self._up(own, at)
         sibling_keys = self.reach(up_keys, f"{axis}-sibling", Test("node"))
         goals = [self.view.by_key[k].path for k in keys]
         sibling_keys = frozenset(k for k in sibling_keys if k in keys or any(g.startswith(self.view.by_key[k].path + "/") for g in goals))
-        sides = (structural.following_sibling if axis == "following" else structural.preceding_sibling)(self.view.nodes(sibling_keys), self._up(own, at))
+        sides = (structural.following_sibling if axis == "following" else structural.preceding_sibling)(self.view.nodes(sibling_keys), up)
         return self._down(sides, sibling_keys, keys)
 
-    def as_interval(self, df: DataFrame) -> DataFrame:
+    def vectors(self, df: DataFrame, keys: frozenset[int]) -> DataFrame:
+        """Add ``_vec``: sibling ranks from the root.
+
+        The paths tell how many levels lie above a node and which relations hold them, so
+        each depth takes that many joins with ancestor paths only; levels at the top where
+        every node has the same rank (a root always has) are constants, not joins.
+        """
+        if self.view.recursive and self.options.closure == "auto":
+            return closure.vectors(self.view.links(), df, self.view.store.max_depth)
+        by_key, out = self.view.by_key, []
+        depths: dict[int, list[int]] = {}
+        for k in keys:
+            depths.setdefault(by_key[k].depth, []).append(k)
+        for depth, own in sorted(depths.items()):
+            part = df.where(F.col("path_key").isin(sorted(own))) if len(depths) > 1 else df
+            part = part.withColumn("_vec", F.array(F.col("sib").cast("int"))).withColumn("_up", F.col("parent"))
+            names = [by_key[k].labels for k in own]
+            for hop in range(1, depth):
+                above = {self.view.by_path["/" + "/".join(x[: depth - hop])].key for x in names}
+                heads = [{(q.min_sib, q.max_sib) for q in (self.view.by_path["/" + "/".join(x[:level])] for x in names)} for level in range(1, depth - hop + 1)]
+                if all(len(h) == 1 and min(h)[0] == min(h)[1] for h in heads):
+                    part = part.withColumn("_vec", F.concat(F.array(*(F.lit(min(h)[0]) for h in heads)), "_vec"))
+                    break
+                level = self.view.nodes(frozenset(above)).select(F.col("doc").alias("_d"), F.col("id").alias("_i"), F.col("parent").alias("_p"), F.col("sib").alias("_s"))
+                part = part.join(level, (F.col("doc") == F.col("_d")) & (F.col("_up") == F.col("_i")))
+                part = part.withColumn("_vec", F.concat(F.array(F.col("_s").cast("int")), "_vec")).withColumn("_up", F.col("_p")).drop("_d", "_i", "_p", "_s")
+            out.append(part.drop("_up"))
+        return reduce(DataFrame.unionByName, out) if out else df.withColumn("_vec", F.expr("CAST(array() AS array<int>)"))
+
+    def as_interval(self, df: DataFrame, keys: frozenset[int]) -> DataFrame:
         """Rows whose id and end can be compared in document order, also for local order (by vectors put together on the fly)."""
         if self.view.interval:
             return df
-        v = closure.vectors(self.view.links(), df, self.view.store.max_depth)
+        v = self.vectors(df, keys)
         key = F.col("_vec")
-        return v.withColumn("lid", F.col("id")).withColumn("id", key).withColumn("end", F.concat(key, F.array(F.lit(2147483647)))).withColumn("parent", F.slice(key, F.lit(1), F.size(key) - 1)).withColumn("ord", F.col("sib")).drop("_vec")
+        v = v.withColumn("lid", F.col("id")).withColumn("lparent", F.col("parent")).withColumn("id", key).withColumn("end", F.concat(key, F.array(F.lit(2147483647))))
+        return v.withColumn("parent", F.slice(key, F.lit(1), F.size(key) - 1)).withColumn("ord", F.col("sib")).drop("_vec")
+
+    @staticmethod
+    def as_local(df: DataFrame) -> DataFrame:
+        """Rows of ``as_interval`` with their own ids again."""
+        return df.withColumn("id", F.col("lid")).withColumn("parent", F.col("lparent")).withColumn("end", F.lit(None).cast("long")).drop("lid", "lparent")
 
     # Positions.
 
@@ -257,7 +341,7 @@ class Translator:
         `following` from contexts over candidates that can't nest needs no pairs: candidates
         are ranked once, and each context asks for the rank behind its end.
         """
-        own, nodes = self.as_interval(self.frame(ctx)), self.as_interval(self.view.nodes(keys))
+        own, nodes = self.as_interval(self.frame(ctx), ctx.keys), self.as_interval(self.view.nodes(keys), keys)
         p, rest = step.predicates[0], step.predicates[1:]
         if isinstance(p, Position) and not rest and step.axis == "following" and p.lo > 0 and p.hi is not None and self.options.set_form:
             out = self._asof(nodes, own, p)
@@ -269,14 +353,11 @@ class Translator:
                 else:
                     joined = self._logic(joined, keys, q)
             out = joined.drop("cid").dropDuplicates(["doc", "id"])
-        if not self.view.interval:
-            out = self.view.nodes(keys).join(out.select("doc", F.col("lid").alias("id")), ["doc", "id"], "left_semi")
-        return Ctx(keys, out)
+        return Ctx(keys, out if self.view.interval else self.as_local(out))
 
     def _asof(self, nodes: DataFrame, own: DataFrame, p: Position) -> DataFrame:
         """Candidates ranked in their document; a context wants ranks n behind the number of candidates up to its end."""
-        by = Window.partitionBy("doc").orderBy("id")
-        ranked = nodes.withColumn("_r", F.row_number().over(by))
+        ranked = with_ranks(nodes, ["doc"], [F.col("id").asc()], "_r") if self.giant else nodes.withColumn("_r", F.row_number().over(Window.partitionBy("doc").orderBy("id")))
         marks = own.groupBy("doc", F.col("end").alias("id")).agg(F.lit(0).alias("_k"))
         both = nodes.select("doc", "id", F.lit(1).alias("_k")).unionByName(marks)
         seen = F.sum("_k").over(Window.partitionBy("doc").orderBy("id", F.col("_k").desc()).rowsBetween(Window.unboundedPreceding, Window.currentRow))
@@ -315,14 +396,13 @@ class Translator:
             elif step.axis in ("child", "attribute", "parent", "following-sibling", "preceding-sibling"):
                 now = structural.pairs(self.view.nodes(nxt), now, step.axis, ("_root",))
             else:
-                side = self.as_interval(now)
+                side = self.as_interval(now, at)
                 if not self.view.interval:
-                    side = side.drop("lid")
-                kids = self.as_interval(self.view.nodes(nxt))
+                    side = side.drop("lid", "lparent")
+                kids = self.as_interval(self.view.nodes(nxt), nxt)
                 now = structural.pairs(kids, side, step.axis, ("_root",))
                 if not self.view.interval:
-                    back = self.view.nodes(nxt)
-                    now = back.join(now.select("doc", F.col("lid").alias("id"), "_root"), ["doc", "id"])
+                    now = self.as_local(now)
             at = nxt
             for q in step.predicates:
                 now = self._logic(now, at, q)
@@ -355,18 +435,18 @@ class Translator:
             return self._rebuilt(ctx)
         df = self.frame(ctx)
         if mode == "ordered":
-            df = self.ordered(df)
+            df = self.ordered(df, ctx.keys)
         elif mode != "select":
             raise UnsupportedMode(mode)
         out = self.view.path_names(self.view.canonical(df))
         return out.select("doc", "vec", "path", "val", *(["ord"] if mode == "ordered" else []))
 
-    def ordered(self, df: DataFrame) -> DataFrame:
+    def ordered(self, df: DataFrame, keys: frozenset[int]) -> DataFrame:
         """Add ``ord``, the place in document order: a range sort on the key, which local order has to put together first."""
         df = df.drop("ord")
         if self.view.interval:
             return with_positions(df, [F.col("doc").asc(), F.col("id").asc()], "ord")
-        return with_positions(closure.vectors(self.view.links(), df, self.view.store.max_depth), [F.col("doc").asc(), F.col("_vec").asc()], "ord").drop("_vec")
+        return with_positions(self.vectors(df, keys), [F.col("doc").asc(), F.col("_vec").asc()], "ord").drop("_vec")
 
     def subtree_keys(self, keys: frozenset[int]) -> frozenset[int]:
         below = self.reach(keys, "descendant-or-self", Test("node"))
@@ -385,38 +465,55 @@ class Translator:
             return s.contain_prefixes(nodes, own, sorted({v.by_key[k].depth for k in ctx.keys}))
         return {"theta": s.contain_theta, "doc": s.contain_by_doc, "sweep": s.contain_sweep, "two_level": s.contain_sweep_two_level, "stack": s.contain_stack, "dyadic": s.contain_dyadic}[how](nodes, own)
 
+    def estimate(self, counts: dict[int, float]) -> float:
+        """Rows of a rebuild: selected nodes of each path times the path's mean subtree (exact where all nodes of a path are taken)."""
+        return float(sum(n * self.view.by_key[k].avg_subtree for k, n in counts.items()))
+
     def choose(self, ctx: Ctx) -> str:
-        """A containment strategy from the paths alone: vectors name their ancestors; contexts that can't nest need one sweep."""
+        """A containment strategy from the dictionary's estimates and the largest document.
+
+        Vectors name their ancestors. Contexts that can't nest need one sweep, in ranges
+        where a document is more than a task. Contexts that nest are joined by document
+        while the pairs to compare stay near the pairs to return, else by dyadic blocks.
+        """
         if self.view.encoding == "dewey":
             return "prefix"
-        return "sweep" if not self.nests(ctx.keys) else "doc"
-
-    def _contained_local(self, own: DataFrame, keys: frozenset[int]) -> DataFrame:
+        if not self.nests(ctx.keys):
+            return "two_level" if self.giant else "sweep"
+        store, by_key = self.view.store, self.view.by_key
+        contexts = sum(by_key[k].n_nodes for k in ctx.keys)
+        compared = contexts * sum(by_key[k].n_nodes for k in self.subtree_keys(ctx.keys)) / max(store.n_documents, 1)
+        returned = self.estimate({k: by_key[k].n_nodes for k in ctx.keys})
+        return "doc" if not self.giant and compared <= 8 * returned + self.options.task_rows else "dyadic"
+
+    def _contained_local(self, own: DataFrame, keys: frozenset[int], carry: tuple[str, ...] = ()) -> DataFrame:
+        """Subtrees of ``own`` level by level; with ``carry`` naming `_own` (and more) the vectors grow along."""
         level = own.withColumn("cid", F.col("id"))
+        if self.closure in ("recursive", "double") and not carry:
+            held = closure.descendants_of(self.view.links(), own, self.closure, self.view.store.max_depth).select("doc", "cid", "id")
+            return self.view.nodes(self.subtree_keys(keys)).join(held, ["doc", "id"])
         parts, at = [level], keys
         while True:
             at = self.reach(at, "child", Test("node")) | self.reach(at, "attribute", Test("attr"))
             if not at:
                 return reduce(DataFrame.unionByName, parts)
             nodes = self.view.nodes(at)
-            level = nodes.join(level.select("doc", F.col("id").alias("parent"), "cid"), ["doc", "parent"])
+            level = nodes.join(level.select("doc", F.col("id").alias("parent"), "cid", *carry), ["doc", "parent"])
+            if carry:
+                level = level.withColumn("_own", F.concat("_own", F.array(F.col("sib").cast("int"))))
             parts.append(level)
 
     def _rebuilt(self, ctx: Ctx) -> DataFrame:
         v = self.view
-        df = self.contained(ctx)
         nests = self.nests(ctx.keys) if self.options.ctx_sort is None else self.options.ctx_sort
-        df = df.drop("ord")
         if v.interval:
             # The context's key leads the sort only if contexts can nest; else document order does it.
             order = [F.col("doc").asc(), *([F.col("cid").asc()] if nests else []), F.col("id").asc()]
-            df = with_positions(df, order, "ord")
+            df = with_positions(self.contained(ctx).drop("ord"), order, "ord")
         else:
-            depth = v.store.max_depth
-            df = closure.vectors(v.links(), df, depth).withColumnRenamed("_vec", "_own")
-            own = closure.vectors(v.links(), self.frame(ctx), depth).select(F.col("doc").alias("_cd"), F.col("id").alias("_ci"), F.col("_vec").alias("_cv"))
-            df = df.join(own, (F.col("doc") == F.col("_cd")) & (F.col("cid") == F.col("_ci")))
-            df = with_positions(df, [F.col("doc").asc(), *([F.col("_cv").asc()] if nests else []), F.col("_own").asc()], "ord").drop("_own", "_cv", "_cd", "_ci")
+            own = self.vectors(self.frame(ctx), ctx.keys).withColumn("_own", F.col("_vec")).withColumnRenamed("_vec", "_cv")
+            df = self._contained_local(own, ctx.keys, ("_cv", "_own"))
+            df = with_positions(df.drop("ord"), [F.col("doc").asc(), *([F.col("_cv").asc()] if nests else []), F.col("_own").asc()], "ord").drop("_own", "_cv")
         out = v.canonical(v.canonical(df), "cid", "ctx_vec")
         return v.path_names(out).select("doc", "ctx_vec", "vec", "path", "val", "ord")
 
@@ -428,9 +525,10 @@ def translate(expression, view: View, mode: str = "select", options: Options | N
 def first_k(expression, view: View, k: int) -> DataFrame:
     """The first k selected nodes in document order: a top-k per task and one merge, no full sort."""
     t = Translator(view)
-    df = t.as_interval(t.frame(t.select(expression))).drop("ord").orderBy("doc", "id").limit(k)
+    ctx = t.select(expression)
+    df = t.as_interval(t.frame(ctx), ctx.keys).drop("ord").orderBy("doc", "id").limit(k)
     if not view.interval:
-        df = df.withColumn("id", F.col("lid")).drop("lid")
+        df = t.as_local(df)
     return view.path_names(view.canonical(df)).select("doc", "vec", "path", "val")
 
 

@@ -19,7 +19,7 @@ from ordtree.operators.encode import node_id
 from ordtree.store import PathRow, TreeStore
 
 COLUMNS = ("doc", "id", "parent", "ord", "end", "sib", "same_sib", "path_key", "val")
-_LAST = 1 << 20
+_LAST = (1 << 31) - 1
 
 
 class View:
@@ -36,6 +36,15 @@ class View:
     def nodes(self, keys=None) -> DataFrame:
         raise NotImplementedError
 
+    def links(self) -> DataFrame:
+        """(doc, id, parent, sib) of every node, for closures over parent links."""
+        return self.nodes().select("doc", "id", "parent", "sib")
+
+    @property
+    def recursive(self) -> bool:
+        """Whether the view's schema leaves the number of levels open."""
+        return False
+
     def canonical(self, df: DataFrame, id_col: str = "id", name: str = "vec") -> DataFrame:
         """Add ``name``: the dense root-to-node vector with dots, for display and comparison."""
         if self.encoding == "dewey":
@@ -78,19 +87,26 @@ class EdgeView(View):
         cols = [F.col(c) if isinstance(c, str) else c for c in cols]
         return df.select("doc", *(c.alias(n) for c, n in zip(cols, ("id", "parent", "ord", "end", "sib"), strict=True)), "same_sib", "path_key", "val")
 
-    def links(self) -> DataFrame:
-        """(doc, id, parent, sib) of everything that can be a parent."""
-        return self.table.select("doc", F.col("nid").alias("id"), F.col("parent_nid").alias("parent"), "sib")
-
 
 class InlineView(View):
-    """A relation for each repeating element; inlined children are projections of their parent's rows."""
+    """A relation for each path that needs one; inlined children and attributes are projections of their parent's rows.
+
+    Under absolute positions a node is (position of its row, slot); under sibling ranks its
+    id is its row's id times a stride that is larger than every slot, plus the slot.
+    """
 
     def __init__(self, store: TreeStore, encoding: str, schema: inline.TreeSchema | None = None):
         super().__init__(store, encoding)
-        self.schema = schema or inline.infer_schema(store)
+        self.schema = inline.fitted(schema, store) if schema else inline.infer_schema(store)
+        self.bits = max((self.by_path[p].max_sib for p in self.schema.inlined), default=1).bit_length()
+        if store.largest_document >= 1 << (62 - self.bits):
+            raise ValueError("a document has too many nodes for ids with this many slots")
         self.relations = inline.shred_inline(store, self.schema, encoding)
 
+    @property
+    def recursive(self) -> bool:
+        return self.schema.is_recursive
+
     def _row(self, path: str) -> DataFrame:
         df, key = self.relations[path], self.by_path[path].key
         if self.encoding == "global":
@@ -100,12 +116,12 @@ class InlineView(View):
             k = F.col("dkey")
             cols = (k, codecs.dewey_prefix(k), k, codecs.dewey_upper(k), codecs.dewey_last(k))
         else:
-            cols = (F.col("nid") * 32, F.col("parent_nid") * 32, F.col("sib"), F.lit(None).cast("long"), F.col("sib"))
+            cols = (F.shiftleft("nid", self.bits), F.shiftleft("parent_nid", self.bits), F.col("sib"), F.lit(None).cast("long"), F.col("sib"))
         return df.select("doc", *(c.alias(n) for c, n in zip(cols, ("id", "parent", "ord", "end", "sib"), strict=True)), "same_sib", F.lit(key).alias("path_key"), "val")
 
     def _child(self, path: str, label: str) -> DataFrame:
-        number = inline.slot(self.schema, path, label)
-        df, key = self.relations[path].where(F.col(f"c_{label}").isNotNull()), self.by_path[f"{path}/{label}"].key
+        number, own_val = self.schema.slot(path, label), F.col(self.schema.column(path, label))
+        df, key = self.relations[path].where(own_val.isNotNull()), self.by_path[f"{path}/{label}"].key
         if self.encoding == "global":
             own = F.struct(F.col("pos").alias("p"), F.lit(number).alias("s"))
             cols = (own, F.struct(F.col("pos").alias("p"), F.lit(0).alias("s")), own, own, F.lit(None).cast("int"))
@@ -113,17 +129,22 @@ class InlineView(View):
             own = inline.child_key(F.col("dkey"), number)
             cols = (own, F.col("dkey"), own, codecs.dewey_upper(own), F.lit(number))
         else:
-            cols = (F.col("nid") * 32 + number, F.col("nid") * 32, F.lit(number), F.lit(None).cast("long"), F.lit(number))
-        return df.select("doc", *(c.alias(n) for c, n in zip(cols, ("id", "parent", "ord", "end", "sib"), strict=True)), F.lit(1).alias("same_sib"), F.lit(key).alias("path_key"), F.col(f"c_{label}").alias("val"))
+            up = F.shiftleft("nid", self.bits)
+            cols = (up + number, up, F.lit(number), F.lit(None).cast("long"), F.lit(number))
+        return df.select("doc", *(c.alias(n) for c, n in zip(cols, ("id", "parent", "ord", "end", "sib"), strict=True)), F.lit(1).alias("same_sib"), F.lit(key).alias("path_key"), own_val.alias("val"))
 
-    def nodes(self, keys=None) -> DataFrame:
-        """Only relations with a wanted path are read, and of these only the columns used."""
+    def parts(self, keys=None) -> list[DataFrame]:
+        """Node rows of the wanted paths, relation by relation; only relations with a wanted path are read, and of these only the columns used."""
         wanted = {p.path for p in self.paths if keys is None or p.key in keys}
         parts = []
         for path in self.schema.relations:
             if path in wanted:
                 parts.append(self._row(path))
             parts += [self._child(path, c) for c in self.schema.columns(path) if f"{path}/{c}" in wanted]
+        return parts
+
+    def nodes(self, keys=None) -> DataFrame:
+        parts = self.parts(keys)
         if not parts:
             return self._row(self.schema.relations[0]).where(F.lit(False))
         return reduce(DataFrame.unionByName, parts)
@@ -131,10 +152,7 @@ class InlineView(View):
     def anchor(self, id_: Column) -> tuple[Column, Column]:
         if self.encoding == "global":
             return id_["p"], id_["s"]
-        return F.shiftright(id_, 5), F.pmod(id_, F.lit(32))
-
-    def links(self) -> DataFrame:
-        return reduce(DataFrame.unionByName, [self._row(p).select("doc", "id", "parent", "sib") for p in self.schema.relations])
+        return F.shiftright(id_, self.bits), id_.bitwiseAND((1 << self.bits) - 1)
 
 
 def view(store: TreeStore, shred: str, encoding: str, schema: inline.TreeSchema | None = None) -> View:

@@ -11,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ordtree.functions.codecs import dewey_prefix, utf8_encode
+from ordtree.functions.codecs import dewey_prefix, dewey_prefixes, utf8_encode
 from ordtree.operators.ranking import with_positions, with_ranks
 from ordtree.operators.storage import stored
 
@@ -43,7 +43,7 @@ def finish(nodes: DataFrame, byte_off: DataFrame | None = None) -> DataFrame:
     placed = with_positions(nodes, [F.col("doc").asc(), F.col("dkey").asc()], "corpus_pos")
     first = placed.groupBy("doc").agg(F.min("corpus_pos").alias("_first"))
     placed = stored(placed.join(first, "doc").withColumn("pre", F.col("corpus_pos") - F.col("_first") + 1).drop("_first"), "placed")
-    keys = F.transform(F.sequence(F.lit(1), F.size("vec")), lambda i: utf8_encode(F.slice("vec", F.lit(1), i)))
+    keys = F.concat(dewey_prefixes(F.col("dkey")), F.array("dkey"))
     spans = placed.select("doc", "pre", F.explode(keys).alias("dkey")).groupBy("doc", "dkey").agg(F.min("pre").alias("own"), F.max("pre").alias("last_pre"))
     spans = stored(spans, "spans")
     out = placed.join(spans.select("doc", "dkey", "last_pre"), ["doc", "dkey"]).withColumn("_up", dewey_prefix(F.col("dkey")))
@@ -143,6 +143,13 @@ def vec_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _union([_rows(e, "vec_id", [1], "/vector"), _rows(e, "vec_id", [1, 1], "/vector/@label", F.col("label"), "attr"), _rows(dims, "vec_id", [1, F.col("i") + 2], "/vector/dim", F.col("x").cast("decimal(18,6)"))])
 
 
+def wide_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """embeddings as sheets of eight rows with forty named fields each: records wider than any tree above."""
+    e = with_ranks(_read(spark, sf_dir, "embeddings").withColumn("doc", F.expr("vec_id div 8")), ["doc"], [F.col("vec_id").asc()], "r")
+    fields = [_rows(e, "doc", [1, F.col("r"), k], f"/sheet/row/f{k}", F.col("vec_id") * 100 + k) for k in range(1, 41)]
+    return _union([_rows(e.select("doc").distinct(), "doc", [1], "/sheet"), _rows(e, "doc", [1, F.col("r")], "/sheet/row"), *fields])
+
+
 def web_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
     from ordtree.sources.markup import parse_markup
 
@@ -155,5 +162,6 @@ TREES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "corpus": corpus_nodes,
     "log": lambda spark, sf_dir: log_nodes(_read(spark, sf_dir, "events")),
     "vec": vec_nodes,
+    "wide": wide_nodes,
     "web": web_nodes,
 }

@@ -11,8 +11,8 @@ from ordtree.operators import encode
 from ordtree.operators.storage import fresh_path, stored
 from ordtree.sources.trees import TREES, finish
 
-#: Beyond this many distinct paths the dictionary isn't held on the driver any more.
-MAX_PATHS = 100_000
+#: Plans are made from the path dictionary on the driver; a tree with more distinct paths is refused.
+MAX_PATHS = 1_000_000
 
 
 @dataclass(frozen=True)
@@ -24,28 +24,42 @@ class PathRow:
     n_nodes: int
     avg_subtree: float
     max_fanout: int
+    max_subtree: int = 0
+    min_sib: int = 1
+    max_sib: int = 1
+    max_same: int = 1
 
     @property
     def depth(self) -> int:
         return len(self.labels)
 
 
+STATS = ("n_nodes", "avg_subtree", "max_fanout", "max_subtree", "min_sib", "max_sib", "max_same")
+
+
 def build_path_dim(raw: DataFrame) -> DataFrame:
     """One row for each label path: key (ascending with the path), labels, depth, kind, and statistics for planning."""
     from ordtree.operators.ranking import with_ranks
 
     fan = raw.where("parent_pre > 0").groupBy("doc", "parent_pre").agg(F.count("*").alias("fan")).select("doc", F.col("parent_pre").alias("pre"), "fan")
-    stats = raw.join(fan, ["doc", "pre"], "left").groupBy("path", "kind").agg(F.count("*").alias("n_nodes"), F.avg(F.col("last_pre") - F.col("pre") + 1).alias("avg_subtree"), F.coalesce(F.max("fan"), F.lit(0)).cast("int").alias("max_fanout"))
+    size = F.col("last_pre") - F.col("pre") + 1
+    stats = raw.join(fan, ["doc", "pre"], "left").groupBy("path", "kind").agg(
+        F.count("*").alias("n_nodes"),
+        F.avg(size).alias("avg_subtree"),
+        F.coalesce(F.max("fan"), F.lit(0)).cast("int").alias("max_fanout"),
+        F.max(size).alias("max_subtree"),
+        *(f(c).cast("int").alias(n) for f, c, n in ((F.min, "sib", "min_sib"), (F.max, "sib", "max_sib"), (F.max, "same_sib", "max_same"))),
+    )
     stats = with_ranks(stats.withColumn("one", F.lit(1)), ["one"], [F.col("path").asc(), F.col("kind").asc()], "path_key").drop("one")
     labels = F.filter(F.split("path", "/"), lambda x: x != "")
-    return stats.select("path_key", "path", labels.alias("labels"), F.size(labels).alias("depth"), "kind", "n_nodes", "avg_subtree", "max_fanout")
+    return stats.select("path_key", "path", labels.alias("labels"), F.size(labels).alias("depth"), "kind", *STATS)
 
 
 def path_rows(path_dim: DataFrame) -> list[PathRow]:
     rows = path_dim.limit(MAX_PATHS + 1).collect()
     if len(rows) > MAX_PATHS:
-        raise ValueError(f"more than {MAX_PATHS} distinct paths: plan with the dictionary as a table")
-    return sorted((PathRow(r.path_key, r.path, tuple(r.labels), r.kind, r.n_nodes, r.avg_subtree, r.max_fanout) for r in rows), key=lambda r: r.key)
+        raise ValueError(f"more than {MAX_PATHS} distinct paths: split the tree, or give generated labels as values")
+    return sorted((PathRow(r.path_key, r.path, tuple(r.labels), r.kind, *(r[c] for c in STATS)) for r in rows), key=lambda r: r.key)
 
 
 @dataclass
@@ -70,6 +84,15 @@ class TreeStore:
     def max_depth(self) -> int:
         return max((p.depth for p in self.paths), default=0)
 
+    @property
+    def largest_document(self) -> int:
+        """Nodes of the largest document, from the dictionary's row of its root."""
+        return max((p.max_subtree for p in self.paths if p.depth == 1), default=0)
+
+    @property
+    def n_documents(self) -> int:
+        return sum(p.n_nodes for p in self.paths if p.depth == 1)
+
     @property
     def dense_siblings(self) -> bool:
         """Whether sibling ranks count elements only, which `*[n]` by a stored rank needs."""

@@ -49,17 +49,17 @@ def insert_counts(stream: DataFrame, kind: str = "tumbling") -> DataFrame:
 
 def last_positions(stream: DataFrame):
     """Per user, how many events came in order and how many late (before an event already seen): state is one time and two counts."""
+    import numpy as np
     import pandas as pd
     from pyspark.sql.streaming.state import GroupStateTimeout
 
     def update(key, frames, state):
         last, ahead, late = state.get if state.exists else (pd.Timestamp.min.value // 1000 + 1, 0, 0)
         for pdf in frames:
-            for t in pdf["ts"].sort_index():
-                us = t.value // 1000
-                late += us < last
-                ahead += us >= last
-                last = max(last, us)
+            us = pdf["ts"].sort_index().to_numpy().astype("datetime64[us]").astype("int64")
+            top = np.maximum.accumulate(np.append(last, us))  # the latest time before each event
+            behind = int((us < top[:-1]).sum())
+            late, ahead, last = late + behind, ahead + len(us) - behind, int(top[-1])
         state.update((int(last), int(ahead), int(late)))
         yield pd.DataFrame({"user_id": [key[0]], "in_order": [int(ahead)], "late": [int(late)]})
 

@@ -4,8 +4,10 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ordtree.operators.encode import ENCODINGS
 from ordtree.plans.translate import Options, translate
@@ -16,7 +18,7 @@ from ordtree.store import store
 _STAGE = """
 t AS (SELECT conv_id // 25 AS p, conv_id // 5 % 5 + 1 AS a, conv_id % 5 + 1 AS s, turn + 1 AS t, role, coalesce(text, '') AS text FROM conversations),
 ln AS (SELECT p, a, s, t, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS i FROM t),
-n AS (
+n AS MATERIALIZED (
   SELECT DISTINCT p AS doc, [1] AS v, '/play' AS path, '' AS val FROM t
   UNION ALL SELECT DISTINCT p, [1, 1], '/play/title', 'play ' || p FROM t
   UNION ALL SELECT DISTINCT p, [1, a + 1], '/play/act', '' FROM t
@@ -32,7 +34,7 @@ na AS (SELECT *, row_number() OVER (PARTITION BY n_regionkey ORDER BY n_nationke
 cu AS (SELECT c.*, n_regionkey AS doc, n, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_custkey) AS c FROM customer c JOIN na ON n_nationkey = c_nationkey),
 od AS (SELECT o.*, doc, n, c, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS o FROM orders o JOIN cu ON c_custkey = o_custkey),
 it AS (SELECT l.*, doc, n, c, o, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) AS i FROM lineitem l JOIN od ON o_orderkey = l_orderkey),
-n AS (
+n AS MATERIALIZED (
   SELECT CAST(r_regionkey AS BIGINT) AS doc, [CAST(1 AS BIGINT)] AS v, '/region' AS path, '' AS val FROM region
   UNION ALL SELECT r_regionkey, [1, 1], '/region/name', r_name FROM region
   UNION ALL SELECT n_regionkey, [1, n + 1], '/region/nation', '' FROM na
@@ -44,6 +46,9 @@ n AS (
   UNION ALL SELECT doc, [1, n + 1, c + 1, o + 3, i + 4], '/region/nation/customer/order/item', '' FROM it
   UNION ALL SELECT doc, [1, n + 1, c + 1, o + 3, i + 4, u.k], '/region/nation/customer/order/item/' || u.f, u.x FROM (SELECT *, unnest([{'k': 1, 'f': 'part', 'x': CAST(l_partkey AS VARCHAR)}, {'k': 2, 'f': 'supplier', 'x': CAST(l_suppkey AS VARCHAR)}, {'k': 3, 'f': 'qty', 'x': CAST(CAST(l_quantity AS INTEGER) AS VARCHAR)}, {'k': 4, 'f': 'price', 'x': CAST(CAST(l_extendedprice AS DECIMAL(18,2)) AS VARCHAR)}, {'k': 5, 'f': 'shipdate', 'x': strftime(l_shipdate, '%Y-%m-%d')}]) AS u FROM it))"""
 _TREES = {"stage": _STAGE, "trade": _TRADE}
+#: Every ancestor-or-self of a node is the prefix of some length of its vector: ``m`` names them one by one, for equal joins.
+_PREFIXED = "m AS (SELECT *, unnest(generate_series(1, len(v))) AS k FROM n)"
+STORES = tuple((shred, encoding) for shred in ("edge", "inline") for encoding in ENCODINGS)
 
 
 @dataclass(frozen=True)
@@ -115,10 +120,20 @@ def oracle(tree: str, where: str, mode: str = "select") -> str:
         return f"WITH {base} SELECT CAST(doc AS BIGINT) AS doc, {vec('v')} AS vec, path, val FROM n WHERE {where}"
     if mode == "ordered":
         return f"WITH {base} SELECT CAST(doc AS BIGINT) AS doc, {vec('v')} AS vec, path, val, row_number() OVER (ORDER BY doc, v) AS ord FROM n WHERE {where}"
-    inside = " OR ".join(f"(len(x.v) = {k} AND n.v[1:{k}] = x.v)" for k in range(1, 7))
-    return f"""WITH {base}, x AS (SELECT * FROM n WHERE {where})
-SELECT CAST(n.doc AS BIGINT) AS doc, {vec('x.v')} AS ctx_vec, {vec('n.v')} AS vec, n.path, n.val, row_number() OVER (ORDER BY n.doc, x.v, n.v) AS ord
-FROM n JOIN x ON n.doc = x.doc AND starts_with(n.path || '/', x.path || '/') AND ({inside})"""
+    return f"""WITH {base}, {_PREFIXED}, x AS (SELECT doc AS xdoc, v AS xv FROM n WHERE {where})
+SELECT CAST(doc AS BIGINT) AS doc, {vec('xv')} AS ctx_vec, {vec('v')} AS vec, path, val, row_number() OVER (ORDER BY doc, xv, v) AS ord
+FROM m JOIN x ON doc = xdoc AND v[1:k] = xv"""
+
+
+def on_stores(make: Callable[[str, str], DataFrame], stores=STORES) -> DataFrame:
+    """One table of a query's results on each store, with the store's name beside each row."""
+    return reduce(DataFrame.unionByName, [make(s, e).withColumn("shred", F.lit(s)).withColumn("encoding", F.lit(e)) for s, e in stores])
+
+
+def stores_sql(text: str, stores=STORES) -> str:
+    """The same rows expected of every store."""
+    names = ", ".join(f"('{s}', '{e}')" for s, e in stores)
+    return f"SELECT r.*, st.shred, st.encoding FROM ({text}) AS r, (VALUES {names}) AS st(shred, encoding)"
 
 
 def run(spark: SparkSession, sf_dir: str, tree: str, path: str, shred: str, encoding: str, mode: str = "select", options: Options | None = None) -> DataFrame:
@@ -126,23 +141,20 @@ def run(spark: SparkSession, sf_dir: str, tree: str, path: str, shred: str, enco
 
 
 def registered() -> tuple[dict[str, Callable], dict[str, str]]:
-    """Every workload on every store and mode, with its DuckDB text."""
+    """Every workload and mode, each on all six stores, with its DuckDB text."""
     found: dict[str, Callable] = {}
     texts: dict[str, str] = {}
 
-    def put(name, tree, w, shred, encoding, mode):
-        found[name] = lambda spark, sf_dir: run(spark, sf_dir, tree, w.path, shred, encoding, mode)
-        texts[name] = oracle(tree, w.where, mode)
-
-    for shred in ("edge", "inline"):
-        for encoding in ENCODINGS:
-            for q, w in WORKLOADS["stage"].items():
-                for mode in ("select", "ordered", "reconstruct"):
-                    put(f"stage_{q}_{shred}_{encoding}_{mode}", "stage", w, shred, encoding, mode)
-            for q, w in WORKLOADS["trade"].items():
-                put(f"trade_{q}_{shred}_{encoding}_ordered", "trade", w, shred, encoding, "ordered")
-    for encoding in ENCODINGS:
-        for q, w in MIRRORS.items():
-            put(f"axis_{q}_edge_{encoding}", "stage", w, "edge", encoding, "select")
-        put(f"trade_q4_edge_{encoding}_reconstruct", "trade", WORKLOADS["trade"]["q4"], "edge", encoding, "reconstruct")
+    def put(name, tree, w, mode):
+        found[name] = lambda spark, sf_dir: on_stores(lambda s, e: run(spark, sf_dir, tree, w.path, s, e, mode))
+        texts[name] = stores_sql(oracle(tree, w.where, mode))
+
+    for q, w in WORKLOADS["stage"].items():
+        for mode in ("select", "ordered", "reconstruct"):
+            put(f"stage_{q}_{mode}", "stage", w, mode)
+    for q, w in WORKLOADS["trade"].items():
+        put(f"trade_{q}_ordered", "trade", w, "ordered")
+    put("trade_q4_reconstruct", "trade", WORKLOADS["trade"]["q4"], "reconstruct")
+    for q, w in MIRRORS.items():
+        put(f"axis_{q}", "stage", w, "select")
     return found, texts
