@@ -8,10 +8,12 @@
 3. For the sets left, shingles are ordered from rare to frequent by a sketch of fixed
    size (any common order is right, a good one is fast). Sets with the same size and
    the same prefix of that order collapse into one group.
-4. Groups that share a prefix shingle and are near in size are joined by one edge each to
-   the bucket's least group; components of these edges hold all links there can be.
-5. Within such a component members are verified exactly, only against members they are
-   not yet connected with. A component too large for one task is verified in pairs of blocks.
+4. Groups that share a prefix shingle and are near in size meet in a bucket. Each is paired
+   with the bucket's least group if length and position of the shingle allow a link; pairs
+   are expanded to members and verified exactly, a part of a hub's pairs in each task.
+5. Buckets whose members are connected by now are done. Members of the others are verified
+   exactly against the members they are not yet connected with: the largest connected part
+   in blocks, each with all other members beside it, as nothing within a part is compared.
 
 No step emits all pairs of a bucket or a group, and none drops a candidate.
 """
@@ -38,7 +40,9 @@ CHUNK_DOCS = 60_000
 BUCKET_SHINGLES = 1_000_000
 SKETCH = 1 << 21
 SKETCH_PARTS = 32
-BLOCK_SHINGLES = 3_000_000
+#: Shingles of one block of members, and pairs of one hub, that a task verifies.
+BLOCK_SHINGLES = 200_000
+HUB_PAIRS = 256
 #: Candidate ids up to this number (16 MB) are broadcast to find their texts; more are joined by a shuffle.
 BROADCAST_IDS = 2_000_000
 
@@ -103,7 +107,7 @@ class _Chunk:
         head = np.array([len(self.ids), docs], "<i8").tobytes()
         yield (-1 - self.chunk, self.chunk, b"".join([head, local.tobytes(), known.tobytes(), np.array([i or 0 for i in self.ids], "<i8").tobytes(), np.array(self.sizes, "<i4").tobytes(), np.array(self.unique, "<i4").tobytes(), np.array(self.signs, "<i8").tobytes()]))
         place = lambda h: (((h >> U64(32)) * U64(self.buckets)) >> U64(32)).astype(np.int64)
-        sign = (np.array([s[0] for s in self.known], np.int64).view(U64) >> U64(32)).astype("<u4")
+        sign = np.array(list(self.known), "<i8").reshape(-1, 2)
         one, mine = every[~many], owner[~many]
         at = place(one)
         dealt = np.argsort(at, kind="stable")  # by bucket, and by document within it
@@ -151,16 +155,25 @@ def _count_bucket(rows: pd.DataFrame) -> pd.DataFrame:
     """For each chunk, how many of each set's shingles in this bucket some other set holds too."""
     if rows["bucket"].iloc[0] < 0:
         return rows[["chunk", "bucket", "payload"]]
-    parts, keys, twice = [], [], []
+    parts, keys, signs, twice = [], [], [], []
     for chunk, payload in zip(rows["chunk"].tolist(), rows["payload"].tolist(), strict=True):
         runs, own, too = np.frombuffer(payload, "<i8", 3).tolist()
         docs = np.frombuffer(payload, "<i4", runs, 24)
-        sign = np.frombuffer(payload, "<u4", runs, 24 + 4 * runs)
-        counts = np.frombuffer(payload, "<i4", runs, 24 + 8 * runs)
-        prints = np.frombuffer(payload, "<u4", own, 24 + 12 * runs)
-        twice.append(np.frombuffer(payload, "<u4", too, 24 + 12 * runs + 4 * own))
+        signs.append(np.frombuffer(payload, "<i8", 2 * runs, 24 + 4 * runs).reshape(-1, 2))
+        counts = np.frombuffer(payload, "<i4", runs, 24 + 20 * runs)
+        prints = np.frombuffer(payload, "<u4", own, 24 + 24 * runs)
+        twice.append(np.frombuffer(payload, "<u4", too, 24 + 24 * runs + 4 * own))
         parts.append((chunk, docs, counts, prints))
-        keys.append((prints.astype(U64) << U64(32)) | np.repeat(sign, counts).astype(U64))
+    # Sets are numbered by their whole signatures, so that equal sets of different chunks count once and no others do.
+    every = np.concatenate(signs)
+    order = np.lexsort(every.T)
+    ranked = every[order]
+    number = np.empty(len(every), U64)
+    number[order] = np.cumsum(np.append(False, (ranked[1:] != ranked[:-1]).any(1))[: len(every)]).astype(U64)
+    at = 0
+    for _, docs, counts, prints in parts:
+        keys.append((prints.astype(U64) << U64(32)) | np.repeat(number[at : at + len(docs)], counts))
+        at += len(docs)
     key = np.unique(np.concatenate(keys))
     prints = key >> U64(32)
     again = prints[1:][prints[1:] == prints[:-1]].astype(np.uint32)
@@ -228,10 +241,10 @@ def _add_sketches(rows: pd.DataFrame) -> pd.DataFrame:
 
 
 def prefix_of(s: np.ndarray, frequency: np.ndarray) -> np.ndarray:
-    """The rarest shingles of a set by (sketched frequency, hash), enough to share one with any partner; sorted by hash."""
+    """The rarest shingles of a set by (sketched frequency, hash), in this order; enough to share one with any partner."""
     f = frequency[(s & U64(SKETCH - 1)).astype(np.int64)]
     order = np.lexsort((s, f))
-    return np.sort(s[order[: len(s) - int(needed(len(s))) + 1]])
+    return s[order[: len(s) - int(needed(len(s))) + 1]]
 
 
 def linked(a: np.ndarray, b: np.ndarray) -> bool:
@@ -314,6 +327,15 @@ def _verify(rows: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"a": pd.array([a for a, _ in links], "int64"), "b": pd.array([b for _, b in links], "int64")})
 
 
+def _verify_hub(rows: pd.DataFrame) -> pd.DataFrame:
+    """Links of a hub with the members dealt to this part of its pairs."""
+    at_hub = rows["is_hub"].to_numpy(bool)
+    sets = [np.frombuffer(s, "<u8") for s in rows["shingles"]]
+    own = [sets[i] for i in np.flatnonzero(at_hub)]  # one, or one for each text of a repeated id
+    found = [i for i in np.flatnonzero(~at_hub) if any(linked(o, sets[i]) for o in own)]
+    return pd.DataFrame({"a": rows["hub"].to_numpy("int64")[found], "b": rows["node"].to_numpy("int64")[found]})
+
+
 def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, block_shingles: int = BLOCK_SHINGLES) -> DataFrame:
     """doc_id, n_shingles, component_id of every row: the least doc_id reachable by links, itself included.
 
@@ -360,21 +382,35 @@ def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
                 yield pa.RecordBatch.from_arrays([part.column("node"), pa.array([len(s) for s in sets], pa.int64()), pa.array(group, pa.int64()), pa.array([p.tobytes() for p in own], pa.binary()), pa.array([p.view(np.int64) for p in own], pa.list_(pa.int64())), part.column("shingles")], ["node", "n", "grp", "prefix", "tokens", "shingles"])
 
     members = stored(candidates.mapInArrow(prefixes, "node long, n long, grp long, prefix binary, tokens array<long>, shingles binary"), "members")
+    reps = members.groupBy("grp").agg(F.min("node").alias("rep"), F.any_value("n").alias("n"), F.any_value("tokens").alias("tokens"))
     # Sizes within the similarity lie in the same or in adjacent classes.
     step = F.floor(F.log("n") / float(np.log(100 / PERCENT)) + 1e-9)
-    tokens = members.select("grp", "n", "tokens").dropDuplicates(["grp"]).select("grp", step.alias("step"), F.explode("tokens").alias("token"))
-    tokens = tokens.select("grp", "token", F.explode(F.array("step", F.col("step") + 1)).alias("step"))
-    least = tokens.groupBy("token", "step").agg(F.min("grp").alias("first"), F.max("grp").alias("last")).where("first < last").select("token", "step", "first")
-    edges = tokens.join(least, ["token", "step"]).where("grp <> first").select(F.col("grp").alias("a"), F.col("first").alias("b")).distinct()
-    coarse = stored(components(stored(edges, "edges"), "coarse"), "coarse-components")
-    own = members.drop("tokens").join(coarse.withColumnRenamed("node", "grp"), "grp", "left").withColumn("component", F.coalesce("component", "grp"))
-    weights = own.groupBy("component").agg(F.sum("n").alias("total"), F.count("*").alias("many")).where("many > 1")
-    weights = weights.select("component", F.ceil(F.col("total") / block_shingles).cast("int").alias("blocks"))
-    placed = stored(own.join(weights, "component").withColumn("block", F.pmod(F.xxhash64("node", "grp"), F.col("blocks")).cast("int")), "placed")
-
-    links = stored(placed.select("component", "block", "node", "prefix", "shingles", F.lit(0).alias("side"), F.col("node").alias("seed")).groupBy("component", "block").applyInPandas(_verify, "a long, b long"), "links")
-    if placed.where("blocks > 1").limit(1).count():
-        links = links.unionByName(_across(placed.where("blocks > 1"), links))
+    tokens = reps.select("grp", "rep", "n", step.alias("step"), F.posexplode("tokens").alias("at", "token"))
+    tokens = stored(tokens.select("grp", "rep", "n", "at", "token", F.explode(F.array("step", F.col("step") + 1)).alias("step")), "group-tokens")
+
+    # Each group against the least of its bucket, and each member against the least of its group.
+    least = tokens.groupBy("token", "step").agg(F.min(F.struct("rep", "n", "at")).alias("h"), F.max("rep").alias("last")).where("h.rep < last").select("token", "step", "h")
+    near = 100 * F.least("n", "h.n") >= PERCENT * F.greatest("n", "h.n")
+    # A common token leaves room for as many more as stand before it in both, and behind it in both.
+    room = F.least("at", "h.at") + F.least(F.col("n") - F.col("at"), F.col("h.n") - F.col("h.at"))
+    near = near & ((100 + PERCENT) * room >= PERCENT * (F.col("n") + F.col("h.n")))
+    pairs = tokens.join(least, ["token", "step"]).where((F.col("rep") != F.col("h.rep")) & near).select(F.col("h.rep").alias("hub"), F.col("rep").alias("node"))
+    inside = members.join(reps.select("grp", "rep"), "grp").where("node <> rep").select(F.col("rep").alias("hub"), "node")
+    pairs = stored(pairs.unionByName(inside).distinct(), "hub-pairs")
+    shares = pairs.groupBy("hub").agg(F.ceil(F.count("*") / HUB_PAIRS).cast("int").alias("parts"))
+    sets = members.select("node", "shingles")
+    spokes = pairs.join(shares, "hub").join(sets, "node").select("hub", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int").alias("part"), "node", "shingles", F.lit(False).alias("is_hub"))
+    hubs = shares.join(sets.withColumnRenamed("node", "hub"), "hub").select("hub", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.col("hub").alias("node"), "shingles", F.lit(True).alias("is_hub"))
+    links = stored(spokes.unionByName(hubs).groupBy("hub", "part").applyInPandas(_verify_hub, "a long, b long"), "hub-links")
+    seeds = stored(components(links, "hub-links"), "hub-classes")
+
+    # Buckets whose members aren't all connected yet, and what can still be linked through them.
+    seeded = members.select("node", "grp", "n", "prefix", "shingles").join(seeds.withColumnRenamed("component", "seed"), "node", "left").withColumn("seed", F.coalesce("seed", "node"))
+    every = tokens.select("grp", "token", "step").join(seeded.select("grp", "node", "seed"), "grp")
+    open_ = every.groupBy("token", "step").agg(F.min("seed").alias("first"), F.max("seed").alias("last"), F.min("node").alias("least")).where("first < last").select("token", "step", "least")
+    edges = stored(every.join(open_, ["token", "step"]).select(F.col("node").alias("a"), F.col("least").alias("b")).distinct(), "open-edges")
+    rest = stored(seeded.join(components(edges, "open").withColumnRenamed("component", "whole"), "node"), "open-members")
+    links = links.unionByName(_across(rest, block_shingles))
     found = stored(components(links, "links"), "classes")
 
     merged = groups.join(found.withColumnRenamed("node", "rep"), "rep", "left").where("copies > 1 OR component IS NOT NULL")
@@ -383,21 +419,51 @@ def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     return table.join(merged, keys, "left").select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id")).alias("component_id"))
 
 
-def _across(placed: DataFrame, links: DataFrame) -> DataFrame:
-    """Links between blocks of one component; a pair of blocks that is all connected already has nothing to verify."""
-    known = stored(components(links, "within"), "within-components")
-    rows = placed.join(known.withColumnRenamed("component", "seed"), "node", "left").withColumn("seed", F.coalesce("seed", "node"))
-    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
-    rows = rows.select("component", "block", "node", "prefix", "shingles", "seed", other).where("block <> other")
-    rows = rows.select("component", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "node", "prefix", "shingles", "seed", (F.col("block") > F.col("other")).cast("int").alias("side"))
-    return stored(rows.groupBy("component", "i", "j").applyInPandas(_verify, "a long, b long"), "links-across")
+def _across(rest: DataFrame, block_shingles: int) -> DataFrame:
+    """Links between members of one whole that no path connects yet.
+
+    The part of a whole with the most shingles (a seed: connected members) is dealt to
+    blocks, the other members to blocks of their own. A block of the part meets each block
+    of others; blocks of others meet each other. Members of the part never meet.
+    """
+    parts = rest.groupBy("whole", "seed").agg(F.sum("n").alias("size"))
+    main = parts.groupBy("whole").agg(F.max(F.struct("size", "seed")).alias("m"), F.sum("size").alias("size"))
+    count = lambda c: F.greatest(F.ceil(c / block_shingles), F.lit(1)).cast("int")
+    main = main.select("whole", F.col("m.seed").alias("main"), count(F.col("m.size")).alias("own"), count(F.col("size") - F.col("m.size")).alias("others"))
+    side = (F.col("seed") != F.col("main")).cast("int")
+    rows = rest.join(main, "whole").withColumn("side", side).withColumn("block", F.pmod(F.xxhash64("node"), F.when(F.col("side") == 0, F.col("own")).otherwise(F.col("others"))).cast("int"))
+    spread = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1)).alias("other")
+    kept = ("whole", "node", "prefix", "shingles", "seed")
+    mine = rows.where("side = 0").select(*kept, "side", F.col("block").alias("i"), spread("others")).withColumnRenamed("other", "j")
+    theirs = rows.where("side = 1").select(*kept, "side", F.col("block").alias("j"), spread("own")).withColumnRenamed("other", "i")
+    among = rows.where("side = 1").select(*kept, "block", spread("others"))
+    among = among.select(*kept, (F.col("block") > F.col("other")).cast("int").alias("side"), (-1 - F.least("block", "other")).alias("i"), F.greatest("block", "other").alias("j"))
+    return stored(mine.unionByName(theirs).unionByName(among).groupBy("whole", "i", "j").applyInPandas(_verify, "a long, b long"), "open-links")
+
+
+#: Ids given to rows without one: beyond this, by a hash of the text, so that equal texts share one.
+NO_ID = 1 << 62
 
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The documents that are the first of their class (rows with a null id stay), with all their columns."""
-    # Stored, so that its size is known: few ids are broadcast, many are joined by a shuffle.
-    found = stored(classes(docs, id_col=id_col, text_col=text_col).where("doc_id <> component_id").select(F.col("doc_id").alias(id_col)).distinct(), "later-copies")
-    return docs.join(found, id_col, "left_anti").select(docs.columns)
+    """One row of each class, with all its columns: the one with the least id.
+
+    A row without an id gets one beyond all others from its text. Rows that share an id are
+    one document; of those with words the row with the least text stays. Rows without
+    words all stay.
+    """
+    names = docs.columns
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
+    keyed = docs.withColumn("_row_id", F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID) + F.xxhash64(text).bitwiseAND(NO_ID - 1)))
+    # Stored, so that sizes are known: few ids are broadcast, many are joined by a shuffle.
+    found = stored(classes(keyed, id_col="_row_id", text_col=text_col), "document-classes")
+    later = found.where("n_shingles > 0 AND doc_id <> component_id").select(F.col("doc_id").alias("_row_id")).distinct()
+    left = keyed.join(later, "_row_id", "left_anti")
+    again = stored(found.where("n_shingles > 0 AND doc_id = component_id").groupBy(F.col("doc_id").alias("_row_id")).agg(F.count("*").alias("n")).where("n > 1").select("_row_id"), "repeated-ids")
+    if not again.take(1):
+        return left.select(names)
+    least = left.join(again, "_row_id").groupBy("_row_id").agg(F.min_by(F.struct(*(F.col(f"`{c}`") for c in names)), F.struct(text, F.xxhash64(*(F.col(f"`{c}`") for c in names)))).alias("r"))
+    return left.join(again, "_row_id", "left_anti").select(names).unionByName(least.select("r.*").select(names))
 
 
 def op2_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -9,19 +9,26 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder in ``spark.checkpoint.dir``; a local one only where that is unset (tests)."""
+    """The folder in ``spark.checkpoint.dir``. Where that is unset, a local one in local mode (tests), an error on a cluster."""
     sc = spark.sparkContext
-    path = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    path = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not path:
-        path = sc.getCheckpointDir()
-        if not path:
-            path = "file://" + tempfile.mkdtemp(prefix="ordtree-")
-            sc.setCheckpointDir(path)
+        if not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        path = "file://" + tempfile.mkdtemp(prefix="ordtree-")
+        sc.setCheckpointDir(path)
     return path.rstrip("/")
 
 
 def fresh_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/ordtree/{name}-{uuid.uuid4().hex}"
+    """A new place below the shared folder; what is written there is deleted when the application ends."""
+    out = f"{shared_dir(spark)}/ordtree/{name}-{uuid.uuid4().hex}"
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(out)
+    files = where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    files.mkdirs(where.getParent())
+    files.mkdirs(where)
+    files.deleteOnExit(where)
+    return out
 
 
 def stored(df: DataFrame, name: str) -> DataFrame:
@@ -31,5 +38,5 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     """
     spark = df.sparkSession
     path = fresh_path(spark, name)
-    df.write.parquet(path)
+    df.write.mode("overwrite").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
