@@ -84,17 +84,18 @@ class Encoder:
 
     Texts are cut into pieces (see ``piece_starts``) that are told apart by 64-bit hashes;
     the tokenizer encodes each new piece, many in one call, and its ids are cached.
-    Special tokens' strings inside texts are ordinary text.
+    Special tokens' strings inside texts become special tokens, as in a plain call of the
+    tokenizer; ``special_as_text`` reads them as ordinary text instead.
     """
 
-    def __init__(self, path: str, slots: int = CACHE_SLOTS):
+    def __init__(self, path: str, slots: int = CACHE_SLOTS, special_as_text: bool = False):
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        self.tokenizer.encode_special_tokens = special_as_text
         vocab = self.tokenizer.get_vocab()
         self.vocab_size = max(vocab.values(), default=0) + 1
         self.slots = slots
@@ -190,6 +191,6 @@ class Encoder:
 
 
 @lru_cache(maxsize=1)
-def encoder(path: str) -> Encoder:
+def encoder(path: str, special_as_text: bool = False) -> Encoder:
     """This worker's encoder of a file."""
-    return Encoder(path)
+    return Encoder(path, special_as_text=special_as_text)

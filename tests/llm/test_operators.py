@@ -74,14 +74,15 @@ def test_words_are_split_and_hashed_alike(sep, rx, monkeypatch):
     assert len(set(seen.values())) == len(seen)
 
 
+@pytest.mark.parametrize("as_text", [False, True])
 @pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
-def test_encoder_equals_the_tokenizer(name):
+def test_encoder_equals_the_tokenizer(name, as_text):
     random.seed(3)
-    own = Encoder(_tokenizer_assets.path(name), slots=1 << 12)
-    parts = ["a", "The", " ", "  ", "\n", "é", "'s", ".", ",", "\t", "12", "\x01", "\u00a0", "İ", "ά", "\u0301", "<|endoftext|>", "!?", "ing", "\r", "\u3000", "\u0085", "漢"]
+    own = Encoder(_tokenizer_assets.path(name), slots=1 << 12, special_as_text=as_text)
+    parts = ["a", "The", " ", "  ", "\n", "é", "'s", ".", ",", "\t", "12", "\x01", "\u00a0", "İ", "ά", "\u0301", "<|endoftext|>", "<|startoftext|>", "<|", "!?", "ing", "\r", "\u3000", "\u0085", "漢"]
     texts = ["".join(random.choice(parts) for _ in range(random.randint(0, 60))) for _ in range(1500)] + [t or "" for t in ODD]
     plain = Tokenizer.from_file(_tokenizer_assets.path(name))
-    plain.encode_special_tokens = True
+    plain.encode_special_tokens = as_text
     for a, b in zip(own.encode(texts), plain.encode_batch(texts, add_special_tokens=False), strict=True):
         assert a.tolist() == b.ids
 
@@ -92,7 +93,6 @@ def test_op1_round_trip(spark, odd):
     manifest = tokenfile.write_tokens(docs, _tokenizer_assets.path("byte_bpe_50k.json"), path)
     assert manifest.agg(F.sum("n_docs")).first()[0] == len(rows)
     plain = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    plain.encode_special_tokens = True
     want = [(r[0], plain.encode(r[1] or "", add_special_tokens=False).ids + [0]) for r in sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1] or ""))]
     got = tokenfile.read_tokens(spark, path).orderBy("start").collect()
     assert [(r.doc_id, list(r.ids)) for r in got] == want
@@ -463,7 +463,6 @@ def test_op10_places(spark, odd, none):
     docs, rows = odd
     got = packing.pack_documents(docs).toPandas()
     plain = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
-    plain.encode_special_tokens = True
     want = []
     for r in rows:
         ids = np.array(plain.encode(r[1] or "", add_special_tokens=False).ids + [0], "<u4")
