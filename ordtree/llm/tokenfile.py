@@ -19,7 +19,7 @@ from pathlib import PurePosixPath
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ordtree.llm.encoding import encoder
@@ -33,7 +33,9 @@ CHECKSUM_FLAG = 0x80
 
 FRAME_BYTES = 1 << 20
 PARTITION_BYTES = 48 << 20
-MANIFEST = "shard int, path string, n_docs long, n_tokens long"
+MANIFEST = "shard int, path string, n_docs long, n_tokens long, first_id long, last_id long"
+#: Shards whose token counts are summed in one task; sums of such runs are one row each.
+RUN_SHARDS = 4096
 
 
 class ShardWriter:
@@ -159,16 +161,19 @@ def _filesystem(uri: str):
 def write_tokens(docs: DataFrame, tokenizer_path: str, path: str, *, id_col: str = "doc_id", text_col: str = "text", end_id: int = 0) -> DataFrame:
     """Encode every whole text, append ``end_id``, and write shards below ``path`` in ascending id order.
 
-    Returns the manifest (shard, path, n_docs, n_tokens), which is also written as
-    ``path/manifest``. A null text counts as empty and holds only the end id; a null id
-    sorts first; repeated ids stay, ordered by text. An empty table gives no shard.
-    Shards are range partitions of the id of about PARTITION_BYTES of text; a task that
-    is run again writes the same shard, moved into place when complete.
+    Returns the manifest (shard, path, n_docs, n_tokens, first and last id), which is also
+    written as ``path/manifest``. A null text counts as empty and holds only the end id; a
+    null id sorts first; repeated ids stay, ordered by a hash of their text and the text.
+    An empty table gives no shard. Shards are range partitions of id and hash of about
+    PARTITION_BYTES of text, so rows that share an id are many shards if need be; a task
+    that is run again writes the same shard, moved into place when complete.
     """
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = max(int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-size // PARTITION_BYTES))
-    ordered = rows.repartitionByRange(n, F.asc_nulls_first("doc_id")).sortWithinPartitions(F.asc_nulls_first("doc_id"), F.asc_nulls_first("text"))
+    rows = rows.withColumn("spread", F.xxhash64("text"))
+    order = [F.asc_nulls_first(c) for c in ("doc_id", "spread", "text")]
+    ordered = rows.repartitionByRange(n, *order[:2]).sortWithinPartitions(*order).drop("spread")
 
     def write(batches):
         from pyspark import TaskContext
@@ -193,7 +198,7 @@ def write_tokens(docs: DataFrame, tokenizer_path: str, path: str, *, id_col: str
             writer.close()
             sink.close()
             files.move(part, name)
-            yield pa.RecordBatch.from_pydict({"shard": pa.array([shard], pa.int32()), "path": [f"{path}/{PurePosixPath(name).name}"], "n_docs": [len(writer.ids)], "n_tokens": [writer.n_tokens]})
+            yield pa.RecordBatch.from_pydict({"shard": pa.array([shard], pa.int32()), "path": [f"{path}/{PurePosixPath(name).name}"], "n_docs": [len(writer.ids)], "n_tokens": [writer.n_tokens], "first_id": pa.array([writer.ids[0]], pa.int64()), "last_id": pa.array([writer.ids[-1]], pa.int64())})
 
     ordered.mapInArrow(write, MANIFEST).write.parquet(f"{path}/manifest")
     return docs.sparkSession.read.schema(MANIFEST).parquet(f"{path}/manifest")
@@ -203,14 +208,15 @@ def read_tokens(spark: SparkSession, path: str, digest: bool = False) -> DataFra
     """Documents of the shards below ``path``: doc_id, start (ids of all documents before it), n_tokens, and ids.
 
     With ``digest`` the ids' unsigned crc32 (as little-endian 32-bit integers) stands in
-    their place, so a check of a whole corpus moves no ids. One shard is one task; the
-    driver sees one row for each shard.
+    their place, so a check of a whole corpus moves no ids. One shard is one task; nothing
+    but the number of shards reaches the driver.
     """
-    shards = sorted(spark.read.schema(MANIFEST).parquet(f"{path}/manifest").collect(), key=lambda r: r.shard)
-    base, rows = 0, []
-    for r in shards:
-        rows.append((r.path, base))
-        base += r.n_tokens
+    shards = spark.read.schema(MANIFEST).parquet(f"{path}/manifest").select("path", "shard", "n_tokens", F.floor(F.col("shard") / RUN_SHARDS).alias("run"))
+    before = lambda w: F.coalesce(F.sum("n_tokens").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    # One row for each run of shards stands in the only window that spans all.
+    runs = shards.groupBy("run").agg(F.sum("n_tokens").alias("n_tokens")).withColumn("first", before(Window.orderBy("run"))).select("run", "first")
+    placed = shards.withColumn("own", before(Window.partitionBy("run").orderBy("shard"))).join(runs, "run")
+    todo = placed.select("path", (F.col("first") + F.col("own")).alias("base"))
     last = "ids_crc32 long" if digest else "ids array<long>"
 
     def read(batches):
@@ -226,14 +232,15 @@ def read_tokens(spark: SparkSession, path: str, digest: bool = False) -> DataFra
                         values = pa.array([zlib.crc32(x.astype("<u4").tobytes()) for x in each], pa.int64()) if digest else pa.array([x.astype(np.int64) for x in each], pa.list_(pa.int64()))
                         yield pa.RecordBatch.from_arrays([pa.array(shard.ids[lo:hi], pa.int64()), pa.array(starts[lo:hi], pa.int64()), pa.array(shard.lengths[lo:hi], pa.int64()), values], ["doc_id", "start", "n_tokens", last.split()[0]])
 
-    todo = spark.createDataFrame(rows, "path string, base long").repartition(max(1, len(rows)), "path")
+    todo = todo.repartition(max(1, shards.count()), "path")
     return todo.mapInArrow(read, f"doc_id long, start long, n_tokens long, {last}")
 
 
 def find_tokens(spark: SparkSession, path: str, doc_ids: list[int]) -> dict[int, np.ndarray]:
-    """Ids of a few documents, read on the driver from the frames that hold them."""
+    """Ids of a few documents, read on the driver from the frames that hold them; only shards that can are opened."""
     out = {}
-    for r in spark.read.schema(MANIFEST).parquet(f"{path}/manifest").toLocalIterator():
+    held = " OR ".join(f"{int(d)} BETWEEN first_id AND last_id" for d in doc_ids) or "false"
+    for r in spark.read.schema(MANIFEST).parquet(f"{path}/manifest").where(f"first_id IS NULL OR {held}").toLocalIterator():
         files, at = _filesystem(r.path)
         with files.open_input_file(at) as source:
             out.update(ShardReader(source).find(doc_ids))
