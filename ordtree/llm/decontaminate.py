@@ -10,11 +10,13 @@ arrays.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ordtree.llm.scratch import stored
@@ -125,20 +127,17 @@ def occurrences(tables: list[Patterns], data: np.ndarray, offsets: np.ndarray):
     return words, np.cumsum(edge)[:-1] > 0, sorted(pairs)
 
 
-def item_blocks(benchmark: DataFrame, id_col: str, text_col: str, block_words: int = BLOCK_WORDS) -> list[list[tuple[str, str | None]]]:
-    """The items in blocks of bounded size, read one partition at a time; a null id counts as the empty string."""
-    blocks: list[list] = [[]]
-    size = 0
-    rows = benchmark.select(F.coalesce(F.col(id_col).cast("string"), F.lit("")).alias("i"), F.col(text_col).cast("string").alias("t"))
+def item_blocks(benchmark: DataFrame, id_col: str, text_col: str, block_words: int = BLOCK_WORDS) -> Iterator[list[tuple[str, str | None]]]:
+    """The items in blocks of bounded size, one at a time, read one partition at a time; a null id counts as the empty string."""
+    block, size = [], 0
+    rows = benchmark.select(F.coalesce(F.col(id_col).cast("string"), F.lit("")).alias("i"), F.col(text_col).cast("string").alias("t")).where("t IS NOT NULL")
     for r in rows.toLocalIterator():
-        if r.t is None:
-            continue
         if size > block_words:
-            blocks.append([])
-            size = 0
-        blocks[-1].append((r.i, r.t))
+            yield block
+            block, size = [], 0
+        block.append((r.i, r.t))
         size += len(r.t) // 2 + 1
-    return blocks
+    yield block
 
 
 SPANS = "doc_id long, n_words long, spans array<struct<first:long,last:long>>, items array<string>"
@@ -150,22 +149,36 @@ def find_overlaps(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_i
     Null and empty texts have no words. Repeated document rows stay; a document id in
     several rows is reported once for each. A block of benchmark items, of a size bounded
     by ``block_words``, is broadcast and searched over all documents. A larger benchmark
-    takes a pass for each block, which adds to what the passes before have found.
+    takes a pass for each block; their finds are joined row by row.
     """
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     blocks = item_blocks(benchmark, item_col, item_text_col, block_words)
-    if len(blocks) == 1:
-        return rows.mapInArrow(_search(spark, blocks[0], window), SPANS)
-    wide = f"text string, {SPANS}"
-    rows = rows.select("text", "doc_id", F.lit(0).cast("long").alias("n_words"), F.expr("CAST(array() AS array<struct<first:long,last:long>>) AS spans"), F.expr("CAST(array() AS array<string>) AS items"))
-    for block in blocks:
-        rows = stored(rows.mapInArrow(_search(spark, block, window, again=True), wide), "overlaps")
-    return rows.drop("text")
-
-
-def _search(spark: SparkSession, items: list[tuple[str, str | None]], window: int, again: bool = False):
-    """A batch function that searches one block; ``again`` adds to what earlier blocks found."""
+    first, second = next(blocks), next(blocks, None)
+    if second is None:
+        return rows.mapInArrow(_search(spark, first, window), SPANS)
+    # Texts are written once, with a number for each row; what a block finds is a small table.
+    rows = stored(rows.withColumn("row", F.monotonically_increasing_id()), "numbered")
+    found = stored(rows.mapInArrow(_search(spark, first, window, "row"), f"row long, {SPANS}"), "overlaps")
+    for block in chain([second], blocks):
+        more = rows.mapInArrow(_search(spark, block, window, "row"), f"row long, {SPANS}").where("size(spans) > 0")
+        more = stored(more, "overlaps-more").select("row", F.col("spans").alias("spans2"), F.col("items").alias("items2"))
+        both = found.join(more, "row", "left").withColumn("items", F.array_union("items", F.coalesce("items2", F.expr("CAST(array() AS array<string>)"))))
+        found = stored(both.withColumn("spans", _joined(F.col("spans"), F.col("spans2"))).drop("spans2", "items2"), "overlaps")
+    return found.drop("row")
+
+
+def _joined(a: Column, b: Column) -> Column:
+    """Maximal runs that cover two lists of runs."""
+    every = F.array_sort(F.concat(a, F.coalesce(b, F.expr("CAST(array() AS array<struct<first:long,last:long>>)"))))
+    last = lambda acc: F.element_at(acc, -1)
+    touch = lambda acc, x: (F.size(acc) > 0) & (F.get(acc, F.size(acc) - 1)["last"] + 1 >= x["first"])
+    grown = lambda acc, x: F.concat(F.slice(acc, F.lit(1), F.size(acc) - 1), F.array(F.struct(last(acc)["first"].alias("first"), F.greatest(last(acc)["last"], x["last"]).alias("last"))))
+    return F.aggregate(every, F.expr("CAST(array() AS array<struct<first:long,last:long>>)"), lambda acc, x: F.when(touch(acc, x), grown(acc, x)).otherwise(F.concat(acc, F.array(x))))
+
+
+def _search(spark: SparkSession, items: list[tuple[str, str | None]], window: int, *carry: str):
+    """A batch function that searches one block; ``carry`` names columns that go along."""
     sent = spark.sparkContext.broadcast((build(items, window), [i for i, _ in items]))
     span = pa.list_(pa.struct([("first", pa.int64()), ("last", pa.int64())]))
 
@@ -173,35 +186,22 @@ def _search(spark: SparkSession, items: list[tuple[str, str | None]], window: in
         tables, names = sent.value
         for batch in batches:
             for lo, hi, data, offsets in text_slices(batch.column("text")):
-                ids = batch.column("doc_id").slice(lo, hi - lo)
-                spans, found = [set() for _ in range(hi - lo)], [set() for _ in range(hi - lo)]
-                if again:
-                    for own, x in zip(spans, batch.column("spans").slice(lo, hi - lo).to_pylist(), strict=True):
-                        own.update(w for s in x for w in range(s["first"], s["last"] + 1))
-                    for own, x in zip(found, batch.column("items").slice(lo, hi - lo).to_pylist(), strict=True):
-                        own.update(x)
+                kept = [batch.column(c).slice(lo, hi - lo) for c in (*carry, "doc_id")]
+                spans, found = [[] for _ in range(hi - lo)], [set() for _ in range(hi - lo)]
                 words, hit, pairs = occurrences(tables, data, offsets)
                 for d, i in pairs:
                     found[d].add(names[i])
                 for d in {d for d, _ in pairs}:
-                    spans[d].update(np.flatnonzero(hit[words.first[d] : words.first[d + 1]]).tolist())
-                columns = [ids, pa.array(words.counts(), pa.int64()), pa.array([_runs(s) for s in spans], span), pa.array([sorted(i) for i in found], pa.list_(pa.string()))]
-                names_ = ["doc_id", "n_words", "spans", "items"]
-                if again:
-                    columns, names_ = [batch.column("text").slice(lo, hi - lo), *columns], ["text", *names_]
-                yield pa.RecordBatch.from_arrays(columns, names_)
+                    spans[d] = _runs(hit[words.first[d] : words.first[d + 1]])
+                yield pa.RecordBatch.from_arrays([*kept, pa.array(words.counts(), pa.int64()), pa.array(spans, span), pa.array([sorted(i) for i in found], pa.list_(pa.string()))], [*carry, "doc_id", "n_words", "spans", "items"])
 
     return run
 
 
-def _runs(words: set[int]) -> list[dict]:
-    out: list[dict] = []
-    for w in sorted(words):
-        if out and out[-1]["last"] == w - 1:
-            out[-1]["last"] = w
-        else:
-            out.append({"first": w, "last": w})
-    return out
+def _runs(hit: np.ndarray) -> list[dict]:
+    """Maximal runs of hit words."""
+    edge = np.diff(np.concatenate([[0], hit.astype(np.int8), [0]]))
+    return [{"first": a, "last": b - 1} for a, b in zip(np.flatnonzero(edge == 1).tolist(), np.flatnonzero(edge == -1).tolist(), strict=True)]
 
 
 def report(found: DataFrame) -> DataFrame:
@@ -211,7 +211,7 @@ def report(found: DataFrame) -> DataFrame:
 
 
 def keep_clean(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", window: int = WINDOW) -> DataFrame:
-    """The documents without an occurrence, with all their columns."""
+    """The documents without an occurrence, with all their columns. Null and empty texts stay; each row is judged by its own text."""
     at = docs.columns.index(text_col)
     for items in item_blocks(benchmark, "item_id", "text"):
         docs = docs.mapInArrow(_clean(docs.sparkSession.sparkContext.broadcast(build(items, window)), at), docs.schema)
