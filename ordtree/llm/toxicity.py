@@ -225,6 +225,17 @@ def held_out(id_col: Column) -> Column:
     return F.coalesce(F.crc32(id_col.cast("string").cast("binary")) % FOLDS == HELD, F.lit(True))
 
 
+def _summed(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    h, back = np.unique(np.concatenate([p[0] for p in parts]), return_inverse=True)
+    return h, np.bincount(back, np.concatenate([p[1] for p in parts]), len(h)).astype(np.int64)
+
+
+def _gram_rows(label: int, h: np.ndarray, n: np.ndarray, step: int = 100_000):
+    for lo in range(0, len(h), step):
+        part = h[lo : lo + step]
+        yield pa.RecordBatch.from_arrays([pa.array(part.view(np.int64)), pa.array(np.full(len(part), label, np.int32)), pa.array(n[lo : lo + step])], ["gram", "y", "n"])
+
+
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", rows: int = SAMPLE_ROWS) -> Classifier:
     """Fit on labelled rows that aren't held out, at most about ``rows`` of them, chosen by a hash of their ids.
 
@@ -239,44 +250,37 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("text IS NOT NULL").join(F.broadcast(chosen), "doc_id").select("text", "y", "part")
     own = texts.where("part < 4")
 
-    def counted(only: np.ndarray | None):
-        """Number of texts that hold each gram; ``only`` keeps these."""
-
-        def run(batches):
-            found = []
-            for batch in batches:
-                for _, _, data, offsets in text_slices(batch.column("text")):
-                    words, grams = _grams(data, offsets)
-                    owner = np.tile(words.owner(), len(grams)).astype(U64)
-                    every = np.concatenate(grams)
-                    keep = every != 0
-                    if only is not None:
-                        at = np.minimum(np.searchsorted(only, every), len(only) - 1)
-                        keep &= only[at] == every
-                    every, owner = every[keep], owner[keep]
-                    once = np.unique(mix(every) ^ mix(owner * U64(0x9E3779B97F4A7C15)), return_index=True)[1]
-                    found.append(np.unique(every[once], return_counts=True))
-            if found:
-                h, back = np.unique(np.concatenate([f[0] for f in found]), return_inverse=True)
-                n = np.bincount(back, np.concatenate([f[1] for f in found]), len(h)).astype(np.int64)
-                for lo in range(0, len(h), 100_000):
-                    yield pa.RecordBatch.from_arrays([pa.array(h[lo : lo + 100_000].view(np.int64)), pa.array(n[lo : lo + 100_000])], ["gram", "n"])
-
-        return run
+    def counted(batches):
+        """(gram, y, n): number of texts of each label that hold each gram."""
+        found: dict[int, list] = {0: [], 1: []}
+        for batch in batches:
+            y = batch.column("y").to_numpy()
+            for lo, hi, data, offsets in text_slices(batch.column("text")):
+                words, grams = _grams(data, offsets)
+                owner, every = np.tile(words.owner(), len(grams)), np.concatenate(grams)
+                keep = every != 0
+                every, owner = every[keep], owner[keep]
+                once = np.unique(mix(every) ^ mix(owner.astype(U64) * U64(0x9E3779B97F4A7C15)), return_index=True)[1]
+                every, mine = every[once], y[lo:hi][owner[once]]
+                for label, parts in found.items():
+                    parts.append(np.unique(every[mine == label], return_counts=True))
+                    if sum(len(p[0]) for p in parts) > 2_000_000:  # many are the same
+                        parts[:] = [_summed(parts)]
+                        if len(parts[0][0]) > 1_000_000:
+                            yield from _gram_rows(label, *parts.pop())
+        for label, parts in found.items():
+            if parts:
+                yield from _gram_rows(label, *_summed(parts))
 
     sizes = {r.y: r["n"] for r in own.groupBy("y").agg(F.count("*").alias("n")).collect()}
-    bad = own.where("y = 1").mapInArrow(counted(None), "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")).where(f"n >= {LEAST_TEXTS}").orderBy(F.desc("n"), "gram").limit(8 * LEXICON).toArrow()
-    gram, n_bad = bad["gram"].to_numpy().view(U64), bad["n"].to_numpy()
+    counts = own.where("y IN (0, 1)").mapInArrow(counted, "gram long, y int, n long").groupBy("gram").agg(*(F.sum(F.when(F.col("y") == k, F.col("n")).otherwise(0)).alias(c) for k, c in ((1, "bad"), (0, "good"))))
+    # Every gram of enough toxic texts is weighed against the clean ones; only those whose odds suffice are ranked.
+    odds = F.log((F.col("bad") + 0.5) / (sizes.get(1, 0) + 1)) - F.log((F.col("good") + 0.5) / (sizes.get(0, 0) + 1))
+    ranked = counts.where(f"bad >= {LEAST_TEXTS}").select("gram", odds.alias("odds"), "bad").where(F.col("odds") >= LEAST_ODDS)
+    chosen = ranked.orderBy(F.desc(F.round(F.col("odds") * F.sqrt("bad"), 9)), "gram").limit(LEXICON).toArrow()
+    gram, weight = chosen["gram"].to_numpy().view(U64), chosen["odds"].to_numpy()
     order = np.argsort(gram)
-    gram, n_bad = gram[order], n_bad[order]
-    n_good = np.zeros(len(gram))
-    if len(gram):
-        for r in own.where("y = 0").mapInArrow(counted(gram), "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")).collect():  # as many as grams at most
-            n_good[np.searchsorted(gram, np.int64(r.gram).view(U64))] = r["n"]
-    odds = np.log((n_bad + 0.5) / (sizes.get(1, 0) + 1)) - np.log((n_good + 0.5) / (sizes.get(0, 0) + 1))
-    keep = np.flatnonzero(odds >= LEAST_ODDS)
-    keep = np.sort(keep[np.argsort(-(odds * np.sqrt(n_bad))[keep], kind="stable")[:LEXICON]])
-    lexicon = Lexicon(gram[keep], odds[keep])
+    lexicon = Lexicon(gram[order], weight[order])
 
     def rows_of(batches):
         for batch in batches:
