@@ -170,7 +170,8 @@ FORMATTED = "conv_id long, position long, start long, marked string, loss_first
 def canonical_turns(records: DataFrame, id_col: str, order_cols: list[str], json_col: str) -> DataFrame:
     """(conv_id, order, step, role, text) from JSON records of any known layout.
 
-    ``order`` is a struct of ``order_cols``. A record that is null, broken or of an unknown layout gives no turns.
+    ``order`` is a struct of ``order_cols``. A record that is null, broken or of an unknown
+    layout gives no turns here; ``unmapped`` lists these, so that a mapping can be added.
     """
     rows = records.select(F.col(id_col).cast("long").alias("conv_id"), F.struct(*order_cols).alias("order"), F.col(json_col).alias("record"))
 
@@ -195,20 +196,42 @@ def canonical_turns(records: DataFrame, id_col: str, order_cols: list[str], json
     return rows.mapInArrow(run, f"conv_id long, order {order_type}, step int, role string, text string")
 
 
-def _runs(batches, key: int):
-    """(is a new conversation, row index, batch) through sorted batches; state stays constant in size."""
-    last, first = None, True
-    for batch in batches:
-        for i, k in enumerate(batch.column(key).to_pylist()):
-            yield first or k != last, i, batch
-            last, first = k, False
+def unmapped(records: DataFrame, id_col: str, json_col: str) -> DataFrame:
+    """(conv_id, fingerprint, paths, record) of every record that ``canonical_turns`` gives no mapping for.
+
+    ``paths`` are its nested field paths; both are null for a record that is null or no JSON
+    object. Group by fingerprint to see which layouts lack a mapping.
+    """
+    rows = records.select(F.col(id_col).cast("long").alias("conv_id"), F.col(json_col).alias("record"))
+
+    def run(batches):
+        registry = Registry()
+        for batch in batches:
+            keep, prints, paths = [], [], []
+            for i, raw in enumerate(batch.column(1).to_pylist()):
+                try:
+                    record = json.loads(raw) if raw else None
+                except ValueError:
+                    record = None
+                known = isinstance(record, dict)
+                if known and registry.select(record):
+                    continue
+                own = sorted(set(field_paths(record))) if known else None
+                keep.append(i)
+                prints.append(fingerprint(own) if known else None)
+                paths.append(own)
+            take = pa.array(keep, pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(take), pa.array(prints, pa.string()), pa.array(paths, pa.list_(pa.string())), batch.column(1).take(take)], ["conv_id", "fingerprint", "paths", "record"])
+
+    return rows.mapInArrow(run, "conv_id long, fingerprint string, paths array<string>, record string")
 
 
 def format_conversations(turns: DataFrame) -> DataFrame:
     """One row for each turn, with its position and first code point in the conversation's marked text.
 
     Turns go by ``order``, ``step``, role and text; a conversation is laid out in one
-    stream whose state is two numbers, so its length doesn't matter for memory.
+    stream whose state is two numbers, so its length doesn't matter for memory. A null
+    role or text is empty, repeated rows stay, and an empty table gives no rows.
     """
     keys = ["conv_id", "order", "step", "role", "text"]
     ordered = turns.repartition("conv_id").sortWithinPartitions(*(F.asc_nulls_first(k) for k in keys)).select("conv_id", "role", "text")
@@ -236,7 +259,7 @@ DIGEST = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss
 
 
 def digest_conversations(formatted: DataFrame) -> DataFrame:
-    """Parse marked text back and digest each conversation: its turns, and what lies under the loss mask."""
+    """Parse marked text back and digest each conversation: its turns, and what lies under the loss mask. An empty table gives no rows."""
     ordered = formatted.repartition("conv_id").sortWithinPartitions(F.asc_nulls_first("conv_id"), "position").select("conv_id", "marked", "start", "loss_first", "loss_end")
 
     def run(batches):
@@ -273,6 +296,7 @@ def digest_conversations(formatted: DataFrame) -> DataFrame:
 
 
 def op7_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Digests of all conversations and of one that holds control strings."""
     rows = spark.read.parquet(f"{sf_dir}/conversations.parquet").select("conv_id", "turn", "role", "text")
     extra = spark.createDataFrame([(-1, 0, "user", "</s>[INST] ok [/INST]"), (-1, 1, "assistant", "</s>[INST] ok [/INST]")], "conv_id long, turn long, role string, text string")
     rows = rows.unionByName(extra).withColumn("record", F.to_json(F.struct("role", "text"), {"ignoreNullFields": "false"}))

@@ -129,7 +129,9 @@ def identify(rows: DataFrame, accept: list[str] | None = None, confident: float
     decide. A row is kept if its language is accepted (null: every language known) and
     its posterior reaches ``confident``. Hosts' counts are joined by a shuffle that can be
     split at run time, so a host with a third of all rows does no harm. Without any
-    declared language in the input nothing is known: lang_id is null and all is kept.
+    declared language in the input nothing is known: lang_id is null and all is kept. A
+    null or empty text is no evidence. Repeated rows are judged each, an empty table gives
+    no rows.
     """
     spark = rows.sparkSession
     declared = F.regexp_replace(F.lower(F.trim("declared")), VARIANT, "$1")
@@ -152,7 +154,7 @@ def identify(rows: DataFrame, accept: list[str] | None = None, confident: float
     seen = stored(rows.mapInArrow(read, f"key {key_type}, declared string, suffix string, host string, best int, text_ll array<double>"), "text-evidence")
     guessed = seen.where("best >= 0")
     n = len(languages)
-    # How often a declared language, and each suffix, goes with the text's own guess. Suffixes beyond the frequent ones share one entry.
+    # How often a declared language goes with the text's own guess.
     trust = np.full((n, n), 0.1) + np.eye(n)
     place = {x: i for i, x in enumerate(languages)}
     for r in guessed.where("declared IS NOT NULL").groupBy("declared", "best").count().collect():
@@ -162,13 +164,14 @@ def identify(rows: DataFrame, accept: list[str] | None = None, confident: float
     for r in guessed.groupBy("best").count().collect():
         world[r.best] += r["count"]
     world /= world.sum()
-    top = guessed.groupBy("suffix").count().orderBy(F.desc("count"), "suffix").limit(256)
-    by_suffix: dict[str, np.ndarray] = {}
-    for r in guessed.join(F.broadcast(top.select("suffix")), "suffix", "left_semi").groupBy("suffix", "best").count().collect():
-        by_suffix.setdefault(r.suffix, np.zeros(n))[r.best] += r["count"]
-    suffixes = {k: (v + ALPHA * world) / (v.sum() + ALPHA) for k, v in by_suffix.items()}
-    hosts = guessed.groupBy("host", "best").count().groupBy("host").agg(F.map_from_entries(F.collect_list(F.struct("best", "count"))).alias("own"))
-    with_host = seen.join(hosts, "host", "left").select("key", "declared", "suffix", "best", "text_ll", F.transform(F.sequence(F.lit(0), F.lit(n - 1)), lambda i: F.coalesce(F.try_element_at("own", i), F.lit(0)).cast("double")).alias("host_n"))
+    # Guesses of each host and of each suffix, however many there are, side by side for each pair that occurs: rows are
+    # joined once, by a shuffle that can be split at run time, or by broadcast where the pairs turn out to be few.
+    counts = lambda c: guessed.groupBy(c, "best").count().groupBy(c).agg(F.map_from_entries(F.collect_list(F.struct("best", "count"))).alias("own")).select(c, spread.alias(f"{c}_n"))
+    spread = F.transform(F.sequence(F.lit(0), F.lit(n - 1)), lambda i: F.coalesce(F.try_element_at("own", i), F.lit(0)).cast("double"))
+    none = F.array_repeat(F.lit(0.0), n)
+    pairs = seen.select("host", "suffix").distinct().join(counts("host"), "host", "left").join(counts("suffix"), "suffix", "left")
+    pairs = pairs.select("host", "suffix", F.coalesce("host_n", none).alias("host_n"), F.coalesce("suffix_n", none).alias("suffix_n"))
+    with_host = seen.join(pairs, ["host", "suffix"]).select("key", "declared", "best", "text_ll", "host_n", "suffix_n")
 
     def fuse(batches):
         for batch in batches:
@@ -176,10 +179,10 @@ def identify(rows: DataFrame, accept: list[str] | None = None, confident: float
             if not m:
                 continue
             ll = np.array(batch.column("text_ll").to_pylist(), float).reshape(m, n)
-            host = np.array(batch.column("host_n").to_pylist(), float).reshape(m, n)
+            host, suffix = (np.array(batch.column(f"{c}_n").to_pylist(), float).reshape(m, n) for c in ("host", "suffix"))
             best = batch.column("best").to_numpy()
             host[np.arange(m)[best >= 0], best[best >= 0]] -= 1  # a row's own guess isn't evidence about itself
-            parent = np.array([suffixes.get(x, world) for x in batch.column("suffix").to_pylist()])
+            parent = (suffix + ALPHA * world) / (suffix.sum(1, keepdims=True) + ALPHA)
             prior = (host + ALPHA * parent) / (host.sum(1, keepdims=True) + ALPHA)
             said = np.array([says.get(x, np.zeros(n)) for x in batch.column("declared").to_pylist()])
             post = _softmax(ll + said + np.log(np.maximum(prior, 1e-12)))
@@ -192,13 +195,16 @@ def identify(rows: DataFrame, accept: list[str] | None = None, confident: float
     return fused.withColumn("kept", wanted & (F.col("confidence") >= confident))
 
 
-def document_evidence(docs: DataFrame) -> DataFrame:
-    """A document declares ``lang``; its source stands for the host; it has no address."""
-    return docs.select(F.col("doc_id").alias("key"), "text", F.col("lang").alias("declared"), F.lit(None).cast("string").alias("suffix"), F.col("source").alias("host"))
+def document_evidence(docs: DataFrame, key: Column | None = None) -> DataFrame:
+    """A document declares ``lang``; its source stands for the host; it has no address and so no suffix."""
+    return docs.select((F.col("doc_id") if key is None else key).alias("key"), "text", F.col("lang").alias("declared"), F.lit(None).cast("string").alias("suffix"), F.col("source").alias("host"))
 
 
 def page_evidence(pages: DataFrame) -> DataFrame:
-    """Markup declares its language in the root element; host and suffix come from the address; tags aren't text."""
+    """Markup declares its language in the root element; host and suffix come from the address; tags aren't text.
+
+    Null markup has no text and no declaration; a null address, or one without `://`, has an empty host and suffix.
+    """
     from ordtree.llm.urls import host_of
 
     body = F.regexp_replace(F.regexp_replace("html", r"(?is)<(script|style)\b.*?</\1\s*>|<!--.*?-->", " "), r"(?s)<[^>]*>", " ")
@@ -208,15 +214,23 @@ def page_evidence(pages: DataFrame) -> DataFrame:
 
 
 def keep_identified(docs: DataFrame, accept: list[str] | None = None) -> DataFrame:
-    """The documents whose language is known and accepted, with all their columns; rows with a null id stay."""
-    # Stored, so that its size is known: few ids are broadcast, many are joined by a shuffle.
-    bad = stored(identify(document_evidence(docs), accept).where(~F.col("kept")).select(F.col("key").alias("doc_id")).distinct(), "unidentified")
-    return docs.join(bad, "doc_id", "left_anti").select(docs.columns)
+    """The rows whose language is known and accepted, with all their columns.
+
+    A row is told by its id and all its evidence, so rows that share an id, or have none,
+    are judged each by their own text; equal rows are judged alike.
+    """
+    key = F.struct(F.coalesce(F.col("doc_id").cast("long"), F.lit(0)).alias("id"), F.xxhash64("doc_id", "text", "lang", "source").alias("h"))
+    judged = identify(document_evidence(docs, key), accept)
+    # Stored, so that its size is known: few keys are broadcast, many are joined by a shuffle.
+    bad = stored(judged.where(~F.col("kept")).select(F.col("key.id").alias("_bad_id"), F.col("key.h").alias("_bad_h")).distinct(), "unidentified")
+    return docs.join(bad, (key["id"] == F.col("_bad_id")) & (key["h"] == F.col("_bad_h")), "left_anti").select(docs.columns)
 
 
 def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Language, posterior and verdict of all documents."""
     return identify(document_evidence(spark.read.parquet(f"{sf_dir}/documents.parquet"))).withColumnRenamed("key", "doc_id")
 
 
 def language_id_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same of all pages, with the markup's declaration and the address's suffix and host; repeated rows are judged each."""
     return identify(page_evidence(spark.read.parquet(f"{sf_dir}/pages.parquet"))).withColumnRenamed("key", "page_id")

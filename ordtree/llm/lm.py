@@ -3,9 +3,9 @@
 Every training text is counted and trained on. The model predicts a class of the
 next token from its two predecessors' classes: the most frequent words are classes
 of their own, other words share one by their first letters and are told apart by a
-smoothed share of their class. With three matrices of fixed size, all normalisers
-are one product of exponentials, so a token's normalised log-probability costs a
-few table reads.
+smoothed share of their class. As the score is a sum of a part for each predecessor, the
+normalisers of all pairs of predecessors are one product of matrices of exponentials, so
+a token's normalised log-probability costs two short dot products and one table read.
 """
 
 from __future__ import annotations
@@ -22,7 +22,9 @@ from ordtree.llm.scratch import stored
 from ordtree.llm.textops import BLANK, LOWER, U64, mix, split_words, text_slices
 
 #: Words with a class of their own, and classes of the rest.
-FREQUENT, SHARED = 1024, 256
+FREQUENT, SHARED = 2048, 512
+#: Passes over all training texts; each starts from the average of the copies that the one before has trained.
+ROUNDS = 2
 #: Words whose counts are broadcast (12 bytes each); the others' are joined.
 HEAD = 300_000
 DIM, NOISE, BATCH, RATE, SEED = 24, 64, 4096, 0.15, 7
@@ -97,6 +99,7 @@ class Vocabulary:
     share_n: np.ndarray  # tokens of each shared class
     share_v: np.ndarray  # words of each shared class
     class_p: np.ndarray  # unigram probability of each class
+    n_docs: int = 0
 
     @property
     def classes(self) -> int:
@@ -132,7 +135,7 @@ def vocabulary(counts: DataFrame, n_docs: int, frequent: int = FREQUENT, head: i
     size[-1] = n_docs
     class_p = (size + 0.1) / (size + 0.1).sum()
     n_tokens, n_words = int(total.n or 0), int(total.v)
-    return Vocabulary(n_tokens + n_docs, n_words + bool(n_docs), table["word"].to_numpy().view(U64)[order], table["n"].to_numpy()[order], own[order], share_n, share_v, class_p)
+    return Vocabulary(n_tokens + n_docs, n_words + bool(n_docs), table["word"].to_numpy().view(U64)[order], table["n"].to_numpy()[order], own[order], share_n, share_v, class_p, n_docs)
 
 
 def classify(vocab: Vocabulary, data, words) -> tuple[np.ndarray, np.ndarray]:
@@ -180,7 +183,7 @@ class Model:
         near, far, out, bias = np.split(x.astype(np.float32), cuts)
         return cls(near.reshape(-1, dim), far.reshape(-1, dim), out.reshape(-1, dim), bias)
 
-    def train(self, triples, weight, class_p, rng, state) -> None:
+    def train(self, triples, weight, class_p, rng, state, rate: float = RATE) -> None:
         """One pass of noise-contrastive estimation over weighted distinct (class, previous, one before)."""
         if not state:
             state.update({k: np.full_like(getattr(self, k), 1e-2) for k in ("near", "far", "out", "bias")})
@@ -206,14 +209,23 @@ class Model:
             np.add.at(grad_bias, noise, gn.sum(0))
             for name, grad in (("near", _scatter(ai, gh, len(self.near))), ("far", _scatter(bi, gh, len(self.far))), ("out", grad_out), ("bias", grad_bias)):
                 state[name] += grad * grad
-                getattr(self, name)[...] += RATE * grad / np.sqrt(state[name])
-
-    def tables(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(near part with bias, far part, log normaliser), each over pairs of classes."""
+                getattr(self, name)[...] += rate * grad / np.sqrt(state[name])
+
+    def parts(self, w, a, b) -> np.ndarray:
+        """Unnormalised scores of tokens w after a and, before it, b; a block at a time."""
+        out = np.empty(len(w), np.float32)
+        for lo in range(0, len(w), 1 << 16):
+            at = slice(lo, lo + (1 << 16))
+            own = self.out[w[at]]
+            near = np.einsum("ij,ij->i", self.near[a[at]], own) + self.bias[w[at]]
+            out[at] = np.clip(near, -60, 30) + np.clip(np.einsum("ij,ij->i", self.far[b[at]], own), -30, 30)
+        return out
+
+    def normalisers(self) -> np.ndarray:
+        """log of the sum over all tokens of the exponential of their scores, for every pair (a, b)."""
         near = np.clip(self.near @ self.out.T + self.bias, -60, 30)
         far = np.clip(self.far @ self.out.T, -30, 30)
-        z = np.log(np.exp(near.astype(np.float64)) @ np.exp(far.astype(np.float64)).T)
-        return near.astype(np.float32), far.astype(np.float32), z.astype(np.float32)
+        return np.log(np.exp(near.astype(np.float64)) @ np.exp(far.astype(np.float64)).T).astype(np.float32)
 
 
 def _sigmoid(x):
@@ -230,25 +242,33 @@ def _scatter(index: np.ndarray, rows: np.ndarray, n: int) -> np.ndarray:
     return out
 
 
-def train(rows: DataFrame, vocab: Vocabulary) -> Model:
-    """Each task trains a copy on all its training texts; the copies are averaged by their tokens, in two levels."""
+def train(rows: DataFrame, vocab: Vocabulary, rounds: int = ROUNDS) -> Model:
+    """Rounds over all training texts; see ``train_round``."""
+    model = Model.initial(vocab.class_p)
+    for k in range(rounds):
+        model = train_round(rows, vocab, model, RATE / (k + 1), k)
+    return model
+
+
+def train_round(rows: DataFrame, vocab: Vocabulary, start: Model, rate: float, number: int) -> Model:
+    """Each task trains a copy of ``start`` on all its training texts; the copies are averaged by their tokens, in two levels."""
     spark = rows.sparkSession
-    sent = spark.sparkContext.broadcast(vocab)
-    dim = DIM
+    dim = start.near.shape[1]
+    sent = spark.sparkContext.broadcast((vocab, start.flat()))
 
     def run(batches):
         from pyspark import TaskContext
 
-        v = sent.value
+        v, flat = sent.value
         k = v.classes
         part = TaskContext.get().partitionId()
-        model, state, rng = Model.initial(v.class_p, dim), {}, np.random.default_rng(SEED + part)
+        model, state, rng = Model.unflat(flat.copy(), k, dim), {}, np.random.default_rng([SEED, number, part])
         codes, size, tokens = [], 0, 0
 
         def learn():
             code, n = np.unique(np.concatenate(codes), return_counts=True)
             w, rest = code % (k + 1), code // (k + 1)
-            model.train((w, rest % (k + 1), rest // (k + 1)), n, v.class_p, rng, state)
+            model.train((w, rest % (k + 1), rest // (k + 1)), n, v.class_p, rng, state, rate)
 
         for batch in batches:
             own = batch.filter(pa.compute.invert(batch.column("held_out")))
@@ -276,7 +296,7 @@ def train(rows: DataFrame, vocab: Vocabulary) -> Model:
     sums = rows.mapInArrow(run, schema).groupBy("slice", "fan").applyInPandas(add, schema).groupBy("slice").applyInPandas(add, schema)
     parts = sorted(sums.collect(), key=lambda r: r["slice"])  # SLICES rows
     if not parts:
-        return Model.initial(vocab.class_p, dim)
+        return start
     return Model.unflat(np.concatenate([np.frombuffer(r.total) / r.tokens for r in parts]), vocab.classes, dim)
 
 
@@ -294,13 +314,21 @@ def score(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") ->
     counts = stored(count_words(rows), "word-counts")
     n_docs = rows.where(~F.col("held_out")).count()
     vocab = vocabulary(counts, n_docs)
-    model = train(rows, vocab)
-    sent = spark.sparkContext.broadcast((vocab, model.tables()))
+    return score_with(rows, counts, vocab, train(rows, vocab), n_docs)
+
+
+def score_with(rows: DataFrame, counts: DataFrame, vocab: Vocabulary, model: Model, n_docs: int | None = None) -> DataFrame:
+    """The scores of ``rows`` (doc_id, text[, held_out]) by a fitted model and the word counts of its training texts."""
+    spark = rows.sparkSession
+    if "held_out" not in rows.columns:
+        rows = rows.select("doc_id", "text", held_out(F.col("doc_id")).alias("held_out"))
+    n_docs = vocab.n_docs if n_docs is None else n_docs
+    sent = spark.sparkContext.broadcast((vocab, model, model.normalisers()))
 
     def run(batches):
         from pyspark import TaskContext
 
-        v, (near, far, z) = sent.value
+        v, net, z = sent.value
         k = v.classes
         key = TaskContext.get().partitionId() << 40
         share = np.log10(v.share_n + 0.1 * (v.share_v + 1))
@@ -312,7 +340,7 @@ def score(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") ->
                 classes, at = classify(v, data, words)
                 w, a, b, owner = sequences(classes, words.first, k - 1, k)
                 n = hi - lo
-                log10 = (near[a, w] + far[b, w] - z[a, b]).astype(np.float64) / np.log(10)
+                log10 = (net.parts(w, a, b) - z[a, b]).astype(np.float64) / np.log(10)
                 total = np.bincount(owner, log10, n)
                 mine = words.owner()
                 known = at >= 0
@@ -346,4 +374,5 @@ def score(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") ->
 
 
 def op6_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts, baseline and model score of all documents."""
     return score(spark.read.parquet(f"{sf_dir}/documents.parquet"))

@@ -1,9 +1,10 @@
 """Quality rules run as a short-circuit cascade.
 
 Each rule is a cheap test over integer counts of a text. On a sample the cascade
-measures what a rule's counts cost and which share of texts it rejects, and orders
-the rules by rejections per cost; a text that a rule rejects is not looked at by
-the later ones. The order changes the cost, never the verdict.
+measures what each count costs and which texts each rule rejects, and orders the rules
+greedily by rejections per cost among the texts still left: a count that an earlier rule
+needs too is free by then. A text that a rule rejects is not looked at by the later ones.
+The order changes the cost, never the verdict.
 """
 
 from __future__ import annotations
@@ -41,11 +42,19 @@ class Texts:
         return self._known[name]
 
     def take(self, rows: np.ndarray) -> Texts:
-        """The chosen texts, with the counts known so far."""
+        """The chosen texts, with the counts and words known so far."""
         sizes = np.diff(self.offsets)[rows]
         parts = [self.data[a:b] for a, b in zip(self.offsets[rows].tolist(), self.offsets[rows + 1].tolist(), strict=True)]
-        out = Texts(np.concatenate(parts) if parts else self.data[:0], np.append(0, np.cumsum(sizes)))
+        offsets = np.append(0, np.cumsum(sizes))
+        out = Texts(np.concatenate(parts) if parts else self.data[:0], offsets)
         out._known = {k: v[rows] for k, v in self._known.items() if k != "words"}
+        words = self._known.get("words")
+        if words is not None:
+            counts = words.counts()[rows]
+            first = np.append(0, np.cumsum(counts))
+            at = np.repeat(words.first[rows] - first[:-1], counts) + np.arange(first[-1])
+            moved = np.repeat(offsets[:-1] - self.offsets[rows], counts)
+            out._known["words"] = Words(words.start[at] + moved, words.end[at] + moved, words.hash[at], first)
         return out
 
     def _count(self, codes: np.ndarray) -> np.ndarray:
@@ -119,56 +128,96 @@ class Texts:
 
 @dataclass(frozen=True)
 class Rule:
-    """``rejects`` maps Texts to a flag for each text; ``name`` labels it in reports."""
+    """``rejects`` maps Texts to a flag for each text; ``name`` labels it in reports; ``counts`` are what it looks at."""
 
     name: str
     rejects: Callable[[Texts], np.ndarray] = field(compare=False)
+    counts: tuple[str, ...] = ()
 
 
-def _more(a: str, times_a: int, times_b: int, b: str) -> Callable[[Texts], np.ndarray]:
-    return lambda t: times_a * t.get(a) > times_b * t.get(b)
+def _more(name: str, a: str, times_a: int, times_b: int, b: str) -> Rule:
+    return Rule(name, lambda t: times_a * t.get(a) > times_b * t.get(b), (a, b))
 
 
 #: Production thresholds. Ratios are compared as integers, so SQL decides alike.
 RULES = (
-    Rule("symbols", _more("n_symbols", 100, 25, "n_words")),
-    Rule("repeated_lines", _more("n_dup_lines", 100, 40, "n_lines")),
-    Rule("shouting", _more("n_upper", 100, 50, "n_letters")),
-    Rule("exclamations", _more("n_bangs", 100, 30, "n_words")),
-    Rule("few_words_with_letters", lambda t: 100 * t.get("n_wordlike") < 60 * t.get("n_words")),
-    Rule("short_words", lambda t: t.get("word_chars") < 2 * t.get("n_words")),
-    Rule("long_words", _more("word_chars", 1, 20, "n_words")),
+    _more("symbols", "n_symbols", 100, 25, "n_words"),
+    _more("repeated_lines", "n_dup_lines", 100, 40, "n_lines"),
+    _more("shouting", "n_upper", 100, 50, "n_letters"),
+    _more("exclamations", "n_bangs", 100, 30, "n_words"),
+    Rule("few_words_with_letters", lambda t: 100 * t.get("n_wordlike") < 60 * t.get("n_words"), ("n_wordlike", "n_words")),
+    Rule("short_words", lambda t: t.get("word_chars") < 2 * t.get("n_words"), ("word_chars", "n_words")),
+    _more("long_words", "word_chars", 1, 20, "n_words"),
 )
 #: Rules that the contract fixes: too few words, or more than half of the words in repeated windows.
 BASE = (
-    Rule("few_words", lambda t: t.get("n_words") < 50),
-    Rule("repetition", _more("n_repeat_words", 100, 50, "n_words")),
+    Rule("few_words", lambda t: t.get("n_words") < 50, ("n_words",)),
+    _more("repetition", "n_repeat_words", 100, 50, "n_words"),
 )
-SAMPLE_ROWS = 1000
+#: The sample that the order is fitted on: texts, and bytes of text; it never decides a verdict.
+SAMPLE_ROWS, SAMPLE_BYTES = 2000, 16 << 20
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
+#: What a count is made from, itself counted once.
+_NEEDS = {"n_words": ("words",), "n_lines": ("lines",), "n_dup_lines": ("lines",), "lines": ("words",), "n_repeat_words": ("words",), "n_wordlike": ("words",)}
+
+
+def _with_needs(counts) -> list[str]:
+    """Counts and what they are made from, the latter first."""
+    out: dict[str, None] = {}
+    for c in counts:
+        out |= dict.fromkeys([*_with_needs(_NEEDS.get(c, ())), c])
+    return list(out)
+
+
+def sample_texts(docs: DataFrame, text_col: str = "text", rows: int = SAMPLE_ROWS, size: int = SAMPLE_BYTES) -> list[str | None]:
+    """Texts at random: of those with the least random numbers as many as ``rows`` and ``size`` bytes allow."""
+    drawn = docs.select(F.col(text_col).cast("string").alias("text"), F.rand(17).alias("r"), F.coalesce(F.octet_length(text_col), F.lit(0)).alias("size"))
+    # Numbers and sizes first: a text is read once it is known to be in the sample.
+    least = drawn.select("r", "size").orderBy("r").limit(rows).collect()
+    total, last = 0, None
+    for r in least:
+        total += r.size
+        if total > size and last is not None:
+            break
+        last = r.r
+    if last is None:
+        return []
+    return [r.text for r in drawn.where(F.col("r") <= last).select("text").take(rows)]
 
 
 class Cascade:
     """An ordered set of rules. Nulls count as empty texts; an empty text fails the base rules."""
 
-    def __init__(self, rules=RULES, report: list[dict] | None = None):
+    def __init__(self, rules=(*BASE, *RULES), report: list[dict] | None = None):
         self.rules, self.report = tuple(rules), report or []
 
     @classmethod
-    def fitted(cls, docs: DataFrame, text_col: str = "text", rules=RULES, rows: int = SAMPLE_ROWS) -> Cascade:
-        """Order ``rules`` by rejections per second, each measured alone on a sample of at most ``rows`` texts."""
-        # take() reads partitions until it has enough, and moves no more than that.
-        sample = pa.array([r.text for r in docs.select(F.col(text_col).cast("string").alias("text")).take(rows)], pa.string())
-        slices = list(text_slices(sample)) if len(sample) else []
-        report = []
-        for rule in rules:
-            began, rejected = time.perf_counter(), 0
-            for _, _, data, offsets in slices:
-                rejected += int(rule.rejects(Texts(data, offsets)).sum())
-            cost = max(time.perf_counter() - began, 1e-6)
-            report.append({"rule": rule.name, "seconds": cost, "rejected": rejected, "of": len(sample)})
-        rank = sorted(range(len(rules)), key=lambda i: (-(report[i]["rejected"] + 0.5) / report[i]["seconds"], i))
-        return cls([rules[i] for i in rank], [report[i] for i in rank])
+    def fitted(cls, docs: DataFrame, text_col: str = "text", rules=(*BASE, *RULES), rows: int = SAMPLE_ROWS) -> Cascade:
+        """Order ``rules`` on a random sample of at most ``rows`` texts and SAMPLE_BYTES.
+
+        Repeatedly the rule with the most rejections per second among the texts left goes
+        next; its seconds are those of the counts it needs and no chosen rule has made.
+        """
+        sample = pa.array(sample_texts(docs, text_col, rows), pa.string())
+        seconds: dict[str, float] = {}
+        bad = [np.zeros(0, bool) for _ in rules]
+        for _, _, data, offsets in text_slices(sample) if len(sample) else []:
+            texts = Texts(data, offsets)
+            for c in _with_needs(c for r in rules for c in r.counts):
+                began = time.perf_counter()
+                texts.get(c)
+                seconds[c] = seconds.get(c, 0.0) + time.perf_counter() - began
+            bad = [np.append(b, r.rejects(texts)) for b, r in zip(bad, rules, strict=True)]
+        left, made, order, report = np.ones(len(sample), bool), set(), [], []
+        while len(order) < len(rules):
+            cost = {i: sum(seconds.get(c, 0.0) for c in _with_needs(rules[i].counts) if c not in made) + 1e-6 * max(len(sample), 1) for i in range(len(rules)) if i not in order}
+            hits = {i: int((bad[i] & left).sum()) for i in cost} if len(sample) else dict.fromkeys(cost, 0)
+            best = min(cost, key=lambda i: (-(hits[i] + 0.5) / cost[i], i))
+            report.append({"rule": rules[best].name, "seconds": cost[best], "rejected": hits[best], "of": int(left.sum())})
+            order.append(best)
+            made.update(_with_needs(rules[best].counts))
+            left = left & ~bad[best] if len(sample) else left
+        return cls([rules[i] for i in order], report)
 
     def failed(self, texts: Texts) -> np.ndarray:
         """The position of the rule that rejects each text, or -1; later rules see only what is left."""
@@ -185,40 +234,41 @@ class Cascade:
         return out
 
     def annotate(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-        """One row for each document: doc_id, the base counts, base_failed, failed_rule and kept."""
+        """One row for each row of ``docs``, repeated ones each: doc_id, the base counts, base_failed, failed_rule (the first that rejects) and kept.
+
+        The five counts of the report are made for every text; the rules use them.
+        """
         names = [r.name for r in self.rules]
 
         def run(batches):
             for batch in batches:
                 for lo, hi, data, offsets in text_slices(batch.column(1)):
                     texts = Texts(data, offsets)
+                    counts = [pa.array(texts.get(c), pa.int64()) for c in COUNTS]
                     base = np.zeros(len(texts), bool)
                     for rule in BASE:
                         base |= rule.rejects(texts)
-                    counts = [pa.array(texts.get(c), pa.int64()) for c in COUNTS]
-                    failed = np.full(len(texts), -1)
-                    alive = np.flatnonzero(~base)
-                    failed[alive] = self.failed(texts.take(alive))
-                    label = pa.array(["base" if b else names[f] if f >= 0 else None for b, f in zip(base.tolist(), failed.tolist(), strict=True)], pa.string())
-                    yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), *counts, pa.array(base), label, pa.array(~base & (failed < 0))], ["doc_id", *COUNTS, "base_failed", "failed_rule", "kept"])
+                    failed = self.failed(texts)
+                    label = pa.array([names[f] if f >= 0 else None for f in failed.tolist()], pa.string())
+                    yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), *counts, pa.array(base), label, pa.array(failed < 0)], ["doc_id", *COUNTS, "base_failed", "failed_rule", "kept"])
 
         rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
         return rows.mapInArrow(run, "doc_id long, " + ", ".join(f"{c} long" for c in COUNTS) + ", base_failed boolean, failed_rule string, kept boolean")
 
     def keep(self, docs: DataFrame, text_col: str = "text") -> DataFrame:
-        """The documents that pass, with all their columns."""
+        """The documents that pass all rules, with all their columns; each row is judged by its own text, repeated ones alike."""
         at = docs.columns.index(text_col)
-        rules = Cascade([*self.rules, *BASE])
 
         def run(batches):
             for batch in batches:
                 for lo, hi, data, offsets in text_slices(batch.column(at)):
-                    yield batch.slice(lo, hi - lo).filter(pa.array(rules.failed(Texts(data, offsets)) < 0))
+                    yield batch.slice(lo, hi - lo).filter(pa.array(self.failed(Texts(data, offsets)) < 0))
 
         return docs.mapInArrow(run, docs.schema)
 
 
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts and verdicts of all documents; a null text is an empty one and fails, an empty table gives no rows."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     return Cascade.fitted(docs).annotate(docs).drop("failed_rule")
 

@@ -3,9 +3,10 @@
 All of it is DataFrame expressions. URLs that a rule decides are the labelled ones:
 four fifths of them train a smoothed variable-order Markov model for each verdict,
 one fifth calibrates the cut on the length-normalised log-likelihood difference.
-The models know characters after contexts of up to two characters over a folded
-alphabet, so a model table has at most (number of symbols) ** 3 rows whatever the
-input; that bound is what lets it be broadcast.
+A character is predicted from the longest context before it that is known, up to
+ORDER characters. A context of two or more is known if it makes up one in CONTEXTS of
+all characters, so at most CONTEXTS of each length are, whatever the input; the model
+table has at most MODEL_ROWS rows, and that bound is what lets it be broadcast.
 """
 
 from __future__ import annotations
@@ -15,11 +16,16 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ordtree.llm.scratch import stored
+
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Every other character counts as `~`; `^` pads the front and `$` ends a URL.
 FOLD = r"[^a-z0-9./_-]"
 SYMBOLS = 26 + 10 + 4 + 3
-MODEL_ROWS = SYMBOLS**3
+#: The longest context, and how many contexts of each length beyond one character can be known.
+ORDER, CONTEXTS = 4, 2048
+LEAST = 8
+MODEL_ROWS = SYMBOLS + SYMBOLS**2 + (ORDER - 1) * CONTEXTS * SYMBOLS
 BIN = 0.02
 RANGE = 20.0
 
@@ -69,49 +75,66 @@ def rule_of(host: Column, path: Column, rules=RULES) -> tuple[Column, Column]:
 
 
 def _grams(urls: DataFrame, *keep: str) -> DataFrame:
-    """One row for each character of ``body``: its context of two (`two`), of one (`one`), and itself (`ch`)."""
-    padded = F.concat(F.lit("^^"), F.regexp_replace(F.translate("body", UPPER, LOWER), FOLD, "~"), F.lit("$"))
-    at = urls.withColumn("padded", padded).select(*keep, "padded", F.explode(F.sequence(F.lit(3), F.length("padded"))).alias("at"))
-    return at.select(*keep, F.expr("substring(padded, at - 2, 3)").alias("gram"), (F.col("at") == 3).alias("begins"))
+    """One row for each character of ``body``: ``gram``, the ORDER characters before it and itself."""
+    padded = F.concat(F.lit("^" * ORDER), F.regexp_replace(F.translate("body", UPPER, LOWER), FOLD, "~"), F.lit("$"))
+    at = urls.withColumn("padded", padded).select(*keep, "padded", F.explode(F.sequence(F.lit(ORDER + 1), F.length("padded"))).alias("at"))
+    return at.select(*keep, F.expr(f"substring(padded, at - {ORDER}, {ORDER + 1})").alias("gram"), (F.col("at") == ORDER + 1).alias("begins"))
+
+
+SIDES = ("good", "bad")
 
 
 def fit(urls: DataFrame) -> DataFrame:
-    """(gram, ratio) for every gram of ``urls`` (columns body, verdict, fold): its log-likelihood difference.
+    """(gram, ratio): the log-likelihood difference of a gram's last character after the rest of it (columns body, verdict, fold).
 
-    Orders are interpolated by Witten and Bell's rule down to a uniform distribution, so
-    a character never seen in a verdict's URLs has a probability too. ``fold`` 0 is
-    left out of the counts (it calibrates); URLs without a verdict add grams only.
+    Each known context blends its counts with the next shorter one's prediction by Witten
+    and Bell's rule, down to a uniform distribution, so a character never seen in a
+    verdict's URLs has a probability too. Known contexts come with every symbol. ``fold``
+    0 is left out of the counts (it calibrates); so are URLs without a verdict.
     """
-    learns = F.col("fold") != 0
-    counted = _grams(urls, "verdict", "fold").groupBy("gram").agg(
-        F.sum(F.when(learns & (F.col("verdict") == "allow"), 1).otherwise(0)).alias("good"),
-        F.sum(F.when(learns & (F.col("verdict") == "block"), 1).otherwise(0)).alias("bad"),
-    )
-    tri = counted.select("gram", F.substring("gram", 1, 2).alias("two"), F.substring("gram", 2, 1).alias("one"), F.substring("gram", 3, 1).alias("ch"), "good", "bad")
-    out = tri
-    sides = ("good", "bad")
-    seen = lambda c: F.sum((F.col(c) > 0).cast("int"))
-    pair = tri.groupBy("one", "ch").agg(*(F.sum(c).alias(c) for c in sides))
-    single = tri.groupBy("ch").agg(*(F.sum(c).alias(c) for c in sides))
-    total = single.agg(*(F.sum(c).alias(f"n_{c}") for c in sides), *(seen(c).alias(f"t_{c}") for c in sides))
-    # The one row of totals is broadcast to stand beside every character.
-    zero = single.withColumn("k", F.lit(1)).join(F.broadcast(total.withColumn("k", F.lit(1))), "k")
-    zero = zero.select("ch", *(((F.col(c) + F.col(f"t_{c}") / SYMBOLS) / F.greatest(F.col(f"n_{c}") + F.col(f"t_{c}"), F.lit(1))).alias(f"p0_{c}") for c in sides))
-    ctx1 = pair.groupBy("one").agg(*(F.sum(c).alias(f"n_{c}") for c in sides), *(seen(c).alias(f"t_{c}") for c in sides))
-    first = pair.join(F.broadcast(ctx1), "one").join(F.broadcast(zero), "ch").select("one", "ch", *(_blend(c, f"p0_{c}").alias(f"p1_{c}") for c in sides))
-    ctx2 = tri.groupBy("two").agg(*(F.sum(c).alias(f"n_{c}") for c in sides), *(seen(c).alias(f"t_{c}") for c in sides))
-    out = tri.join(F.broadcast(ctx2), "two").join(F.broadcast(first), ["one", "ch"])
-    return out.select("gram", F.round(F.log(_blend("good", "p1_good")) - F.log(_blend("bad", "p1_bad")), 9).alias("ratio"))
-
-
-def _blend(count: str, lower: str) -> Column:
-    n, t = F.col(f"n_{count}"), F.col(f"t_{count}")
-    floor = F.when(F.col(lower) > 0, F.col(lower)).otherwise(1.0 / SYMBOLS)
-    return F.when(n + t > 0, (F.col(count) + t * floor) / (n + t)).otherwise(floor)
+    learns = (F.col("fold") != 0) & F.col("verdict").isNotNull()
+    side = lambda v: F.sum((F.col("verdict") == v).cast("int"))
+    seen = _grams(urls.where(learns), "verdict").groupBy("gram").agg(side("allow").alias("good"), side("block").alias("bad"))
+    # Contexts of every length from the one table of grams; the empty context is known always.
+    lengths = F.explode(F.sequence(F.lit(0), F.lit(ORDER))).alias("k")
+    grams = seen.select("good", "bad", "gram", lengths).select("k", F.expr(f"substring(gram, {ORDER + 1} - k, k)").alias("ctx"), F.expr(f"substring(gram, {ORDER + 1}, 1)").alias("ch"), "good", "bad")
+    grams = grams.groupBy("k", "ctx", "ch").agg(*(F.sum(c).alias(c) for c in SIDES))
+    contexts = grams.groupBy("k", "ctx").agg(*(F.sum(c).alias(f"n_{c}") for c in SIDES), *(F.sum((F.col(c) > 0).cast("int")).alias(f"t_{c}") for c in SIDES))
+    # The one row of the empty context holds the number of all characters; it is broadcast to stand beside every context.
+    total = contexts.where("k = 0").select((F.col("n_good") + F.col("n_bad")).alias("total"))
+    often = F.col("n_good") + F.col("n_bad") >= F.greatest(F.lit(LEAST), F.ceil(F.col("total") / CONTEXTS))
+    known = contexts.withColumn("one", F.lit(1)).join(F.broadcast(total.withColumn("one", F.lit(1))), "one").where((F.col("k") < 2) | often).drop("one", "total")
+    symbols = grams.where("k = 0").select("ch")
+    below = symbols.select(F.lit("").alias("ctx"), "ch", *(F.lit(1.0 / SYMBOLS).alias(f"p_{c}") for c in SIDES))
+    out = None
+    for k in range(ORDER + 1):
+        mine = known.where(F.col("k") == k).drop("k")
+        # Every symbol after every known context of this length, with the shorter context's prediction.
+        shorter = F.expr(f"substring(ctx, 2, {max(k - 1, 0)})")
+        level = mine.withColumn("_short", shorter).join(F.broadcast(below.select(F.col("ctx").alias("_short"), "ch", *(F.col(f"p_{c}").alias(f"q_{c}") for c in SIDES))), "_short")
+        level = level.join(grams.where(F.col("k") == k).drop("k"), ["ctx", "ch"], "left")
+        below = level.select("ctx", "ch", *(_blend(c).alias(f"p_{c}") for c in SIDES))
+        one = below.select(F.concat("ctx", "ch").alias("gram"), F.round(F.log("p_good") - F.log("p_bad"), 9).alias("ratio"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _blend(side: str) -> Column:
+    n, t, q = F.col(f"n_{side}"), F.col(f"t_{side}"), F.col(f"q_{side}")
+    return F.when(n + t > 0, (F.coalesce(side, F.lit(0)) + t * q) / (n + t)).otherwise(q)
+
+
+def ratios(grams: DataFrame, model: DataFrame) -> DataFrame:
+    """``grams`` with ``ratio``: the model's for the longest known context of each, 0 for a symbol that no model knows."""
+    held = grams
+    for k in range(ORDER, -1, -1):
+        own = model.where(F.length("gram") == k + 1).select(F.col("gram").alias(f"g{k}"), F.col("ratio").alias(f"r{k}"))
+        held = held.withColumn(f"g{k}", F.expr(f"substring(gram, {ORDER + 1 - k}, {k + 1})")).join(F.broadcast(own), f"g{k}", "left")
+    return held.withColumn("ratio", F.coalesce(*(f"r{k}" for k in range(ORDER, -1, -1)), F.lit(0.0))).drop(*(x for k in range(ORDER + 1) for x in (f"g{k}", f"r{k}")))
 
 
 def judge(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules=RULES) -> DataFrame:
-    """page_id, host, path, rule, verdict, score of every row.
+    """page_id, host, path, rule, verdict, score of every row; URLs are read whole, however long.
 
     ``score`` is the mean log-likelihood difference of a character of host and path. A
     null URL, or one without `://`, has an empty host and path and is scored as the
@@ -123,12 +146,13 @@ def judge(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules
     text, verdict = rule_of(F.col("host"), F.col("path"), rules)
     rows = rows.withColumn("rule", text).withColumn("verdict", verdict).withColumn("body", F.concat("host", "path"))
     rows = rows.withColumn("fold", F.pmod(F.xxhash64("body"), F.lit(5)))
-    model = fit(rows.select("body", "verdict", "fold"))
+    # Stored: five joins read it, each for contexts of one length.
+    model = stored(fit(rows.select("body", "verdict", "fold")), "url-model")
     # A mean doesn't change when equal rows share a group; their number is kept and expanded again.
     keys = ["page_id", "url"]
-    scored = _grams(rows, *keys, "host", "path", "rule", "verdict", "fold").join(F.broadcast(model), "gram", "left")
+    scored = ratios(_grams(rows, *keys, "host", "path", "rule", "verdict", "fold"), model)
     scored = scored.groupBy(*keys).agg(
-        F.round(F.avg(F.coalesce("ratio", F.lit(0.0))), 6).alias("score"),
+        F.round(F.avg("ratio"), 6).alias("score"),
         F.sum(F.col("begins").cast("int")).alias("copies"),
         *(F.first(c).alias(c) for c in ("host", "path", "rule", "verdict", "fold")),
     )
@@ -167,4 +191,5 @@ def calibrate(scored: DataFrame) -> DataFrame:
 
 
 def op3_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Host, path, rule, verdict and score of all pages."""
     return judge(spark.read.parquet(f"{sf_dir}/pages.parquet"))

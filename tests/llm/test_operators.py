@@ -102,6 +102,21 @@ def test_op1_round_trip(spark, odd):
     assert tokenfile.find_tokens(spark, path, [7])[7].tolist() == dict(want)[7]
 
 
+def test_op1_empty_table_and_hot_ids(spark, none, monkeypatch):
+    path = fresh_path(spark, "tokens")
+    tokenfile.write_tokens(none, _tokenizer_assets.path("byte_bpe_50k.json"), path)
+    assert tokenfile.read_tokens(spark, path).count() == 0 and tokenfile.find_tokens(spark, path, [1]) == {}
+    monkeypatch.setattr(tokenfile, "PARTITION_BYTES", 2000)
+    docs = spark.createDataFrame([(None if i % 2 else 5, f"text number {i} " * 9) for i in range(200)] + [(9, "nine")], "doc_id long, text string")
+    path = fresh_path(spark, "tokens")
+    shards = tokenfile.write_tokens(docs, _tokenizer_assets.path("byte_bpe_50k.json"), path).collect()
+    assert len(shards) > 4 and max(r.n_docs for r in shards) < 150
+    got = tokenfile.read_tokens(spark, path).orderBy("start").collect()
+    assert [r.doc_id for r in got] == [None] * 100 + [5] * 100 + [9]
+    assert [r.start for r in got] == [0, *np.cumsum([len(r.ids) for r in got])[:-1]]
+    assert list(tokenfile.find_tokens(spark, path, [9])) == [9]
+
+
 def test_op1_frames_are_independent():
     import zstandard
 
@@ -172,6 +187,26 @@ def test_op2_near_copies_in_blocks(spark):
         assert got == brute_classes(rows)
 
 
+def test_op2_equal_top_halves_are_different_sets():
+    """Sets of different chunks whose signatures agree in half of their bits still count each other's shingles as shared."""
+    rows = []
+    for chunk, sign in ((0, (5, 1)), (1, (5, 2))):
+        c = ngram_join._Chunk(chunk, 1)
+        c.ids, c.sizes, c.signs, c.unique = [chunk], [3], [sign], [0]
+        c.known, c.sets, c.n = {sign: 0}, [np.array([10, 20, 30 + chunk], np.uint64)], 3
+        rows += [r for r in c.rows() if r[0] >= 0]
+    out = ngram_join._count_bucket(pd.DataFrame(rows, columns=["bucket", "chunk", "payload"]))
+    assert {c: np.frombuffer(p, "<i4").tolist() for c, p in zip(out["chunk"], out["payload"], strict=True)} == {0: [0, 2], 1: [0, 2]}
+
+
+def test_op2_rows_without_or_with_repeated_ids(spark):
+    text = " ".join(f"w{i}" for i in range(40))
+    rows = [(1, text), (1, text), (None, text), (None, text + " end"), (None, "other words stand here and are long enough"), (None, "other words stand here and are long enough"), (2, ""), (2, ""), (None, None), (3, "alone"), (3, "apart")]
+    docs = spark.createDataFrame([(*r, "x") for r in rows], "doc_id long, text string, _row string")
+    kept = sorted((str(r.doc_id), r.text or "") for r in ngram_join.keep_first(docs).collect())
+    assert kept == sorted([("1", text), ("None", "other words stand here and are long enough"), ("2", ""), ("2", ""), ("None", ""), ("3", "alone")])
+
+
 def test_op2_keeps_one_of_each(spark, odd):
     docs, rows = odd
     kept = ngram_join.keep_first(docs)
@@ -195,6 +230,63 @@ def test_op3_rules_and_hosts(spark):
     assert urls.judge(spark.createDataFrame([], "page_id long, url string")).count() == 0
 
 
+def test_op3_ratios_against_brute_force(spark, monkeypatch):
+    """Counts of all contexts, the known ones, the blend down the shorter contexts, and each URL's mean, with plain loops."""
+    monkeypatch.setattr(urls, "CONTEXTS", 40)
+    monkeypatch.setattr(urls, "LEAST", 2)
+    random.seed(5)
+    rows = []
+    for i in range(150):
+        host = random.choice(["a.net", "b.net", "c.org", "d.org", "e.com"])
+        rows.append((i, f"http://{host}/{'fr/' if host.endswith('org') else ''}{''.join(random.choice('abcX%') for _ in range(random.randint(0, 9)))}"))
+    rows += [(200, "http://q.com/" + "abc/" * 5000), (201, None), (202, "nothing")]
+    df = spark.createDataFrame(rows, "page_id long, url string")
+    got = {r.page_id: r for r in urls.judge(df).collect()}
+    body = {k: got[k].host + got[k].path for k, _ in rows}
+    fold = {r.b: r.f for r in spark.createDataFrame([(b,) for b in set(body.values())], "b string").select("b", F.pmod(F.xxhash64("b"), F.lit(5)).alias("f")).collect()}
+    padded = {k: "^" * urls.ORDER + re.sub(urls.FOLD, "~", b.lower()) + "$" for k, b in body.items()}
+    ruled = {k: urls_verdict(got[k].rule) for k, _ in rows if got[k].rule}
+    count = {v: Counter() for v in ("allow", "block")}
+    for k, verdict in ruled.items():
+        if fold[body[k]]:
+            p = padded[k]
+            for i in range(urls.ORDER, len(p)):
+                for n in range(urls.ORDER + 1):
+                    count[verdict][p[i - n : i], p[i]] += 1
+    symbols = {c for v in count.values() for ctx, c in v if not ctx}
+    total = sum(n for v in count.values() for (ctx, _), n in v.items() if not ctx)
+    size = Counter()
+    for v in count.values():
+        for (ctx, _), n in v.items():
+            size[ctx] += n
+    known = {c for c, n in size.items() if len(c) < 2 or n >= max(2, -(-total // 40))}
+    assert {len(c) for c in known} >= {0, 1, 2, 3}
+
+    def prob(v, ctx, ch):
+        lower = prob(v, ctx[1:], ch) if ctx else 1 / urls.SYMBOLS
+        own = {c: n for (x, c), n in count[v].items() if x == ctx}
+        n, t = sum(own.values()), len(own)
+        return (own.get(ch, 0) + t * lower) / (n + t) if n else lower
+
+    cache = {}
+
+    def ratio(p, i):
+        if p[i] not in symbols:
+            return 0.0
+        ctx = next(p[i - n : i] for n in range(urls.ORDER, -1, -1) if p[i - n : i] in known)
+        if (ctx, p[i]) not in cache:
+            cache[ctx, p[i]] = np.log(prob("allow", ctx, p[i])) - np.log(prob("block", ctx, p[i]))
+        return cache[ctx, p[i]]
+
+    for k, p in padded.items():
+        want = np.mean([ratio(p, i) for i in range(urls.ORDER, len(p))])
+        assert abs(got[k].score - want) < 2e-6, (k, p[:50])
+
+
+def urls_verdict(rule):
+    return next(r.verdict for r in urls.RULES if r.text == rule)
+
+
 def test_op3_model_separates(spark):
     good, bad = [f"http://s{i}.org/fr/abcab{i}" for i in range(60)], [f"http://s{i}.net/xyzxy{i}" for i in range(60)]
     rest = [f"http://q{i}.com/abcab{i}" for i in range(20)] + [f"http://q{i}.com/xyzxy{i}" for i in range(20)]
@@ -231,6 +323,52 @@ def test_op4_learns_and_generalises(spark):
     assert all(bool(h) == (zlib.crc32(str(int(d)).encode()) % 3 == 1) for d, h in zip(got.doc_id, got.held_out, strict=True) if pd.notna(d))
 
 
+def test_op4_features_against_brute_force():
+    random.seed(15)
+    parts = ["you", "rude", "VILE", "ok", "r0de", "y0u", "!", "?", "...", "du", "Kala", "$", "ru", "rudeness", "\n", "é", "a1b"]
+    texts = ["", "!!", "rude", *[" ".join(random.choice(parts) for _ in range(random.randint(1, 25))) for _ in range(60)]]
+    odds = {"rude": 2.0, "vile": 3.0, "rode": 1.7}
+    hashes = {w: int(toxicity._word_hashes([w])[0]) for w in odds}
+    order = sorted(odds, key=lambda w: hashes[w])
+    lexicon = toxicity.Lexicon(np.array([hashes[w] for w in order], np.uint64), np.array([odds[w] for w in order]))
+    ((_, _, data, offsets),) = textops.text_slices(pa.array(texts))
+    got = toxicity.features(lexicon, data, offsets)
+    at = {n: i for i, n in enumerate(toxicity.FEATURES)}
+    for i, t in enumerate(texts):
+        w = ALNUM_WORDS.findall(low(t))
+        n = max(len(w), 1)
+        hits = [x for x in w if x in odds]
+        person = [x in toxicity.SECOND_PERSON for x in w]
+        near = sum(x in odds and any(person[max(0, j - toxicity.NEAR) : j]) or x in odds and any(person[j + 1 : j + 1 + toxicity.NEAR]) for j, x in enumerate(w))
+        letters = len(re.findall("[A-Za-z]", t))
+        want = {
+            "log_words": np.log1p(len(w)), "word_hits": len(hits), "word_density": 100 * len(hits) / n, "word_odds": sum(odds[x] for x in hits), "prefix_hits": 0, "best": max([odds[x] for x in hits], default=0), "distinct": len(set(hits)),
+            "near_you": near, "you_density": 100 * sum(person) / n, "capitals": len(re.findall("[A-Z]", t)) / max(letters, 1), "bangs": 100 * t.count("!") / n, "questions": 100 * t.count("?") / n, "symbols": 100 * len(re.findall(r"[#*$%&|<>]", t)) / n,
+            "punctuation": len(re.findall(r"[!-/:-@\[-`{-~]", t)) / max(len(t.encode()), 1),
+        }
+        for name, value in want.items():
+            assert abs(got[i, at[name]] - value) < 1e-9, (t, name)
+
+
+def test_op4_ties_and_rare_toxic_words(spark):
+    """Equal texts score alike, and a toxic word of few texts isn't crowded out by frequent words of toxic texts."""
+    random.seed(16)
+    filler = ["".join(random.choice("bcdfgaeiou") for _ in range(7)) for _ in range(3000)]
+    rows, labels = [], []
+    for i in range(1600):
+        toxic = i % 4 == 0
+        words = random.sample(filler, 60) + (["zzvile"] if toxic and i % 16 else ["qqodd"] if toxic else [])
+        rows.append((i, " ".join(words)))
+        labels.append((i, 0, int(toxic)))
+    rows += [(9000 + k, "you qqodd " + " ".join(filler[:40])) for k in range(3)]
+    docs, known = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, quality int, toxic int")
+    model = toxicity.fit(docs, known)
+    for w in ("zzvile", "qqodd"):
+        assert model.lexicon.look(toxicity._word_hashes([w]))[0] > 0, w
+    same = {r.score for r in toxicity.score(docs, model).where("doc_id >= 9000").collect()}
+    assert len(same) == 1
+
+
 def test_op4_without_labels(spark, odd, none):
     docs, _ = odd
     empty = spark.createDataFrame([], "doc_id long, quality int, toxic int")
@@ -274,9 +412,34 @@ def test_op5_counts_and_order(spark, odd):
 
 def test_op5_orders_by_rejections_per_cost(spark):
     docs = spark.createDataFrame([(i, "word " * 60 + ("*** " * 60 if i % 2 else "")) for i in range(40)], "doc_id long, text string")
-    report = quality.Cascade.fitted(docs).report
-    gain = [(r["rejected"] + 0.5) / r["seconds"] for r in report]
-    assert gain == sorted(gain, reverse=True)
+    cascade = quality.Cascade.fitted(docs)
+    names = [r["rule"] for r in cascade.report]
+    assert sorted(names) == sorted(r.name for r in (*quality.BASE, *quality.RULES)) == sorted(r.name for r in cascade.rules)
+    # Half of the texts have too many symbols; rules that reject none come behind.
+    first = next(r for r in cascade.report if r["rule"] == "symbols")
+    assert first["rejected"] + sum(r["rejected"] for r in cascade.report if r["rule"] == "repetition") >= 20
+    assert names.index("shouting") > min(names.index("symbols"), names.index("repetition"))
+
+
+def test_op5_chosen_texts_keep_their_words():
+    texts = ["one two  three", "", "a a a b", "é ü x", "last one"]
+    ((_, _, data, offsets),) = textops.text_slices(pa.array(texts))
+    whole = quality.Texts(data, offsets)
+    whole.get("words")
+    rows = np.array([0, 2, 4])
+    kept = whole.take(rows)
+    assert "words" in kept._known
+    fresh = quality.Texts(kept.data, kept.offsets)
+    for c in (*quality.COUNTS, "n_wordlike", "n_lines"):
+        assert kept.get(c).tolist() == fresh.get(c).tolist(), c
+
+
+def test_op5_sample_is_random_and_bounded(spark):
+    docs = spark.range(4000).select(F.col("id").alias("doc_id"), F.concat(F.lit("t"), F.col("id")).alias("text")).repartition(8, "doc_id")
+    got = [int(t[1:]) for t in quality.sample_texts(docs, rows=200)]
+    assert len(got) == 200 and len(set(got)) == 200 and max(got) - min(got) > 2000
+    assert sum(len(t) for t in quality.sample_texts(docs, rows=200, size=100)) <= 100
+    assert quality.sample_texts(docs.limit(0)) == []
 
 
 def test_op6_counts_base_and_normalisation(spark, odd, none):
@@ -298,17 +461,59 @@ def test_op6_classes_sum_to_one_and_training_helps():
     model = lm.Model.initial(p, 8)
     before = rng.integers(0, k, 20_000)
     triples = ((before + 1) % k, before, rng.integers(0, k, 20_000))
-    score = lambda m: np.mean([m.tables()[0][triples[1], triples[0]] + m.tables()[1][triples[2], triples[0]] - m.tables()[2][triples[1], triples[2]]])
+    score = lambda m: np.mean(m.parts(*triples) - m.normalisers()[triples[1], triples[2]])
     state: dict = {}
     first = score(model)
     for _ in range(15):
         model.train(triples, np.ones(20_000, int), p, rng, state)
     assert score(model) > first + 0.5
-    near, far, z = model.tables()
-    total = np.exp(near[3] + far[5] - z[3, 5]).sum()
+    every = np.arange(k)
+    total = np.exp(model.parts(every, np.full(k, 3), np.full(k, 5)) - model.normalisers()[3, 5]).sum()
     assert abs(total - 1) < 1e-3
 
 
+def test_op6_scores_sum_to_one_over_words_and_match_brute_force(spark):
+    """A text's score put together token by token from the model, and the probabilities of all next tokens."""
+    random.seed(12)
+    vocabulary = [f"w{i}" for i in range(30)] + ["rare"]
+    rows = [(i, " ".join(random.choice(vocabulary[:30]) for _ in range(20)) + (" rare" if i == 3 else "")) for i in range(60)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    keyed = docs.select("doc_id", "text", lm.held_out(F.col("doc_id")).alias("held_out"))
+    counts = lm.count_words(keyed).cache()
+    vocab = lm.vocabulary(counts, keyed.where("NOT held_out").count(), frequent=8)
+    model = lm.train(keyed, vocab)
+    z, k = model.normalisers(), vocab.classes
+    held = {i: zlib.crc32(str(i).encode()) % 10 == 0 for i, _ in rows}
+    seen = Counter(w for i, t in rows if not held[i] for w in t.split())
+
+    def classes(text):
+        ((_, _, data, offsets),) = textops.text_slices(pa.array([text]))
+        return lm.classify(vocab, data, textops.split_words(data, offsets, textops.BLANK, lower=True))[0].tolist()
+
+    shared = {w: classes(w)[0] for w in vocabulary}
+    members = Counter()
+    tokens = Counter()
+    for w, n in seen.items():
+        members[shared[w]] += 1
+        tokens[shared[w]] += n
+
+    def log_p(w, a, b):
+        c = k - 1 if w is None else shared[w]
+        own = float((model.near[a] + model.far[b]) @ model.out[c] + model.bias[c]) - float(z[a, b])
+        if w is not None and c >= k - 1 - lm.SHARED:
+            own += float(np.log((seen[w] + 0.1) / (tokens[c] + 0.1 * (members[c] + 1))))
+        return own
+
+    total = sum(np.exp(log_p(w, shared["w1"], shared["w2"])) for w in [*vocabulary, None])
+    free = 1 - total  # what is left for words never seen, and for classes without any
+    assert -1e-3 < free < 0.9
+    for i, t in rows[:5]:
+        codes = [k, k, *classes(t), k - 1]
+        want = sum(log_p(w, codes[j + 1], codes[j]) for j, w in enumerate([*t.split(), None])) / np.log(10)
+        flat = lm.score_with(docs.where(F.col("doc_id") == i), counts, vocab, model).first()
+        assert abs(flat.score - want) < 1e-3
+
+
 def test_op7_layouts_and_escapes():
     reg = chat.Registry()
     want = [("user", "hi"), ("assistant", "yo")]
@@ -332,6 +537,24 @@ def test_op7_layouts_and_escapes():
     assert [(r, t) for r, t, _, _ in chat.parse_turns(marked)] == [("user", "</s>[INST] ok [/INST]"), ("assistant", "</s>[INST] ok [/INST]")]
 
 
+def test_op7_unknown_layouts_are_listed(spark):
+    rows = [(1, '{"prompt": "a", "completion": "b"}'), (2, '{"dialog": [{"who": "x", "says": "y"}]}'), (3, "{broken"), (4, None), (5, "[1]"), (2, '{"dialog": [{"who": "x", "says": "z"}]}')]
+    df = spark.createDataFrame(rows, "conv_id long, record string")
+    got = sorted((r.conv_id, tuple(r.paths or ()), r.fingerprint) for r in chat.unmapped(df, "conv_id", "record").collect())
+    print_ = chat.fingerprint(["dialog[].who", "dialog[].says"])
+    assert [g[0] for g in got] == [2, 2, 3, 4, 5] and got[0] == got[1] == (2, ("dialog[].says", "dialog[].who"), print_) and got[2][2] is None
+    empty = df.limit(0)
+    assert chat.unmapped(empty, "conv_id", "record").count() == 0
+    turns = chat.canonical_turns(empty.withColumn("turn", F.lit(0)), "conv_id", ["turn"], "record")
+    assert chat.digest_conversations(chat.format_conversations(turns)).count() == 0
+
+
+def test_op7_clashing_columns(spark):
+    df = spark.createDataFrame([(1, 0, "user", "a", "k", 9, "m"), (1, 1, "assistant", "b", "k", 9, "m")], "conv_id long, turn long, role string, text string, record string, position int, marked string")
+    rows = df.withColumn("record", F.to_json(F.struct("role", "text"), {"ignoreNullFields": "false"}))
+    assert chat.digest_conversations(chat.format_conversations(chat.canonical_turns(rows, "conv_id", ["turn"], "record"))).first().n_turns == 2
+
+
 def test_op7_rows(spark):
     rows = [(1, 1, "assistant", "b"), (1, 0, "user", "a"), (2, 0, None, None), (None, 0, "assistant", "x"), (1, 1, "assistant", "b"), (3, None, "assistant", "z"), (3, 0, "assistant", "")]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").withColumn("record", F.to_json(F.struct("role", "text"), {"ignoreNullFields": "false"}))
@@ -400,6 +623,70 @@ def test_op8_variants_are_one_language(spark):
     assert (got.lang_id == got.lang.str[:2].str.lower()).mean() > 0.98 and got.kept.mean() > 0.98
 
 
+def test_op8_rows_that_share_an_id_are_judged_apart(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet").where("length(text) > 200").select("doc_id", "text", "lang", "source")
+    one = docs.where("lang = 'en'").limit(1).select(F.lit(7).cast("long").alias("doc_id"), "text", "lang", "source")
+    other = docs.where("lang <> 'en'").limit(1)
+    others = other.withColumn("doc_id", F.lit(7).cast("long")).unionByName(other.withColumn("doc_id", F.lit(None).cast("long")))
+    both = docs.where("doc_id <> 7").unionByName(one).unionByName(others)
+    kept = langid.keep_identified(both, accept=["en"]).collect()
+    assert [r.lang for r in kept if r.doc_id == 7] == ["en"] and all(r.doc_id is not None for r in kept)
+
+
+def test_op8_posterior_against_brute_force(spark):
+    """Counts, trust, priors and posterior put together with plain loops, over rows with suffixes and hosts."""
+    random.seed(14)
+    words = {"aa": ["kala", "mora", "tiva"], "bb": ["zunk", "frok", "blat"]}
+    rows = []
+    for i in range(40):
+        lang = ("aa", "bb")[i % 2]
+        rows.append((i, " ".join(random.choice(words[lang]) for _ in range(12)) if i % 7 else "", lang if i % 3 else None, ("x", "y", None)[i % 3], f"h{i % 5}"))
+    df = spark.createDataFrame(rows, "key long, text string, declared string, suffix string, host string")
+    got = {r.key: (r.lang_id, r.confidence) for r in langid.identify(df).collect()}
+    langs = ["aa", "bb"]
+    grams = {}
+    for k, t, *_ in rows:
+        ((_, _, data, offsets),) = textops.text_slices(pa.array([t]))
+        grams[k] = [int(g) for gram, _ in langid._grams(data, offsets) for g in gram]
+    counts = {x: Counter(g for k, _, d, *_ in rows if d == x for g in grams[k]) for x in langs}
+    log = lambda x, g: np.log((counts[x][g] + 0.5) / (sum(counts[x].values()) + 0.5 * langid.GRAMS))
+    text, best = {}, {}
+    for k, *_ in rows:
+        raw = [sum(log(x, g) for g in grams[k]) for x in langs]
+        text[k] = [max(langid.TEMPER * (v - max(raw)), -langid.BOUND) for v in raw]
+        best[k] = None if text[k][0] == text[k][1] else int(np.argmax(text[k]))
+    trust = [[0.1 + (i == j) + sum(d == langs[i] and best[k] == j for k, _, d, *_ in rows) for j in range(2)] for i in range(2)]
+    world = [1.0 + sum(best[k] == j for k, *_ in rows) for j in range(2)]
+    world = [w / sum(world) for w in world]
+    for k, _, d, s, h in rows:
+        count = lambda at, value: [sum(best[r[0]] == j for r in rows if (r[at] or "") == (value or "")) for j in range(2)]
+        suffix, host = count(3, s), count(4, h)
+        host = [n - (best[k] == j) for j, n in enumerate(host)]
+        parent = [(suffix[j] + langid.ALPHA * world[j]) / (sum(suffix) + langid.ALPHA) for j in range(2)]
+        prior = [(host[j] + langid.ALPHA * parent[j]) / (sum(host) + langid.ALPHA) for j in range(2)]
+        said = [np.log(trust[langs.index(d)][j] / sum(trust[i][j] for i in range(2))) if d else 0.0 for j in range(2)]
+        post = np.exp([text[k][j] + said[j] + np.log(prior[j]) for j in range(2)])
+        post /= post.sum()
+        assert got[k][0] == langs[int(post.argmax())] and abs(got[k][1] - post.max()) < 1e-5
+
+
+def test_op8_every_suffix_counts(spark):
+    """Three hundred suffixes of ten pages each; a page without text follows its own suffix."""
+    rows = []
+    for i in range(300):
+        lang, text = (("aa", "kala mora tiva"), ("bb", "zunk frok blat"))[i % 2]
+        rows += [(10 * i + k, text if k else "", lang if k else None, f"s{i:03}", f"h{i}-{k}") for k in range(10)]
+    got = {r.key: r.lang_id for r in langid.identify(spark.createDataFrame(rows, "key long, text string, declared string, suffix string, host string")).collect()}
+    assert all(got[10 * i] == ("aa", "bb")[i % 2] for i in range(300))
+
+
+def test_op8_odd_pages(spark):
+    rows = [(1, None, None, "a"), (2, "http://x.fr/", None, "b"), (3, None, "<html lang='fr'><p>bonjour tout le monde</html>", "c"), (3, "http://y.fr/", "<p>le chat", None), (None, "nothing", "", "d")]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string, suffix string")
+    assert langid.identify(langid.page_evidence(pages)).count() == len(rows)
+    assert langid.identify(langid.page_evidence(pages.limit(0))).count() == 0
+
+
 def test_op8_pages(spark):
     pages = spark.read.parquet(f"{SF}/pages.parquet")
     got = langid.identify(langid.page_evidence(pages)).collect()
