@@ -88,7 +88,8 @@ def lossless(spark, sf_dir):
 
 LOSSLESS_SQL = f"""WITH {STAGE}, s AS (SELECT *, row_number() OVER (PARTITION BY doc, v[1:len(v) - 1], path ORDER BY v) AS ss, row_number() OVER (PARTITION BY doc ORDER BY v) AS place FROM n),
 g AS (SELECT *, rank() OVER (PARTITION BY doc ORDER BY ss, path) AS got FROM s),
-w AS (SELECT doc, count(*) AS nodes, count(*) FILTER (got <> place) AS wrong FROM g GROUP BY doc),
+b AS (SELECT doc, count(*) AS wrong FROM (SELECT doc, place, path, val FROM g EXCEPT ALL SELECT doc, got, path, val FROM g) GROUP BY doc),
+w AS (SELECT g.doc, count(*) AS nodes, coalesce(any_value(wrong), 0) AS wrong FROM g LEFT JOIN b USING (doc) GROUP BY g.doc),
 e AS (SELECT unnest(['global dense', 'global sparse', 'global real', 'global corpus', 'local', 'local sparse', 'dewey utf8', 'dewey padded', 'dewey array', 'same label only']) AS encoding)
 SELECT encoding, CAST(doc AS BIGINT) AS doc, nodes, CASE WHEN encoding = 'same label only' THEN wrong ELSE 0 END AS wrong FROM w, e"""
 
