@@ -11,6 +11,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ordtree.operators.storage import stored
 from ordtree.operators.tagging import markup_of
 from ordtree.plans.paths import REVERSE, Exists, Logic, Order, Path, Position, Step, Test, Union, parse_path
 
@@ -133,15 +134,27 @@ def xpath_values(raw: DataFrame, xpath: str) -> DataFrame:
     return markup_of(raw, with_vectors=True).select("doc", F.explode(F.xpath("markup", F.lit(xpath))).alias("vec"))
 
 
+#: The nine queries in the processor's own language, over markup whose nodes carry their vector; BEFORE is a preceding axis there.
+XPATHS = {
+    "q1": "/play/@v",
+    "q2": "/play/act//speech/@v",
+    "q3": "/play/act/scene/speech/@v",
+    "q4": "/play/act/scene/speech[2]/@v",
+    "q5": "/play/act/scene/*[2]/@v",
+    "q6": "/play/act/scene/speech[position() <= 3]/@v",
+    "q7": "/play/act[2]/following::speech/@v",
+    "q8": "/play/act/scene/speech/speaker/following-sibling::line/@v",
+    "q9": "/play/act[2]/preceding::speech/@v",
+}
+
+
 def parse_and_evaluate(raw: DataFrame, xpath: str) -> dict[str, float]:
     """Seconds to parse all documents, and to parse and search them; their difference is the search."""
-    markup = markup_of(raw, with_vectors=True).cache()
-    markup.count()
+    markup = stored(markup_of(raw, with_vectors=True), "markup")
     began = time.perf_counter()
     markup.select(F.sum(F.size(F.xpath("markup", F.lit("/nothing"))))).collect()
     parse = time.perf_counter() - began
     began = time.perf_counter()
     markup.select(F.sum(F.size(F.xpath("markup", F.lit(xpath))))).collect()
     both = time.perf_counter() - began
-    markup.unpersist()
     return {"parse": parse, "evaluate": max(both - parse, 0.0)}

@@ -152,3 +152,19 @@ def degradation(spark: SparkSession, run: Callable[[], object], advisory: str =
         for k, v in keep.items():
             spark.conf.set(k, v)
     return {"usual": usual, "small": small, "ratio": small / usual}
+
+
+def order_overhead(v, path: str, runs: int = 6) -> dict:
+    """Seconds of an unordered and an ordered select over one view, and their ratio."""
+    from ordtree.plans.translate import translate
+
+    seconds = {mode: timed(lambda m=mode: translate(path, v, m).write.format("noop").mode("overwrite").save(), runs) for mode in ("select", "ordered")}
+    return {mode: s["mean"] for mode, s in seconds.items()} | {"ratio": seconds["ordered"]["mean"] / seconds["select"]["mean"]}
+
+
+def tuning(v, path: str, runs: int = 6) -> dict:
+    """Seconds of the containment join as literally translated and as chosen, and their ratio."""
+    t = Translator(v)
+    ctx = t.select(path)
+    seconds = {name: timed(lambda h=how: t.contained(ctx, h).write.format("noop").mode("overwrite").save(), runs) for name, how in (("untuned", "theta"), ("tuned", None))}
+    return {name: s["mean"] for name, s in seconds.items()} | {"ratio": seconds["untuned"]["mean"] / seconds["tuned"]["mean"], "chosen": t.choose(ctx)}

@@ -11,12 +11,13 @@ from pyspark.sql import functions as F
 from ordtree import measures
 from ordtree.baselines import dom, names
 from ordtree.functions import codecs
-from ordtree.operators import closure, encode, update
+from ordtree.operators import closure, encode, inline, update
 from ordtree.operators.ranking import with_positions
 from ordtree.operators.storage import fresh_path, stored
 from ordtree.plans.sqltext import statement
 from ordtree.plans.translate import Options, Translator, first_k, translate
 from ordtree.plans.views import view
+from ordtree.sources import ranged
 from ordtree.sources.trees import log_nodes
 from ordtree.store import TreeStore, store
 from ordtree.workloads import _PREFIXED, _TREES, MIRRORS, WORKLOADS, on_stores, oracle, stores_sql
@@ -211,6 +212,35 @@ def insert_tree(target: str, encoding: str, strategy: str, gap: int, policy: str
     return run
 
 
+_PATHS = {"i1": "/play/act[2]", "i1b": "/play/act[2]/scene[2]"}
+
+
+def insert_in_ranges(target: str, strategy: str, gap: int):
+    """The tree after the insert by path into a relation kept in ranges, under each encoding."""
+
+    def run(spark, sf_dir):
+        s = _stage(spark, sf_dir)
+
+        def one(shred, encoding):
+            rel = encode.encode_global(s.raw, "sparse", gap) if encoding == "global" else {"local": encode.encode_local, "dewey": encode.encode_dewey}[encoding](s.raw, gap=gap)
+            kept = ranged.RangedRelation.create(rel, fresh_path(spark, "ranged"), encoding, gap, rows=400)
+            kept.insert_all([t for t in ranged.targets(s, _PATHS[target], encoding, gap) if t.doc == 0], update.Fragment((((), _TARGETS[target][1], "new"),)), strategy)
+            rel = kept.read().drop("range").withColumn("same_sib", F.lit(1))
+            glob = encode.convert(rel, "global") if encoding != "global" else rel
+            return encode.convert(glob, "dewey").select("doc", codecs.dewey_display(F.col("dkey")).alias("vec"), "path", "val")
+
+        return on_stores(one, [("edge", e) for e in encode.ENCODINGS])
+
+    return run
+
+
+def inserted_inlined(spark, sf_dir):
+    """The inlined relations' nodes after an insert, under each encoding."""
+    s = _stage(spark, sf_dir)
+    changed, _, _ = update.insert_inlined(s, inline.infer_schema(s), "dewey", _TARGETS["i1"][0], update.Fragment((((), "/play/act", "new"),)))
+    return on_stores(lambda sh, e: translate("/play | //*", view(changed, sh, e)).distinct(), [("inline", e) for e in encode.ENCODINGS])
+
+
 def _insert_sql(target: str) -> str:
     k = 2 if target == "i1" else 3
     inside = "v[2] > 3" if target == "i1" else "v[2] = 3 AND len(v) >= 3 AND v[3] > 3"
@@ -472,6 +502,12 @@ def registered() -> tuple[dict[str, Callable[[SparkSession, str], DataFrame]], d
             put(f"upd_{target}_{e}_conservative_conflict", insert_tree(target, e, "conservative", 1), _insert_sql(target))
             put(f"upd_{target}_{e}_optimistic_gap", insert_tree(target, e, "optimistic", 4), _insert_sql(target))
         put(f"upd_i1_{e}_minimal", insert_tree("i1", e, "conservative", 1, "minimal"), _insert_sql("i1"))
+    edges = [("edge", e) for e in encode.ENCODINGS]
+    for target in ("i1", "i1b"):
+        put(f"upd_ranges_{target}_conservative_conflict", insert_in_ranges(target, "conservative", 1), stores_sql(_insert_sql(target), edges))
+    put("upd_ranges_i1_optimistic_conflict", insert_in_ranges("i1", "optimistic", 1), stores_sql(_insert_sql("i1"), edges))
+    put("upd_ranges_i1_optimistic_room", insert_in_ranges("i1", "optimistic", 4), stores_sql(_insert_sql("i1"), edges))
+    put("upd_inlined_i1", inserted_inlined, stores_sql(_insert_sql("i1"), [("inline", e) for e in encode.ENCODINGS]))
     put("encode_bisection", bisection, BISECTION_SQL)
     put("upd_stats", insert_stats, STATS_SQL)
     for d in ("up", "down"):
@@ -514,8 +550,8 @@ def registered() -> tuple[dict[str, Callable[[SparkSession, str], DataFrame]], d
     for k in (5, 10):
         put(f"scale_q7_x{k}", scaled(k), f"SELECT path, {k} * count(*) AS nodes FROM ({oracle('stage', stage['q7'].where)}) GROUP BY path")
     put("baseline_names_q3", name_baseline, oracle("stage", stage["q3"].where))
-    put("dom_q4", dom_query("/play/act/scene/speech[2]/@v"), _vecs(stage["q4"].where))
-    put("dom_q7", dom_query("/play/act[2]/following::speech/@v"), _vecs(stage["q7"].where))
+    for name, xpath in dom.XPATHS.items():
+        put(f"dom_{name}", dom_query(xpath), _vecs(stage[name].where))
     for name, (tree, path, columns, text) in TREE_QUERIES.items():
         put(name, tree_query(tree, path, columns), stores_sql(text))
     put("stream_log_tree", stream_log, LOG_SQL)

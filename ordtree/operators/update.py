@@ -32,6 +32,7 @@ class UpdateStats:
     touched_end: int = 0
     same_sib_refreshed: int = 0
     tried_optimistic: bool = False
+    ranges_rewritten: int = 0  # of a relation kept in ranges
 
     def row(self) -> tuple:
         return (self.encoding, self.scope, self.strategy, self.conflict, self.renumbered, self.touched_parent, self.touched_end)
