@@ -2,19 +2,23 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ordtree.operators.storage import stored
 
 
-def with_positions(df: DataFrame, order: list[Column], name: str) -> DataFrame:
+def with_positions(df: DataFrame, order: list[Column], name: str, expand: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
     """Add ``name``: the 1-based position in ``order`` (which must be total) over the whole table.
 
     Rows are range partitioned and sorted; a row's position is its place in its partition
-    plus the sizes of earlier partitions, which are one row each.
+    plus the sizes of earlier partitions, which are one row each. ``expand`` may turn sorted
+    rows into several in their place, which are counted one by one.
     """
-    spread = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_at", F.monotonically_increasing_id())
+    spread = df.repartitionByRange(*order).sortWithinPartitions(*order)
+    spread = (expand(spread) if expand else spread).withColumn("_at", F.monotonically_increasing_id())
     placed = stored(spread, "positions")
     part, row = F.shiftrightunsigned("_at", 33), F.col("_at").bitwiseAND((1 << 33) - 1)
     sizes = placed.groupBy(part.alias("_part")).agg(F.count("*").alias("_n"))

@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from ordtree.operators import closure, structural
 from ordtree.operators.ranking import with_positions, with_ranks
 from ordtree.plans.paths import REVERSE, Exists, Logic, Order, Path, PathError, Position, Step, Test, Union, parse_path
-from ordtree.plans.views import View
+from ordtree.plans.views import InlineView, View
 from ordtree.store import PathRow
 
 
@@ -385,8 +385,8 @@ class Translator:
             return own.select("doc", "id").join(hit, "doc", "left_semi")
         at, now = keys, own.withColumn("_root", F.col("id"))
         for step in e.path.steps:
-            if any(isinstance(q, Position) for q in step.predicates):
-                raise PathError("positions inside a condition's path aren't supported")
+            # Positions count from each node that the step starts from, nearest first on reverse axes.
+            now = now.withColumn("_from", F.col("id"))
             if step.test.kind == "text":
                 now = now.where("val <> ''")
                 continue
@@ -394,18 +394,23 @@ class Translator:
             if step.axis == "self":
                 now = now.where(F.col("path_key").isin(sorted(nxt))) if nxt else now.where(F.lit(False))
             elif step.axis in ("child", "attribute", "parent", "following-sibling", "preceding-sibling"):
-                now = structural.pairs(self.view.nodes(nxt), now, step.axis, ("_root",))
+                now = structural.pairs(self.view.nodes(nxt), now, step.axis, ("_root", "_from"))
             else:
                 side = self.as_interval(now, at)
                 if not self.view.interval:
                     side = side.drop("lid", "lparent")
                 kids = self.as_interval(self.view.nodes(nxt), nxt)
-                now = structural.pairs(kids, side, step.axis, ("_root",))
-                if not self.view.interval:
-                    now = self.as_local(now)
+                now = structural.pairs(kids, side, step.axis, ("_root", "_from"))
             at = nxt
+            within = ["doc", "_root", "parent" if step.abbreviated else "_from"]
+            order = "id" if self.view.interval or "lid" in now.columns else "ord"
             for q in step.predicates:
-                now = self._logic(now, at, q)
+                if isinstance(q, Position):
+                    now = self._rank_filter(now, within, order, q, step.axis in REVERSE)
+                else:
+                    now = self._logic(self.as_local(now) if "lid" in now.columns else now, at, q)
+            if "lid" in now.columns:
+                now = self.as_local(now)
         return now.where(self._value(e)).select("doc", F.col("_root").alias("id")).distinct()
 
     @staticmethod
@@ -463,7 +468,12 @@ class Translator:
             how = self.choose(ctx)
         if how == "prefix":
             return s.contain_prefixes(nodes, own, sorted({v.by_key[k].depth for k in ctx.keys}))
-        return {"theta": s.contain_theta, "doc": s.contain_by_doc, "sweep": s.contain_sweep, "two_level": s.contain_sweep_two_level, "stack": s.contain_stack, "dyadic": s.contain_dyadic}[how](nodes, own)
+        return self._containment(how)(nodes, own)
+
+    @staticmethod
+    def _containment(how: str):
+        s = structural
+        return {"theta": s.contain_theta, "doc": s.contain_by_doc, "sweep": s.contain_sweep, "two_level": s.contain_sweep_two_level, "stack": s.contain_stack, "dyadic": s.contain_dyadic}[how]
 
     def estimate(self, counts: dict[int, float]) -> float:
         """Rows of a rebuild: selected nodes of each path times the path's mean subtree (exact where all nodes of a path are taken)."""
@@ -506,17 +516,55 @@ class Translator:
     def _rebuilt(self, ctx: Ctx) -> DataFrame:
         v = self.view
         nests = self.nests(ctx.keys) if self.options.ctx_sort is None else self.options.ctx_sort
-        if v.interval:
-            # The context's key leads the sort only if contexts can nest; else document order does it.
-            order = [F.col("doc").asc(), *([F.col("cid").asc()] if nests else []), F.col("id").asc()]
-            df = with_positions(self.contained(ctx).drop("ord"), order, "ord")
+        if isinstance(v, InlineView):
+            df, key = self._wide(ctx)
+        elif v.interval:
+            df, key = self.contained(ctx), ("cid", "id")
         else:
             own = self.vectors(self.frame(ctx), ctx.keys).withColumn("_own", F.col("_vec")).withColumnRenamed("_vec", "_cv")
-            df = self._contained_local(own, ctx.keys, ("_cv", "_own"))
-            df = with_positions(df.drop("ord"), [F.col("doc").asc(), *([F.col("_cv").asc()] if nests else []), F.col("_own").asc()], "ord").drop("_own", "_cv")
-        out = v.canonical(v.canonical(df), "cid", "ctx_vec")
+            df, key = self._contained_local(own, ctx.keys, ("_cv", "_own")), ("_cv", "_own")
+        # The context's key leads the sort only if contexts can nest; else document order does it.
+        order = [F.col("doc").asc(), *([F.col(key[0]).asc()] if nests else []), F.col(key[1]).asc()]
+        out = with_positions(df.drop("ord"), order, "ord", v.expand if isinstance(v, InlineView) else None)
+        out = v.canonical(v.canonical(out), "cid", "ctx_vec")
         return v.path_names(out).select("doc", "ctx_vec", "vec", "path", "val", "ord")
 
+    def _wide(self, ctx: Ctx) -> tuple[DataFrame, tuple[str, str]]:
+        """The sorted outer union of an inlined store, before its sort: each relation's rows once, with their inlined
+        children beside them as an array, and a row of its own for every context that is itself inlined."""
+        v = self.view
+        inside = self.subtree_keys(ctx.keys)
+        heads = frozenset(v.by_path[p].key for p in v.schema.relations)
+        rows, own = v.wide(inside), self.frame(ctx)
+        whole = own.where(F.col("path_key").isin(sorted(ctx.keys & heads))) if ctx.keys & heads else None
+        alone = own.where(F.col("path_key").isin(sorted(ctx.keys - heads))) if ctx.keys - heads else None
+        parts, key = [], ("cid", "id")
+        none = F.expr(f"CAST(array() AS {rows.schema['kids'].dataType.simpleString()})")
+        if v.interval:
+            if whole is not None:
+                how = self.options.contain if self.options.contain != "auto" else self.choose(Ctx(ctx.keys & heads))
+                parts.append(structural.contain_prefixes(rows, whole, sorted({v.by_key[k].depth for k in ctx.keys & heads})) if how == "prefix" else self._containment(how)(rows, whole))
+            if alone is not None:
+                parts.append(alone.select("doc", "id", "end", "path_key", "val", none.alias("kids"), F.col("id").alias("cid")))
+        else:
+            key = ("_cv", "_own")
+            if whole is not None:
+                at = ctx.keys & heads
+                start = self.vectors(whole, at).select("doc", "id", F.col("_vec").alias("_cv"), F.col("_vec").alias("_own"))
+                level = rows.join(start.withColumn("cid", F.col("id")), ["doc", "id"])
+                while True:
+                    parts.append(level.select("doc", "id", "path_key", "val", "kids", "cid", "_cv", "_own"))
+                    at = self.reach(at, "child", Test("node")) & heads | self.reach(at, "attribute", Test("attr")) & heads
+                    if not at:
+                        break
+                    up = level.select("doc", F.col("id").alias("parent"), "cid", "_cv", F.col("_own").alias("_up"))
+                    level = v.wide(inside, at).join(up, ["doc", "parent"]).withColumn("_own", F.concat("_up", F.array(F.col("sib").cast("int"))))
+            if alone is not None:
+                held = self.vectors(alone, ctx.keys - heads)
+                parts.append(held.select("doc", "id", "path_key", "val", none.alias("kids"), F.col("id").alias("cid"), F.col("_vec").alias("_cv"), F.col("_vec").alias("_own")))
+        columns = ["doc", "id", "path_key", "val", "kids", "cid", *([] if v.interval else ["_cv", "_own"])]
+        return reduce(DataFrame.unionByName, [p.select(columns) for p in parts]), key
+
 
 def translate(expression, view: View, mode: str = "select", options: Options | None = None) -> DataFrame:
     return Translator(view, options).rows(expression, mode)

@@ -107,7 +107,7 @@ class InlineView(View):
     def recursive(self) -> bool:
         return self.schema.is_recursive
 
-    def _row(self, path: str) -> DataFrame:
+    def _row(self, path: str, kids: Column | None = None) -> DataFrame:
         df, key = self.relations[path], self.by_path[path].key
         if self.encoding == "global":
             at = lambda c, s: F.struct(F.col(c).alias("p"), F.lit(s).alias("s"))
@@ -117,7 +117,7 @@ class InlineView(View):
             cols = (k, codecs.dewey_prefix(k), k, codecs.dewey_upper(k), codecs.dewey_last(k))
         else:
             cols = (F.shiftleft("nid", self.bits), F.shiftleft("parent_nid", self.bits), F.col("sib"), F.lit(None).cast("long"), F.col("sib"))
-        return df.select("doc", *(c.alias(n) for c, n in zip(cols, ("id", "parent", "ord", "end", "sib"), strict=True)), "same_sib", F.lit(key).alias("path_key"), "val")
+        return df.select("doc", *(c.alias(n) for c, n in zip(cols, ("id", "parent", "ord", "end", "sib"), strict=True)), "same_sib", F.lit(key).alias("path_key"), "val", *([] if kids is None else [kids.alias("kids")]))
 
     def _child(self, path: str, label: str) -> DataFrame:
         number, own_val = self.schema.slot(path, label), F.col(self.schema.column(path, label))
@@ -149,6 +149,35 @@ class InlineView(View):
             return self._row(self.schema.relations[0]).where(F.lit(False))
         return reduce(DataFrame.unionByName, parts)
 
+    def wide(self, keys, heads=None) -> DataFrame:
+        """A row for each node that has a relation of its own (on request only of the paths ``heads``), with ``kids``: its wanted inlined children (key, id, val) in order."""
+        wanted, parts = {self.by_key[k].path for k in keys}, []
+        for path in self.schema.relations:
+            if path not in wanted or heads is not None and self.by_path[path].key not in heads:
+                continue
+            kids = []
+            for label in sorted(self.schema.columns(path), key=lambda c, p=path: self.schema.slot(p, c)):
+                if f"{path}/{label}" in wanted:
+                    own, slot = F.col(self.schema.column(path, label)), self.schema.slot(path, label)
+                    kids.append(F.when(own.isNotNull(), F.struct(F.lit(self.by_path[f"{path}/{label}"].key).alias("path_key"), F.lit(slot).alias("slot"), own.alias("val"))))
+            empty = F.expr("CAST(array() AS array<struct<path_key:int,slot:int,val:string>>)")
+            listed = F.filter(F.array(*kids), lambda x: x.isNotNull()) if kids else empty
+            parts.append(self._row(path, listed))
+        return reduce(DataFrame.unionByName, parts) if parts else self._row(self.schema.relations[0], F.expr("CAST(array() AS array<struct<path_key:int,slot:int,val:string>>)")).where(F.lit(False))
+
+    def expand(self, df: DataFrame) -> DataFrame:
+        """Rows of ``wide`` with their inlined children behind them, in the order of the rows."""
+        own = F.array(F.struct(F.col("path_key").cast("int").alias("path_key"), F.lit(0).alias("slot"), F.col("val").alias("val")))
+        each = df.withColumn("_each", F.explode(F.concat(own, "kids")))
+        slot = F.col("_each.slot")
+        if self.encoding == "global":
+            id_ = F.when(slot > 0, F.struct(F.col("id.p").alias("p"), slot.alias("s"))).otherwise(F.col("id"))
+        elif self.encoding == "dewey":
+            id_ = F.when(slot > 0, F.concat("id", codecs.utf8_encode(F.array(slot)))).otherwise(F.col("id"))
+        else:
+            id_ = F.col("id") + slot
+        return each.withColumn("id", id_).withColumn("path_key", F.col("_each.path_key")).withColumn("val", F.col("_each.val")).drop("_each", "kids")
+
     def anchor(self, id_: Column) -> tuple[Column, Column]:
         if self.encoding == "global":
             return id_["p"], id_["s"]

@@ -14,10 +14,18 @@ def read_markup_files(spark: SparkSession, path: str) -> DataFrame:
     return parse_markup(files, "doc", "text")
 
 
-def read_xml_rows(spark: SparkSession, path: str, row_tag: str, schema: str | None = None) -> DataFrame:
-    """Rows of a large XML file, one for each ``row_tag`` element; the file is split among tasks."""
-    reader = spark.read.format("xml").option("rowTag", row_tag)
-    return (reader.schema(schema) if schema else reader).load(path)
+def read_markup_records(spark: SparkSession, path: str, tag: str) -> DataFrame:
+    """Node rows of large markup files, one document for each element ``tag``; a file is split among tasks at its end tags.
+
+    Elements of this tag don't nest. Documents are numbered in the order of the files' text,
+    with gaps. What stands between the elements, and elements without an end tag, are left out.
+    """
+    close = f"</{tag}>"
+    pieces = spark.read.option("lineSep", close).text(path).select(F.monotonically_increasing_id().alias("doc"), "value")
+    begins = rf"(?s)\A.*?(<{tag}[\s>/].*)\z"
+    # The last piece of a file has no end tag behind it; it holds no whole element.
+    records = pieces.where(F.col("value").rlike(begins)).select("doc", F.concat(F.regexp_extract("value", begins, 1), F.lit(close)).alias("text"))
+    return parse_markup(records, "doc", "text")
 
 
 def write_nodes(nodes: DataFrame, path: str, order: list[str], buckets: int = 64) -> None:
