@@ -43,6 +43,8 @@ SKETCH_PARTS = 32
 #: Shingles of one block of members, and pairs of one hub, that a task verifies.
 BLOCK_SHINGLES = 200_000
 HUB_PAIRS = 256
+#: Members of a connected part in one of its blocks.
+BLOCK_ROWS = 256
 #: Candidate ids up to this number (16 MB) are broadcast to find their texts; more are joined by a shuffle.
 BROADCAST_IDS = 2_000_000
 
@@ -107,7 +109,7 @@ class _Chunk:
         head = np.array([len(self.ids), docs], "<i8").tobytes()
         yield (-1 - self.chunk, self.chunk, b"".join([head, local.tobytes(), known.tobytes(), np.array([i or 0 for i in self.ids], "<i8").tobytes(), np.array(self.sizes, "<i4").tobytes(), np.array(self.unique, "<i4").tobytes(), np.array(self.signs, "<i8").tobytes()]))
         place = lambda h: (((h >> U64(32)) * U64(self.buckets)) >> U64(32)).astype(np.int64)
-        sign = np.array(list(self.known), "<i8").reshape(-1, 2)
+        sign = np.array([s[0] for s in self.known], "<i8")
         one, mine = every[~many], owner[~many]
         at = place(one)
         dealt = np.argsort(at, kind="stable")  # by bucket, and by document within it
@@ -159,17 +161,13 @@ def _count_bucket(rows: pd.DataFrame) -> pd.DataFrame:
     for chunk, payload in zip(rows["chunk"].tolist(), rows["payload"].tolist(), strict=True):
         runs, own, too = np.frombuffer(payload, "<i8", 3).tolist()
         docs = np.frombuffer(payload, "<i4", runs, 24)
-        signs.append(np.frombuffer(payload, "<i8", 2 * runs, 24 + 4 * runs).reshape(-1, 2))
-        counts = np.frombuffer(payload, "<i4", runs, 24 + 20 * runs)
-        prints = np.frombuffer(payload, "<u4", own, 24 + 24 * runs)
-        twice.append(np.frombuffer(payload, "<u4", too, 24 + 24 * runs + 4 * own))
+        signs.append(np.frombuffer(payload, "<i8", runs, 24 + 4 * runs))
+        counts = np.frombuffer(payload, "<i4", runs, 24 + 12 * runs)
+        prints = np.frombuffer(payload, "<u4", own, 24 + 16 * runs)
+        twice.append(np.frombuffer(payload, "<u4", too, 24 + 16 * runs + 4 * own))
         parts.append((chunk, docs, counts, prints))
-    # Sets are numbered by their whole signatures, so that equal sets of different chunks count once and no others do.
-    every = np.concatenate(signs)
-    order = np.lexsort(every.T)
-    ranked = every[order]
-    number = np.empty(len(every), U64)
-    number[order] = np.cumsum(np.append(False, (ranked[1:] != ranked[:-1]).any(1))[: len(every)]).astype(U64)
+    # Sets are numbered by 64 bits of their signatures, so that equal sets of different chunks count once and others apart.
+    number = np.unique(np.concatenate(signs), return_inverse=True)[1].astype(U64)
     at = 0
     for _, docs, counts, prints in parts:
         keys.append((prints.astype(U64) << U64(32)) | np.repeat(number[at : at + len(docs)], counts))
@@ -386,7 +384,7 @@ def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     # Sizes within the similarity lie in the same or in adjacent classes.
     step = F.floor(F.log("n") / float(np.log(100 / PERCENT)) + 1e-9)
     tokens = reps.select("grp", "rep", "n", step.alias("step"), F.posexplode("tokens").alias("at", "token"))
-    tokens = stored(tokens.select("grp", "rep", "n", "at", "token", F.explode(F.array("step", F.col("step") + 1)).alias("step")), "group-tokens")
+    tokens = tokens.select("grp", "rep", "n", "at", "token", F.explode(F.array("step", F.col("step") + 1)).alias("step"))
 
     # Each group against the least of its bucket, and each member against the least of its group.
     least = tokens.groupBy("token", "step").agg(F.min(F.struct("rep", "n", "at")).alias("h"), F.max("rep").alias("last")).where("h.rep < last").select("token", "step", "h")
@@ -394,7 +392,9 @@ def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     # A common token leaves room for as many more as stand before it in both, and behind it in both.
     room = F.least("at", "h.at") + F.least(F.col("n") - F.col("at"), F.col("h.n") - F.col("h.at"))
     near = near & ((100 + PERCENT) * room >= PERCENT * (F.col("n") + F.col("h.n")))
-    pairs = tokens.join(least, ["token", "step"]).where((F.col("rep") != F.col("h.rep")) & near).select(F.col("h.rep").alias("hub"), F.col("rep").alias("node"))
+    # Most tokens occur in one group only; the rest is what every later step reads.
+    shared = stored(tokens.join(least, ["token", "step"]), "shared-tokens")
+    pairs = shared.where((F.col("rep") != F.col("h.rep")) & near).select(F.col("h.rep").alias("hub"), F.col("rep").alias("node"))
     inside = members.join(reps.select("grp", "rep"), "grp").where("node <> rep").select(F.col("rep").alias("hub"), "node")
     pairs = stored(pairs.unionByName(inside).distinct(), "hub-pairs")
     shares = pairs.groupBy("hub").agg(F.ceil(F.count("*") / HUB_PAIRS).cast("int").alias("parts"))
@@ -406,7 +406,7 @@ def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
 
     # Buckets whose members aren't all connected yet, and what can still be linked through them.
     seeded = members.select("node", "grp", "n", "prefix", "shingles").join(seeds.withColumnRenamed("component", "seed"), "node", "left").withColumn("seed", F.coalesce("seed", "node"))
-    every = tokens.select("grp", "token", "step").join(seeded.select("grp", "node", "seed"), "grp")
+    every = shared.select("grp", "token", "step").join(seeded.select("grp", "node", "seed"), "grp")
     open_ = every.groupBy("token", "step").agg(F.min("seed").alias("first"), F.max("seed").alias("last"), F.min("node").alias("least")).where("first < last").select("token", "step", "least")
     edges = stored(every.join(open_, ["token", "step"]).select(F.col("node").alias("a"), F.col("least").alias("b")).distinct(), "open-edges")
     rest = stored(seeded.join(components(edges, "open").withColumnRenamed("component", "whole"), "node"), "open-members")
@@ -423,13 +423,14 @@ def _across(rest: DataFrame, block_shingles: int) -> DataFrame:
     """Links between members of one whole that no path connects yet.
 
     The part of a whole with the most shingles (a seed: connected members) is dealt to
-    blocks, the other members to blocks of their own. A block of the part meets each block
-    of others; blocks of others meet each other. Members of the part never meet.
+    blocks, small ones as its members never meet, the other members to blocks of their own.
+    A block of the part meets each block of others; blocks of others meet each other.
     """
-    parts = rest.groupBy("whole", "seed").agg(F.sum("n").alias("size"))
-    main = parts.groupBy("whole").agg(F.max(F.struct("size", "seed")).alias("m"), F.sum("size").alias("size"))
+    parts = rest.groupBy("whole", "seed").agg(F.sum("n").alias("size"), F.count("*").alias("rows"))
+    main = parts.groupBy("whole").agg(F.max(F.struct("size", "seed", "rows")).alias("m"), F.sum("size").alias("size"))
     count = lambda c: F.greatest(F.ceil(c / block_shingles), F.lit(1)).cast("int")
-    main = main.select("whole", F.col("m.seed").alias("main"), count(F.col("m.size")).alias("own"), count(F.col("size") - F.col("m.size")).alias("others"))
+    own = F.greatest(count(F.col("m.size")), F.ceil(F.col("m.rows") / BLOCK_ROWS).cast("int"))
+    main = main.select("whole", F.col("m.seed").alias("main"), own.alias("own"), count(F.col("size") - F.col("m.size")).alias("others"))
     side = (F.col("seed") != F.col("main")).cast("int")
     rows = rest.join(main, "whole").withColumn("side", side).withColumn("block", F.pmod(F.xxhash64("node"), F.when(F.col("side") == 0, F.col("own")).otherwise(F.col("others"))).cast("int"))
     spread = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1)).alias("other")

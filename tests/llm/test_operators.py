@@ -188,9 +188,9 @@ def test_op2_near_copies_in_blocks(spark):
 
 
 def test_op2_equal_top_halves_are_different_sets():
-    """Sets of different chunks whose signatures agree in half of their bits still count each other's shingles as shared."""
+    """Sets of different chunks whose signatures agree in their first 32 bits still count each other's shingles as shared."""
     rows = []
-    for chunk, sign in ((0, (5, 1)), (1, (5, 2))):
+    for chunk, sign in ((0, ((5 << 32) + 1, 7)), (1, ((5 << 32) + 2, 7))):
         c = ngram_join._Chunk(chunk, 1)
         c.ids, c.sizes, c.signs, c.unique = [chunk], [3], [sign], [0]
         c.known, c.sets, c.n = {sign: 0}, [np.array([10, 20, 30 + chunk], np.uint64)], 3
