@@ -111,6 +111,28 @@ def test_schema(m1):
     assert inline.parse_dtd("<!ELEMENT s (s*, l?)><!ELEMENT l (#PCDATA)>", "s", 4).is_recursive
     with pytest.raises(inline.SchemaError):
         inline.parse_dtd("<!ELEMENT a (b)>", "z")
+    with pytest.raises(inline.SchemaError):
+        inline.parse_dtd("<!ELEMENT s (s*, l?)><!ELEMENT l (#PCDATA)>", "s")
+    deep = "".join(f"<!ELEMENT e{i} (e{i + 1})>" for i in range(30)) + "<!ELEMENT e30 (#PCDATA)>"
+    assert max(p.count("/") for p in inline.parse_dtd(deep, "e0").elements) == 31
+    # What the tree repeats or moves stays a relation, whatever a document type says.
+    loose = inline.parse_dtd("<!ELEMENT a (b, c)><!ELEMENT b (d, e)><!ELEMENT e (g)><!ELEMENT c (#PCDATA)><!ELEMENT d (#PCDATA)><!ELEMENT g (#PCDATA)>", "a")
+    assert "/a/c" in loose.relations + loose.inlined and "/a/c" in inline.fitted(loose, m1).relations and "/a/b/f" in inline.fitted(loose, m1).elements
+
+
+def test_node_ids_are_one_to_one(spark):
+    edge = [0, 1, 2, (1 << 31) - 1, 1 << 31, (1 << 32) + 5, (1 << 40) + 3, (1 << 61) + 7]
+    got = [r.x for r in spark.createDataFrame([(e,) for e in edge], "p long").select(encode.node_id(F.col("p")).alias("x")).collect()]
+    assert got[0] == 0 and len(set(got)) == len(got) and min(got[1:]) > 0
+    many = spark.range(1, 200_001).select(encode.node_id(F.col("id")).alias("x"))
+    assert many.distinct().count() == 200_000
+
+
+def test_trees_deeper_than_sixty_four_levels(spark):
+    rows = [(0, [1] * k, "elem", "/a" * k, "") for k in range(1, 71)]
+    raw = spark.createDataFrame([(0, k, [1] * k, "/a" * k) for k in range(1, 71)], "doc long, pre long, vec array<int>, path string")
+    local = raw.select("doc", F.col("pre").alias("nid"), (F.col("pre") - 1).alias("parent_nid"), F.lit(1).alias("sib"), "path", F.lit("elem").alias("kind"), F.lit("").alias("val"), F.lit(1).alias("same_sib"))
+    assert max(len(r.vec) for r in encode._local_vectors(local).collect()) == len(rows)
 
 
 def test_markup_traps():
@@ -148,6 +170,26 @@ def test_tagging_round_trip(spark, m1):
     assert found == ["a", "b", "d", "e", "g", "c", "b", "f"] and ET.fromstring(text).find("b/e/g").text == "x4"
 
 
+def test_parsing_and_searching_are_timed_apart(spark, m1):
+    from ordtree.baselines import dom
+
+    got = dom.parse_and_evaluate(m1.raw, "/a/b/@v")
+    assert got["parse"] > 0 and got["evaluate"] >= 0
+
+
+def test_measures_of_time(spark, m1):
+    from ordtree import measures
+    from ordtree.plans.views import view
+
+    v = view(m1, "edge", "global")
+    assert measures.order_overhead(v, "/a/b/e", 2)["ratio"] > 0
+    got = measures.tuning(v, "/a/b", 2)
+    assert got["untuned"] > 0 and got["chosen"] == "sweep"
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    assert measures.degradation(spark, lambda: m1.raw.count())["ratio"] > 0
+    assert spark.conf.get("spark.sql.autoBroadcastJoinThreshold") == before
+
+
 def test_outer_union_is_one_sorted_stream(m1):
     from ordtree.operators.tagging import sorted_outer_union
 
@@ -158,9 +200,25 @@ def test_outer_union_is_one_sorted_stream(m1):
 
 
 def test_node_tables(spark, m1, tmp_path):
-    from ordtree.sources.readers import read_markup_files, write_nodes
+    from ordtree.sources.readers import read_markup_files, read_markup_records, write_bucketed, write_nodes
 
     write_nodes(m1.edge("global"), f"file://{tmp_path}/nodes", ["doc", "pos"], 4)
     assert spark.read.parquet(f"file://{tmp_path}/nodes").count() == 8
+    write_bucketed(m1.edge("global"), "bucketed_nodes", ["pos"], 4)
+    from ordtree.measures import plan_profile
+
+    t = spark.table("bucketed_nodes")
+    assert t.count() == 8 and plan_profile(t.groupBy("doc").count())["exchanges"] == 0
+    spark.sql("DROP TABLE bucketed_nodes")
+    records = "".join(f"<doc n='{i}'><p>x{i}</p><p>é</p></doc>\n" for i in range(500))
+    (tmp_path / "all.xml").write_text(f"<all>{records}</all>")
+    spark.conf.set("spark.sql.files.maxPartitionBytes", "4096")
+    try:
+        rows = read_markup_records(spark, f"file://{tmp_path}/all.xml", "doc")
+        assert rows.rdd.getNumPartitions() > 2 and rows.where("path = '/doc/p'").count() == 1000
+        first = rows.where("path = '/doc/@n'").orderBy("doc").collect()
+        assert [r.val for r in first] == [str(i) for i in range(500)]
+    finally:
+        spark.conf.unset("spark.sql.files.maxPartitionBytes")
     (tmp_path / "p.html").write_text("<html><p>x<p>y</html>")
     assert read_markup_files(spark, f"file://{tmp_path}/p.html").where("path = '/html/p'").count() == 2
