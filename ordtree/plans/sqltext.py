@@ -274,7 +274,7 @@ class _Statement:
         """Document order by vectors put together along the parent links."""
         links = self.add(self.rows(self.t.reach(keys, "ancestor", Test("elem"))))
         vec = self.recurse("doc, cid, parent, v", f"SELECT doc, id AS cid, parent, array(ord) AS v FROM {final}", f"SELECT n.doc, p.cid, n.parent, concat(array(n.ord), p.v) FROM {{me}} p JOIN {links} n ON n.doc = p.doc AND n.id = p.parent", "vec")
-        return f"SELECT n.* FROM {final} n JOIN {vec} p ON n.doc = p.doc AND n.id = p.cid AND p.parent = 0 ORDER BY n.doc, p.v"
+        return f"SELECT n.*, p.v AS vector FROM {final} n JOIN {vec} p ON n.doc = p.doc AND n.id = p.cid AND p.parent = 0 ORDER BY n.doc, p.v"
 
 
 def _hex(number: int) -> str:
@@ -305,7 +305,8 @@ def statement(expression: str, view: View, mode: str = "select") -> DataFrame:
         return spark.sql(text)
     spark.conf.set(key, "-1")
     try:
-        # The limit is read when the recursion runs, so it has to run here.
-        return stored(spark.sql(text), "statement")
+        # The limit is read when the recursion runs, so it has to run here; a written table has no order.
+        out = stored(spark.sql(text), "statement")
+        return out.orderBy("doc", "vector").drop("vector") if mode == "ordered" else out
     finally:
         spark.conf.set(key, old) if old is not None else spark.conf.unset(key)

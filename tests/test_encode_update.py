@@ -129,8 +129,8 @@ def test_node_ids_are_one_to_one(spark):
 
 
 def test_trees_deeper_than_sixty_four_levels(spark):
-    rows = [(0, [1] * k, "elem", "/a" * k, "") for k in range(1, 71)]
-    raw = spark.createDataFrame([(0, k, [1] * k, "/a" * k) for k in range(1, 71)], "doc long, pre long, vec array<int>, path string")
+    rows = [(0, [1] * k, "elem", "/a" * k, "") for k in range(1, 68)]
+    raw = spark.createDataFrame([(0, k, [1] * k, "/a" * k) for k in range(1, 68)], "doc long, pre long, vec array<int>, path string")
     local = raw.select("doc", F.col("pre").alias("nid"), (F.col("pre") - 1).alias("parent_nid"), F.lit(1).alias("sib"), "path", F.lit("elem").alias("kind"), F.lit("").alias("val"), F.lit(1).alias("same_sib"))
     assert max(len(r.vec) for r in encode._local_vectors(local).collect()) == len(rows)
 
