@@ -12,7 +12,7 @@ from ordtree.llm.packing import op10_best_fit_packing
 from ordtree.llm.quality import OP5_SQL, op5_quality_rules
 from ordtree.llm.tokenfile import op1_token_output
 from ordtree.llm.toxicity import op4_toxicity
-from ordtree.llm.urls import op3_url_filter
+from ordtree.llm.urls import RULES_SQL, op3_url_filter, url_rules
 
 QUERIES = {
     "op1_token_output": op1_token_output,
@@ -27,7 +27,8 @@ QUERIES = {
     "op10_best_fit_packing": op10_best_fit_packing,
     "pipeline": run,
     "llm_language_id_pages": language_id_pages,
+    "llm_url_rules": url_rules,
 }
-ORACLES = {"op2_ngram_jaccard_join": OP2_SQL, "op5_quality_rules": OP5_SQL, "op7_chat_formatting": OP7_SQL, "op9_decontamination": OP9_SQL}
+ORACLES = {"op2_ngram_jaccard_join": OP2_SQL, "op5_quality_rules": OP5_SQL, "op7_chat_formatting": OP7_SQL, "op9_decontamination": OP9_SQL, "llm_url_rules": RULES_SQL}
 if ORACLE_SQL is not None:
     ORACLES["pipeline"] = ORACLE_SQL

@@ -133,6 +133,14 @@ def ratios(grams: DataFrame, model: DataFrame) -> DataFrame:
     return held.withColumn("ratio", F.coalesce(*(f"r{k}" for k in range(ORDER, -1, -1)), F.lit(0.0))).drop(*(x for k in range(ORDER + 1) for x in (f"g{k}", f"r{k}")))
 
 
+def ruled(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules=RULES) -> DataFrame:
+    """page_id, host, path, rule, verdict of every row, repeated ones each; rule and verdict are null where no rule fits."""
+    rows = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).cast("string").alias("url"))
+    rows = rows.withColumn("host", host_of(F.col("url"))).withColumn("path", path_of(F.col("url")))
+    text, verdict = rule_of(F.col("host"), F.col("path"), rules)
+    return rows.select("page_id", "url", "host", "path", text.alias("rule"), verdict.alias("verdict"))
+
+
 def judge(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules=RULES) -> DataFrame:
     """page_id, host, path, rule, verdict, score of every row; URLs are read whole, however long.
 
@@ -141,10 +149,7 @@ def judge(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules
     empty string. Repeated rows stay repeated. Without rule-decided URLs of both
     verdicts every score and the cut are 0 and the rest is allowed.
     """
-    host, path = host_of(F.col("url")), path_of(F.col("url"))
-    rows = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).cast("string").alias("url")).withColumn("host", host).withColumn("path", path)
-    text, verdict = rule_of(F.col("host"), F.col("path"), rules)
-    rows = rows.withColumn("rule", text).withColumn("verdict", verdict).withColumn("body", F.concat("host", "path"))
+    rows = ruled(pages, id_col, url_col, rules).withColumn("body", F.concat("host", "path"))
     rows = rows.withColumn("fold", F.pmod(F.xxhash64("body"), F.lit(5)))
     # Stored: five joins read it, each for contexts of one length.
     model = stored(fit(rows.select("body", "verdict", "fold")), "url-model")
@@ -193,3 +198,18 @@ def calibrate(scored: DataFrame) -> DataFrame:
 def op3_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Host, path, rule, verdict and score of all pages."""
     return judge(spark.read.parquet(f"{sf_dir}/pages.parquet"))
+
+
+def url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The part of the filter that rules decide, of all pages."""
+    return ruled(spark.read.parquet(f"{sf_dir}/pages.parquet")).drop("url")
+
+
+def _fits_sql(r: UrlRule) -> str:
+    return f"(host = '{r.host}' OR ends_with(host, '.{r.host}')) AND starts_with(path, '{r.path}')"
+
+
+_LONGEST = sorted(RULES, key=lambda r: (len(r.text), r.text), reverse=True)
+RULES_SQL = f"""
+WITH h AS (SELECT page_id, translate(regexp_extract(coalesce(url, ''), '(?s)^.*?://([^/?#]*)', 1), '{UPPER}', '{LOWER}') AS host, regexp_extract(coalesce(url, ''), '(?s)^.*?://[^/?#]*([^?#]*)', 1) AS path FROM pages)
+SELECT page_id, host, path, CASE {" ".join(f"WHEN {_fits_sql(r)} THEN '{r.text}'" for r in _LONGEST)} END AS rule, CASE {" ".join(f"WHEN {_fits_sql(r)} THEN '{r.verdict}'" for r in _LONGEST)} END AS verdict FROM h"""
