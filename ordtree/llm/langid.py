@@ -171,7 +171,8 @@ def identify(rows: DataFrame, accept: list[str] | None = None, confident: float
     none = F.array_repeat(F.lit(0.0), n)
     pairs = seen.select("host", "suffix").distinct().join(counts("host"), "host", "left").join(counts("suffix"), "suffix", "left")
     pairs = pairs.select("host", "suffix", F.coalesce("host_n", none).alias("host_n"), F.coalesce("suffix_n", none).alias("suffix_n"))
-    with_host = seen.join(pairs, ["host", "suffix"]).select("key", "declared", "best", "text_ll", "host_n", "suffix_n")
+    # Stored, so that its size is known, and apart from the rows, so that a hot host's can be split.
+    with_host = seen.join(stored(pairs, "host-evidence"), ["host", "suffix"]).select("key", "declared", "best", "text_ll", "host_n", "suffix_n")
 
     def fuse(batches):
         for batch in batches:

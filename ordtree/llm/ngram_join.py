@@ -458,7 +458,7 @@ def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     keyed = docs.withColumn("_row_id", F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID) + F.xxhash64(text).bitwiseAND(NO_ID - 1)))
     # Stored, so that sizes are known: few ids are broadcast, many are joined by a shuffle.
     found = stored(classes(keyed, id_col="_row_id", text_col=text_col), "document-classes")
-    later = found.where("n_shingles > 0 AND doc_id <> component_id").select(F.col("doc_id").alias("_row_id")).distinct()
+    later = stored(found.where("n_shingles > 0 AND doc_id <> component_id").select(F.col("doc_id").alias("_row_id")).distinct(), "later-copies")
     left = keyed.join(later, "_row_id", "left_anti")
     again = stored(found.where("n_shingles > 0 AND doc_id = component_id").groupBy(F.col("doc_id").alias("_row_id")).agg(F.count("*").alias("n")).where("n > 1").select("_row_id"), "repeated-ids")
     if not again.take(1):
