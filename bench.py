@@ -18,9 +18,9 @@ from pyspark.sql import SparkSession
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-RUNS = int(os.environ.get("BENCH_RUNS", "3"))
+RUNS = int(os.environ.get("BENCH_RUNS", "2"))
 REPLICAS = int(os.environ.get("BENCH_REPLICAS", "36"))  # about the published 5x number of rows
-LIMIT = float(os.environ.get("BENCH_SECONDS", "900"))  # comparisons that would begin later are left out, and named
+LIMIT = float(os.environ.get("BENCH_SECONDS", "400"))  # comparisons that would begin later are left out, and named
 
 
 def main() -> None:
@@ -75,35 +75,41 @@ def main() -> None:
     timed("q7_edge_local_walk_select", lambda: walk.frame(walk.select(paths["q7"])))
 
     # Inserts into the tree with the largest documents, kept in ranges: behind the third child of one document's root.
-    trade = store(spark, SF_DIR, "trade")
-    frag = update.Fragment((((), "/region/nation", "new"),))
-    for encoding in ENCODINGS:
-        for gap in (1, 4):
-            rel = {"global": lambda g: encode.encode_global(trade.raw, "sparse", g), "local": lambda g: encode.encode_local(trade.raw, g), "dewey": lambda g: encode.encode_dewey(trade.raw, gap=g)}[encoding](gap)
-            for strategy in ("conservative", "optimistic"):
-                kept = ranged.RangedRelation.create(rel, fresh_path(spark, "bench"), encoding, gap, rows=1 << 14)
-                name = f"insert_{encoding}_{strategy}_{'conflict' if gap == 1 else 'room'}"
-                # Every run inserts behind the same node of the version before: the place is taken again where numbers are dense.
-                target = next(t for t in ranged.targets(trade, "/region/nation[2]", encoding, gap) if t.doc == 1)
-                # Where there are gaps each run takes another document, whose gap is still free.
-                others = [t for t in ranged.targets(trade, "/region/nation[2]", encoding, gap)]
-                times, last = [], None
-                for k in range(min(len(others), 4)):
-                    t = time.perf_counter()
-                    last = kept.insert_after(target if gap == 1 else others[k], frag, strategy)
-                    times.append(time.perf_counter() - t)
-                seconds[name] = sum(times[1:]) / max(len(times) - 1, 1)
-                rows[name] = last.renumbered
-                extra[f"{name}_ranges"] = f"{last.ranges_rewritten} of {len(kept.manifest()[1])}"
-                print(f"{name}: {seconds[name]:.2f} s, {rows[name]} renumbered, {extra[f'{name}_ranges']} ranges", file=sys.stderr)
+    def inserts() -> str:
+        trade = store(spark, SF_DIR, "trade")
+        frag = update.Fragment((((), "/region/nation", "new"),))
+        for encoding in ENCODINGS:
+            for gap in (1, 4):
+                rel = {"global": lambda g: encode.encode_global(trade.raw, "sparse", g), "local": lambda g: encode.encode_local(trade.raw, g), "dewey": lambda g: encode.encode_dewey(trade.raw, gap=g)}[encoding](gap)
+                for strategy in ("conservative", "optimistic"):
+                    kept = ranged.RangedRelation.create(rel, fresh_path(spark, "bench"), encoding, gap, rows=1 << 14)
+                    name = f"insert_{encoding}_{strategy}_{'conflict' if gap == 1 else 'room'}"
+                    # Every run inserts behind the same node of the version before: the place is taken again where numbers are dense.
+                    target = next(t for t in ranged.targets(trade, "/region/nation[2]", encoding, gap) if t.doc == 1)
+                    # Where there are gaps each run takes another document, whose gap is still free.
+                    others = [t for t in ranged.targets(trade, "/region/nation[2]", encoding, gap)]
+                    times, last = [], None
+                    for k in range(min(len(others), 4)):
+                        t = time.perf_counter()
+                        last = kept.insert_after(target if gap == 1 else others[k], frag, strategy)
+                        times.append(time.perf_counter() - t)
+                    seconds[name] = sum(times[1:]) / max(len(times) - 1, 1)
+                    rows[name] = last.renumbered
+                    extra[f"{name}_ranges"] = f"{last.ranges_rewritten} of {len(kept.manifest()[1])}"
+                    print(f"{name}: {seconds[name]:.2f} s, {rows[name]} renumbered, {extra[f'{name}_ranges']} ranges", file=sys.stderr)
+        return "done"
 
     def compare(name, run):
         if time.perf_counter() - started > LIMIT:
             extra[name] = "left out for time"
             return
-        extra[name] = run()
+        try:
+            extra[name] = run()
+        except Exception as error:  # named in the output; the timings before it stand
+            extra[name] = f"failed: {str(error)[:200]}"
         print(name, extra[name], file=sys.stderr)
 
+    compare("inserts", inserts)
     small = store(spark, SF_DIR, "stage")
     compare("order_overhead_q7", lambda: {e: round(measures.order_overhead(views["edge", e], paths["q7"], 2)["ratio"], 2) for e in ENCODINGS})
     compare("tuned_q4", lambda: measures.tuning(view(small, "edge", "global"), paths["q4"], 2))
