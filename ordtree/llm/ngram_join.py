@@ -2,9 +2,11 @@
 
 1. Documents with equal shingle sets form one set (a 128-bit signature); only sets go on.
 2. A set can have a partner only if at least 80 % of its shingles occur in another set.
-   Shingles are dealt to buckets as packed 32-bit fingerprints, which counts how many of
-   each set's shingles are shared. A shingle that a chunk of documents holds twice is
-   sent once, so a frequent shingle costs one entry for each chunk.
+   A second reading deals the shingles of one document of each set to buckets, as 24-bit
+   fingerprints and one byte for the step to the next document: four bytes a shingle,
+   however many buckets there are. That counts how many of each set's shingles are shared;
+   a chance match can only add a candidate. A shingle that a chunk of documents holds
+   twice is sent once, so a frequent shingle costs one entry for each chunk.
 3. For the sets left, shingles are ordered from rare to frequent by a sketch of fixed
    size (any common order is right, a good one is fast). Sets with the same size and
    the same prefix of that order collapse into one group.
@@ -15,7 +17,8 @@
    exactly against the members they are not yet connected with: the largest connected part
    in blocks, each with all other members beside it, as nothing within a part is compared.
 
-No step emits all pairs of a bucket or a group, and none drops a candidate.
+No step emits all pairs of a bucket or a group, and none drops a candidate. Tables and
+shuffles are let go of as soon as no later step reads them.
 """
 
 from __future__ import annotations
@@ -29,7 +32,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ordtree.llm.components import components
-from ordtree.llm.scratch import stored
+from ordtree.llm.scratch import discard, release_shuffles, stored
 from ordtree.llm.textops import BLANK, U64, mix, shingle_set, split_words, text_slices
 
 WORDS = 5
@@ -45,7 +48,9 @@ BLOCK_SHINGLES = 200_000
 HUB_PAIRS = 256
 #: Members of a connected part in one of its blocks.
 BLOCK_ROWS = 256
-#: Candidate ids up to this number (16 MB) are broadcast to find their texts; more are joined by a shuffle.
+#: Bits of a fingerprint; in a full bucket one shingle of sixteen then looks shared by chance.
+PRINT_BITS = 24
+#: Ids up to this number (16 MB) are broadcast to find or leave out their texts; more are joined by a shuffle.
 BROADCAST_IDS = 2_000_000
 
 
@@ -69,6 +74,31 @@ def _signature(s: np.ndarray) -> tuple[int, int]:
     return a - (1 << 63), b - (1 << 63)
 
 
+def _prints(h: np.ndarray) -> bytes:
+    """The low PRINT_BITS of each hash, in three bytes."""
+    return (h & U64((1 << PRINT_BITS) - 1)).astype("<u4").view(np.uint8).reshape(-1, 4)[:, : PRINT_BITS // 8].tobytes()
+
+
+def _read_prints(payload: bytes, n: int, at: int) -> np.ndarray:
+    out = np.zeros((n, 4), np.uint8)
+    out[:, : PRINT_BITS // 8] = np.frombuffer(payload, np.uint8, n * PRINT_BITS // 8, at).reshape(-1, PRINT_BITS // 8)
+    return out.view("<u4").ravel()
+
+
+def _steps(ascending: np.ndarray) -> bytes:
+    """Ascending numbers as steps of one byte each; 255 moves on without a number."""
+    step = np.diff(ascending, prepend=0)
+    far = step // 255
+    out = np.full(len(step) + int(far.sum()), 255, np.uint8)
+    out[np.cumsum(far) + np.arange(len(step))] = step % 255
+    return out.tobytes()
+
+
+def _read_steps(payload: bytes, at: int) -> np.ndarray:
+    step = np.frombuffer(payload, np.uint8, -1, at) if at < len(payload) else np.empty(0, np.uint8)
+    return np.cumsum(step, dtype=np.int64)[step != 255]
+
+
 class _Chunk:
     """Documents of one task, packed for the buckets when there are enough."""
 
@@ -105,27 +135,33 @@ class _Chunk:
         many[order[1:][equal]] = True
         many[order[:-1][equal]] = True
         local = np.bincount(owner[many], minlength=docs).astype("<i4")
-        known = np.array([i is not None for i in self.ids], np.uint8)
         head = np.array([len(self.ids), docs], "<i8").tobytes()
-        yield (-1 - self.chunk, self.chunk, b"".join([head, local.tobytes(), known.tobytes(), np.array([i or 0 for i in self.ids], "<i8").tobytes(), np.array(self.sizes, "<i4").tobytes(), np.array(self.unique, "<i4").tobytes(), np.array(self.signs, "<i8").tobytes()]))
+        yield (-1 - self.chunk, self.chunk, b"".join([head, local.tobytes(), np.array(self.ids, "<i8").tobytes(), np.array(self.sizes, "<i4").tobytes(), np.array(self.unique, "<i4").tobytes()]))
         place = lambda h: (((h >> U64(32)) * U64(self.buckets)) >> U64(32)).astype(np.int64)
-        sign = np.array([s[0] for s in self.known], "<i8")
         one, mine = every[~many], owner[~many]
         at = place(one)
         dealt = np.argsort(at, kind="stable")  # by bucket, and by document within it
-        at, mine, prints = at[dealt], mine[dealt], (one[dealt] & U64(0xFFFFFFFF)).astype("<u4")
-        begins = np.flatnonzero(np.append(True, (at[1:] != at[:-1]) | (mine[1:] != mine[:-1]))[: len(at)])
-        run_at, run_doc, run_n = at[begins], mine[begins].astype("<i4"), np.diff(np.append(begins, len(at))).astype("<i4")
+        at, mine, one = at[dealt], mine[dealt], one[dealt]
         shared = np.unique(every[many])
         shared_at = place(shared)  # ascending, as shingles are
-        shared = (shared & U64(0xFFFFFFFF)).astype("<u4")
         # What a row takes follows the shingles in it, not the number of documents or buckets.
-        used = np.union1d(run_at, shared_at)
-        cuts = [np.searchsorted(x, used, side) for x in (at, run_at, shared_at) for side in ("left", "right")]
+        used = np.union1d(at, shared_at)
+        cuts = [np.searchsorted(x, used, side) for x in (at, shared_at) for side in ("left", "right")]
         for k, b in enumerate(used.tolist()):
-            own, runs, too = (slice(cuts[i][k], cuts[i + 1][k]) for i in (0, 2, 4))
-            head = np.array([runs.stop - runs.start, own.stop - own.start, too.stop - too.start], "<i8")
-            yield (b, self.chunk, b"".join(x.tobytes() for x in (head, run_doc[runs], sign[run_doc[runs]], run_n[runs], prints[own], shared[too])))
+            own, too = (slice(cuts[i][k], cuts[i + 1][k]) for i in (0, 2))
+            head = np.array([own.stop - own.start, too.stop - too.start], "<i8").tobytes()
+            yield (b, self.chunk, b"".join([head, _prints(one[own]), _prints(shared[too]), _steps(mine[own])]))
+
+
+def _signed(words: int):
+    """doc_id, n_shingles and the signature of each row."""
+
+    def run(batches):
+        for batch in batches:
+            found = [(len(s), *_signature(s)) for _, s in _sets(batch.column(1), words)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(list(c), pa.int64()) for c in (zip(*found, strict=True) if found else ((), (), ())))], ["doc_id", "n_shingles", "s1", "s2"])
+
+    return run
 
 
 def _pack(buckets: int, words: int):
@@ -157,67 +193,47 @@ def _count_bucket(rows: pd.DataFrame) -> pd.DataFrame:
     """For each chunk, how many of each set's shingles in this bucket some other set holds too."""
     if rows["bucket"].iloc[0] < 0:
         return rows[["chunk", "bucket", "payload"]]
-    parts, keys, signs, twice = [], [], [], []
+    parts, prints, twice = [], [], []
     for chunk, payload in zip(rows["chunk"].tolist(), rows["payload"].tolist(), strict=True):
-        runs, own, too = np.frombuffer(payload, "<i8", 3).tolist()
-        docs = np.frombuffer(payload, "<i4", runs, 24)
-        signs.append(np.frombuffer(payload, "<i8", runs, 24 + 4 * runs))
-        counts = np.frombuffer(payload, "<i4", runs, 24 + 12 * runs)
-        prints = np.frombuffer(payload, "<u4", own, 24 + 16 * runs)
-        twice.append(np.frombuffer(payload, "<u4", too, 24 + 16 * runs + 4 * own))
-        parts.append((chunk, docs, counts, prints))
-    # Sets are numbered by 64 bits of their signatures, so that equal sets of different chunks count once and others apart.
-    number = np.unique(np.concatenate(signs), return_inverse=True)[1].astype(U64)
-    at = 0
-    for _, docs, counts, prints in parts:
-        keys.append((prints.astype(U64) << U64(32)) | np.repeat(number[at : at + len(docs)], counts))
-        at += len(docs)
-    key = np.unique(np.concatenate(keys))
-    prints = key >> U64(32)
-    again = prints[1:][prints[1:] == prints[:-1]].astype(np.uint32)
+        own, too = np.frombuffer(payload, "<i8", 2).tolist()
+        prints.append(_read_prints(payload, own, 16))
+        twice.append(_read_prints(payload, too, 16 + own * PRINT_BITS // 8))
+        parts.append((chunk, payload, 16 + (own + too) * PRINT_BITS // 8))
+    key = np.sort(np.concatenate(prints))
     # A shingle that one chunk holds alone and another holds several times is shared as well.
-    shared = np.unique(np.concatenate([again, *twice]))
+    shared = np.unique(np.concatenate([key[1:][key[1:] == key[:-1]], *twice]))
     out: dict[str, list] = {"chunk": [], "bucket": [], "payload": []}
     if len(shared):
-        for chunk, docs, counts, own in parts:
+        for (chunk, payload, begin), own in zip(parts, prints, strict=True):
             at = np.minimum(np.searchsorted(shared, own), len(shared) - 1)
-            hits = np.append(0, np.cumsum(shared[at] == own))
-            bounds = np.append(0, np.cumsum(counts))
-            n = hits[bounds[1:]] - hits[bounds[:-1]]
-            some = n > 0
-            if some.any():
+            docs, n = np.unique(_read_steps(payload, begin)[shared[at] == own], return_counts=True)
+            if len(docs):
                 out["chunk"].append(chunk)
                 out["bucket"].append(rows["bucket"].iloc[0])
-                out["payload"].append(docs[some].astype("<i4").tobytes() + n[some].astype("<i4").tobytes())
+                out["payload"].append(docs.astype("<i4").tobytes() + n.astype("<i4").tobytes())
     return pd.DataFrame(out).astype({"chunk": "int64", "bucket": "int64"})
 
 
-DOCS = "doc_id long, n_shingles long, s1 long, s2 long, open boolean"
+SETS = "doc_id long, n_shingles long, s1 long, s2 long"
 
 
 def _sum_chunk(rows: pd.DataFrame) -> pd.DataFrame:
-    """The documents of a chunk; ``open`` marks sets that can have a partner."""
+    """The documents of a chunk whose sets can have a partner."""
     meta = next(p for b, p in zip(rows["bucket"].tolist(), rows["payload"].tolist(), strict=True) if b < 0)
     n, docs = np.frombuffer(meta, "<i8", 2).tolist()
     at = 16
     shared = np.frombuffer(meta, "<i4", docs, at).astype(np.int64)
     at += 4 * docs
-    known = np.frombuffer(meta, np.uint8, n, at)
-    at += n
     ids = np.frombuffer(meta, "<i8", n, at)
     at += 8 * n
     sizes = np.frombuffer(meta, "<i4", n, at).astype(np.int64)
     at += 4 * n
     unique = np.frombuffer(meta, "<i4", n, at)
-    at += 4 * n
-    signs = np.frombuffer(meta, "<i8", 2 * n, at).reshape(n, 2)
     for b, p in zip(rows["bucket"].tolist(), rows["payload"].tolist(), strict=True):
         if b >= 0:
             own, hits = np.frombuffer(p, "<i4").reshape(2, -1)
             shared[own] += hits
-    own = pd.array(ids.copy(), "Int64")
-    own[known == 0] = pd.NA
-    return pd.DataFrame({"doc_id": own, "n_shingles": sizes, "s1": signs[:, 0], "s2": signs[:, 1], "open": (sizes > 0) & (shared[unique] >= needed(sizes))})
+    return pd.DataFrame({"doc_id": ids[(sizes > 0) & (shared[unique] >= needed(sizes))]})
 
 
 def _sketch(batches):
@@ -334,6 +350,16 @@ def _verify_hub(rows: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"a": rows["hub"].to_numpy("int64")[found], "b": rows["node"].to_numpy("int64")[found]})
 
 
+def _few(ids: DataFrame) -> DataFrame:
+    """Stored ids to join texts with: broadcast up to BROADCAST_IDS, whatever the session's own threshold, so that texts stay where they are."""
+    return F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
+
+
+def _without(rows: DataFrame, ids: DataFrame, column: str) -> DataFrame:
+    """The rows whose id is not among stored ids."""
+    return rows.join(_few(ids), column, "left_anti")
+
+
 def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, block_shingles: int = BLOCK_SHINGLES) -> DataFrame:
     """doc_id, n_shingles, component_id of every row: the least doc_id reachable by links, itself included.
 
@@ -345,14 +371,19 @@ def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // (6 * BUCKET_SHINGLES)))
-    packed = rows.mapInArrow(_pack(buckets, words), "bucket long, chunk long, payload binary")
+    table = stored(rows.mapInArrow(_signed(words), SETS), "sets")
+    worded = table.where("n_shingles > 0 AND doc_id IS NOT NULL")
+    groups = stored(worded.groupBy("n_shingles", "s1", "s2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies")), "copies")
+
+    # One document of each set stands for it in the buckets, so that no set meets its own copies.
+    copied = groups.where("copies > 1").select("n_shingles", "s1", "s2", "rep")
+    others = worded.join(copied, ["n_shingles", "s1", "s2"]).where("doc_id <> rep").select("doc_id").distinct()
+    others = stored(others.join(groups.select(F.col("rep").alias("doc_id")), "doc_id", "left_anti"), "other-copies")
+    packed = _without(rows.where("doc_id IS NOT NULL"), others, "doc_id").mapInArrow(_pack(buckets, words), "bucket long, chunk long, payload binary")
     counted = packed.groupBy("bucket").applyInPandas(_count_bucket, "chunk long, bucket long, payload binary")
-    table = stored(counted.groupBy("chunk").applyInPandas(_sum_chunk, DOCS), "sets")
-    groups = stored(table.where("n_shingles > 0 AND doc_id IS NOT NULL").groupBy("n_shingles", "s1", "s2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.max("open").alias("open")), "copies")
-
-    chosen = groups.where("open").select(F.col("rep").alias("doc_id")).distinct()
-    small = chosen.count() <= BROADCAST_IDS
-    texts = rows.join(F.broadcast(chosen) if small else chosen, "doc_id", "left_semi")
+    chosen = stored(counted.groupBy("chunk").applyInPandas(_sum_chunk, "doc_id long").distinct(), "open-sets")
+    release_shuffles(spark)
+    texts = rows.join(_few(chosen), "doc_id", "left_semi")
 
     def shingles(batches):
         for batch in batches:
@@ -380,6 +411,8 @@ def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
                 yield pa.RecordBatch.from_arrays([part.column("node"), pa.array([len(s) for s in sets], pa.int64()), pa.array(group, pa.int64()), pa.array([p.tobytes() for p in own], pa.binary()), pa.array([p.view(np.int64) for p in own], pa.list_(pa.int64())), part.column("shingles")], ["node", "n", "grp", "prefix", "tokens", "shingles"])
 
     members = stored(candidates.mapInArrow(prefixes, "node long, n long, grp long, prefix binary, tokens array<long>, shingles binary"), "members")
+    release_shuffles(spark)
+    discard(candidates, chosen, others)
     reps = members.groupBy("grp").agg(F.min("node").alias("rep"), F.any_value("n").alias("n"), F.any_value("tokens").alias("tokens"))
     # Sizes within the similarity lie in the same or in adjacent classes.
     step = F.floor(F.log("n") / float(np.log(100 / PERCENT)) + 1e-9)
@@ -394,6 +427,7 @@ def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     near = near & ((100 + PERCENT) * room >= PERCENT * (F.col("n") + F.col("h.n")))
     # Most tokens occur in one group only; the rest is what every later step reads.
     shared = stored(tokens.join(least, ["token", "step"]), "shared-tokens")
+    release_shuffles(spark)
     pairs = shared.where((F.col("rep") != F.col("h.rep")) & near).select(F.col("h.rep").alias("hub"), F.col("rep").alias("node"))
     inside = members.join(reps.select("grp", "rep"), "grp").where("node <> rep").select(F.col("rep").alias("hub"), "node")
     pairs = stored(pairs.unionByName(inside).distinct(), "hub-pairs")
@@ -402,6 +436,8 @@ def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     spokes = pairs.join(shares, "hub").join(sets, "node").select("hub", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int").alias("part"), "node", "shingles", F.lit(False).alias("is_hub"))
     hubs = shares.join(sets.withColumnRenamed("node", "hub"), "hub").select("hub", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.col("hub").alias("node"), "shingles", F.lit(True).alias("is_hub"))
     links = stored(spokes.unionByName(hubs).groupBy("hub", "part").applyInPandas(_verify_hub, "a long, b long"), "hub-links")
+    release_shuffles(spark)
+    discard(pairs)
     seeds = stored(components(links, "hub-links"), "hub-classes")
 
     # Buckets whose members aren't all connected yet, and what can still be linked through them.
@@ -410,8 +446,13 @@ def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     open_ = every.groupBy("token", "step").agg(F.min("seed").alias("first"), F.max("seed").alias("last"), F.min("node").alias("least")).where("first < last").select("token", "step", "least")
     edges = stored(every.join(open_, ["token", "step"]).select(F.col("node").alias("a"), F.col("least").alias("b")).distinct(), "open-edges")
     rest = stored(seeded.join(components(edges, "open").withColumnRenamed("component", "whole"), "node"), "open-members")
-    links = links.unionByName(_across(rest, block_shingles))
-    found = stored(components(links, "links"), "classes")
+    release_shuffles(spark)
+    discard(members, shared, edges, seeds)
+    late = _across(rest, block_shingles)
+    release_shuffles(spark)
+    discard(rest)
+    found = stored(components(links.unionByName(late), "links"), "classes")
+    discard(links, late)
 
     merged = groups.join(found.withColumnRenamed("node", "rep"), "rep", "left").where("copies > 1 OR component IS NOT NULL")
     merged = merged.select("n_shingles", "s1", "s2", F.coalesce("component", "rep").alias("component"))

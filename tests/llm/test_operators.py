@@ -215,6 +215,38 @@ def test_op2_keeps_one_of_each(spark, odd):
     assert {r.doc_id for r in kept.collect() if r.doc_id is not None} == first
 
 
+def test_op2_bytes_of_a_shingle_do_not_grow_with_the_buckets():
+    sets = [np.unique(np.random.default_rng(i).integers(0, 1 << 63, 900, np.uint64)) for i in range(300)]
+    for buckets in (1, 40, 700):
+        c = ngram_join._Chunk(0, buckets)
+        for i, s in enumerate(sets):
+            c.add(i, s)
+        rows = [r for r in c.rows() if r[0] >= 0]
+        assert sum(len(p) for _, _, p in rows) < 4.2 * sum(map(len, sets))
+
+
+def test_op2_steps_and_shared_counts(spark):
+    numbers = np.cumsum([0, 0, 254, 255, 256, 1, 509, 510, 511, 70000, 0])
+    assert ngram_join._read_steps(ngram_join._steps(numbers), 0).tolist() == numbers.tolist()
+    rng = np.random.default_rng(3)
+    pool = rng.integers(0, 1 << 63, 400, np.uint64)
+    sets = [np.unique(rng.choice(pool, 3)) for _ in range(700)]  # rows far apart share few shingles
+    rows, held = [], {}
+    for i, s in enumerate(sets):
+        for x in s.tolist():
+            held.setdefault(x, set()).add(tuple(s.tolist()))
+    for chunk in range(2):
+        c = ngram_join._Chunk(chunk, 3)
+        for i in range(chunk, 700, 2):
+            c.add(i, sets[i])
+        rows += list(c.rows())
+    packed = pd.DataFrame(rows, columns=["bucket", "chunk", "payload"])
+    counted = pd.concat([ngram_join._count_bucket(g) for _, g in packed.groupby("bucket")])
+    got = {i for _, g in counted.groupby("chunk") for i in ngram_join._sum_chunk(g)["doc_id"].tolist()}
+    want = {i for i, s in enumerate(sets) if sum(len(held[x]) > 1 for x in s.tolist()) >= ngram_join.needed(len(s))}
+    assert got >= want and len(got - want) < 5  # by chance a print may look shared, none is missed
+
+
 def test_op3_rules_and_hosts(spark):
     cases = [
         ("https://a.net/x", "a.net", "/x", "net/", "block"), ("HTTP://B.Example.NET/en/1?x=/de/", "b.example.net", "/en/1", "example.net/en/", "allow"), ("https://example.com/de/5#q", "example.com", "/de/5", "example.com/de/", "block"),
