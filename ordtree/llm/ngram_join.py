@@ -497,15 +497,14 @@ def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     names = docs.columns
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     keyed = docs.withColumn("_row_id", F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID) + F.xxhash64(text).bitwiseAND(NO_ID - 1)))
-    # Stored, so that sizes are known: few ids are broadcast, many are joined by a shuffle.
     found = stored(classes(keyed, id_col="_row_id", text_col=text_col), "document-classes")
     later = stored(found.where("n_shingles > 0 AND doc_id <> component_id").select(F.col("doc_id").alias("_row_id")).distinct(), "later-copies")
-    left = keyed.join(later, "_row_id", "left_anti")
+    left = _without(keyed, later, "_row_id")
     again = stored(found.where("n_shingles > 0 AND doc_id = component_id").groupBy(F.col("doc_id").alias("_row_id")).agg(F.count("*").alias("n")).where("n > 1").select("_row_id"), "repeated-ids")
     if not again.take(1):
         return left.select(names)
-    least = left.join(again, "_row_id").groupBy("_row_id").agg(F.min_by(F.struct(*(F.col(f"`{c}`") for c in names)), F.struct(text, F.xxhash64(*(F.col(f"`{c}`") for c in names)))).alias("r"))
-    return left.join(again, "_row_id", "left_anti").select(names).unionByName(least.select("r.*").select(names))
+    least = left.join(_few(again), "_row_id").groupBy("_row_id").agg(F.min_by(F.struct(*(F.col(f"`{c}`") for c in names)), F.struct(text, F.xxhash64(*(F.col(f"`{c}`") for c in names)))).alias("r"))
+    return _without(left, again, "_row_id").select(names).unionByName(least.select("r.*").select(names))
 
 
 def op2_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

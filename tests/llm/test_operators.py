@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import hashlib
 import io
+import os
 import random
 import re
 import zlib
@@ -247,6 +248,26 @@ def test_op2_steps_and_shared_counts(spark):
     assert got >= want and len(got - want) < 5  # by chance a print may look shared, none is missed
 
 
+def test_op2_texts_stay_in_place_and_scratch_is_deleted(spark, monkeypatch):
+    text = [" ".join(f"w{i}x{k}" for i in range(60)) for k in range(12)]
+    rows = [(k * 10 + c, t + " end" * (c % 2)) for k, t in enumerate(text) for c in range(4)] + [(1003, "a b"), (1005, "c d"), (1005, "e f")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    seen = []
+    keep = ngram_join.stored
+    monkeypatch.setattr(ngram_join, "stored", lambda df, name: seen.append((name, keep(df, name))) or seen[-1][1])
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")  # as if all ids were beyond it
+    try:
+        kept = ngram_join.keep_first(docs)
+        plan = kept._jdf.queryExecution().executedPlan().toString()
+        assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
+        assert sorted(r.doc_id for r in kept.collect()) == sorted([k * 10 for k in range(12)] + [1003, 1005])
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    left = {name for name, df in seen if os.path.exists(df._stored_at.removeprefix("file://").removeprefix("file:"))}
+    assert left == {"sets", "copies", "classes", "document-classes", "later-copies", "repeated-ids"}
+
+
 def test_op3_rules_and_hosts(spark):
     cases = [
         ("https://a.net/x", "a.net", "/x", "net/", "block"), ("HTTP://B.Example.NET/en/1?x=/de/", "b.example.net", "/en/1", "example.net/en/", "allow"), ("https://example.com/de/5#q", "example.com", "/de/5", "example.com/de/", "block"),
