@@ -18,12 +18,16 @@
    in blocks, each with all other members beside it, as nothing within a part is compared.
 
 No step emits all pairs of a bucket or a group, and none drops a candidate. Tables and
-shuffles are let go of as soon as no later step reads them.
+shuffles are let go of as soon as no later step reads them. Sets are not stored: the texts of
+candidates are, and sets are made from them where they are compared. What prefixes and
+pairs take is dealt to shares, one after the other, so that a corpus of near copies needs
+no more disk than a share and the texts.
 """
 
 from __future__ import annotations
 
 from collections import defaultdict
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -32,7 +36,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ordtree.llm.components import components
-from ordtree.llm.scratch import discard, release_shuffles, stored
+from ordtree.llm.scratch import discard, release_shuffles, stored, stored_tight
 from ordtree.llm.textops import BLANK, U64, mix, shingle_set, split_words, text_slices
 
 WORDS = 5
@@ -48,6 +52,12 @@ BLOCK_SHINGLES = 200_000
 HUB_PAIRS = 256
 #: Members of a connected part in one of its blocks.
 BLOCK_ROWS = 256
+#: A share's ids are broadcast; what it shuffles is a part of the texts, or SHARE_BYTES for few texts.
+SHARE_ROWS = 1_000_000
+SHARE_BYTES = 64 << 20
+SHARE_OF_TEXTS = 4
+#: Bytes shuffled for one shingle of a prefix, measured.
+TOKEN_BYTES = 80
 #: Bits of a fingerprint; in a full bucket one shingle of sixteen then looks shared by chance.
 PRINT_BITS = 24
 #: Ids up to this number (16 MB) are broadcast to find or leave out their texts; more are joined by a shuffle.
@@ -214,6 +224,28 @@ def _count_bucket(rows: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame(out).astype({"chunk": "int64", "bucket": "int64"})
 
 
+def _count_tight(rows: pd.DataFrame) -> pd.DataFrame:
+    """``_count_bucket`` with two bytes for a set and its count: with many buckets nearly each shared shingle has an entry."""
+    out = _count_bucket(rows)
+    if rows["bucket"].iloc[0] < 0:
+        return out
+
+    def tight(payload: bytes) -> bytes:
+        docs, n = np.frombuffer(payload, "<i4").reshape(2, -1)
+        own = _steps(docs)
+        return np.array([len(own)], "<i8").tobytes() + own + _steps(np.cumsum(n, dtype=np.int64))
+
+    return out.assign(payload=[tight(p) for p in out["payload"]])
+
+
+def _sum_tight(rows: pd.DataFrame) -> pd.DataFrame:
+    def wide(payload: bytes) -> bytes:
+        end = 8 + int(np.frombuffer(payload, "<i8", 1)[0])
+        return b"".join(x.astype("<i4").tobytes() for x in (_read_steps(payload[:end], 8), np.diff(_read_steps(payload, end), prepend=0)))
+
+    return _sum_chunk(rows.assign(payload=[p if b < 0 else wide(p) for b, p in zip(rows["bucket"].tolist(), rows["payload"].tolist(), strict=True)]))
+
+
 SETS = "doc_id long, n_shingles long, s1 long, s2 long"
 
 
@@ -236,15 +268,19 @@ def _sum_chunk(rows: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"doc_id": ids[(sizes > 0) & (shared[unique] >= needed(sizes))]})
 
 
-def _sketch(batches):
+def _sketch(words: int):
     """Counts of shingles by a hash of SKETCH values, in SKETCH_PARTS rows for each task."""
-    total = np.zeros(SKETCH, np.int32)
-    for batch in batches:
-        for s in batch.column(0).to_pylist():
-            np.add.at(total, (np.frombuffer(s, "<u8") & U64(SKETCH - 1)).astype(np.int64), 1)
-    if total.any():
-        for k, part in enumerate(np.split(total, SKETCH_PARTS)):
-            yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([part.tobytes()], pa.binary())], ["part", "counts"])
+
+    def run(batches):
+        total = np.zeros(SKETCH, np.int32)
+        for batch in batches:
+            for _, s in _sets(batch.column(0), words):
+                np.add.at(total, (s & U64(SKETCH - 1)).astype(np.int64), 1)
+        if total.any():
+            for k, part in enumerate(np.split(total, SKETCH_PARTS)):
+                yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([part.tobytes()], pa.binary())], ["part", "counts"])
+
+    return run
 
 
 def _add_sketches(rows: pd.DataFrame) -> pd.DataFrame:
@@ -254,6 +290,16 @@ def _add_sketches(rows: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"part": rows["part"].iloc[:1], "counts": [total.tobytes()]})
 
 
+def _frequency(candidates: DataFrame, words: int) -> np.ndarray:
+    """The sketch of all candidates. What it shuffled is let go of, as nothing refers to its plan on return."""
+    sums = candidates.select("text").mapInArrow(_sketch(words), "part int, counts binary").groupBy("part").applyInPandas(_add_sketches, "part int, counts binary")
+    frequency = np.zeros(SKETCH, np.int32)
+    width = SKETCH // SKETCH_PARTS
+    for r in sums.collect():  # SKETCH counters, whatever the input
+        frequency[r.part * width : (r.part + 1) * width] = np.frombuffer(r.counts, np.int32)
+    return frequency
+
+
 def prefix_of(s: np.ndarray, frequency: np.ndarray) -> np.ndarray:
     """The rarest shingles of a set by (sketched frequency, hash), in this order; enough to share one with any partner."""
     f = frequency[(s & U64(SKETCH - 1)).astype(np.int64)]
@@ -360,6 +406,19 @@ def _without(rows: DataFrame, ids: DataFrame, column: str) -> DataFrame:
     return rows.join(_few(ids), column, "left_anti")
 
 
+def _shares(size: int, taken: int, rows: int = 0) -> int:
+    """In how many shares to do what takes so many bytes and broadcasts so many rows, over texts of this size."""
+    return max(1, -(-taken // max(SHARE_BYTES, size // SHARE_OF_TEXTS)), -(-rows // SHARE_ROWS))
+
+
+def _share(columns: list[str], k: int, shares: int):
+    return F.pmod(F.xxhash64(*columns), F.lit(shares)) == k
+
+
+def _all(tables: list[DataFrame]) -> DataFrame:
+    return reduce(DataFrame.unionByName, tables)
+
+
 def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, block_shingles: int = BLOCK_SHINGLES) -> DataFrame:
     """doc_id, n_shingles, component_id of every row: the least doc_id reachable by links, itself included.
 
@@ -380,79 +439,109 @@ def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     others = worded.join(copied, ["n_shingles", "s1", "s2"]).where("doc_id <> rep").select("doc_id").distinct()
     others = stored(others.join(groups.select(F.col("rep").alias("doc_id")), "doc_id", "left_anti"), "other-copies")
     packed = _without(rows.where("doc_id IS NOT NULL"), others, "doc_id").mapInArrow(_pack(buckets, words), "bucket long, chunk long, payload binary")
-    counted = packed.groupBy("bucket").applyInPandas(_count_bucket, "chunk long, bucket long, payload binary")
-    chosen = stored(counted.groupBy("chunk").applyInPandas(_sum_chunk, "doc_id long").distinct(), "open-sets")
+    counted = packed.groupBy("bucket").applyInPandas(_count_tight, "chunk long, bucket long, payload binary")
+    chosen = stored(counted.groupBy("chunk").applyInPandas(_sum_tight, "doc_id long").distinct(), "open-sets")
     release_shuffles(spark)
-    texts = rows.join(_few(chosen), "doc_id", "left_semi")
-
-    def shingles(batches):
-        for batch in batches:
-            ids = batch.column("doc_id")
-            for lo in range(0, batch.num_rows, 512):
-                own = [s.astype("<u8").tobytes() for _, s in _sets(batch.column("text").slice(lo, 512), words)]
-                yield pa.RecordBatch.from_arrays([ids.slice(lo, 512), pa.array(own, pa.binary())], ["node", "shingles"])
-
-    candidates = stored(texts.mapInArrow(shingles, "node long, shingles binary"), "candidates")
-    sums = candidates.select("shingles").mapInArrow(_sketch, "part int, counts binary").groupBy("part").applyInPandas(_add_sketches, "part int, counts binary")
-    frequency = np.zeros(SKETCH, np.int32)
-    width = SKETCH // SKETCH_PARTS
-    for r in sums.collect():  # SKETCH counters, whatever the input
-        frequency[r.part * width : (r.part + 1) * width] = np.frombuffer(r.counts, np.int32)
-    sent = spark.sparkContext.broadcast(frequency)
+    candidates = stored_tight(rows.join(_few(chosen), "doc_id", "left_semi").select(F.col("doc_id").alias("node"), "text"), "candidates")
+    sent = spark.sparkContext.broadcast(_frequency(candidates, words))
 
     def prefixes(batches):
         for batch in batches:
             for lo in range(0, batch.num_rows, 512):
                 part = batch.slice(lo, 512)
-                sets = [np.frombuffer(s, "<u8") for s in part.column("shingles").to_pylist()]
+                sets = [s for _, s in _sets(part.column("text"), words)]
                 own = [prefix_of(s, sent.value) for s in sets]
                 # The group: documents with the same size and the same prefix.
                 group = [int(mix(p).sum(dtype=U64) ^ mix(np.array([len(s)], U64))[0]) - (1 << 63) for p, s in zip(own, sets, strict=True)]
-                yield pa.RecordBatch.from_arrays([part.column("node"), pa.array([len(s) for s in sets], pa.int64()), pa.array(group, pa.int64()), pa.array([p.tobytes() for p in own], pa.binary()), pa.array([p.view(np.int64) for p in own], pa.list_(pa.int64())), part.column("shingles")], ["node", "n", "grp", "prefix", "tokens", "shingles"])
-
-    members = stored(candidates.mapInArrow(prefixes, "node long, n long, grp long, prefix binary, tokens array<long>, shingles binary"), "members")
+                yield pa.RecordBatch.from_arrays([part.column("node"), pa.array([len(s) for s in sets], pa.int64()), pa.array(group, pa.int64()), pa.array([p.view(np.int64) for p in own], pa.list_(pa.int64()))], ["node", "n", "grp", "tokens"])
+
+    def with_sets(keys: DataFrame) -> DataFrame:
+        """A share's rows, each with the set and the prefix of each text of its node."""
+        names = keys.columns
+
+        def run(batches):
+            for batch in batches:
+                for lo in range(0, batch.num_rows, 512):
+                    part = batch.slice(lo, 512)
+                    texts = part.column("text").dictionary_encode()  # a text stands beside all rows of its node
+                    sets = [s for _, s in _sets(texts.dictionary, words)]
+                    own = [(s.astype("<u8").tobytes(), prefix_of(s, sent.value).astype("<u8").tobytes()) for s in sets]
+                    at = texts.indices.to_pylist()
+                    yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), *(pa.array([own[i][k] for i in at], pa.binary()) for k in (0, 1))], [*names, "shingles", "prefix"])
+
+        fields = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in keys.schema.fields)
+        return candidates.join(F.broadcast(keys), "node").select(*names, "text").mapInArrow(run, f"{fields}, shingles binary, prefix binary")
+
+    made = stored(candidates.mapInArrow(prefixes, "node long, n long, grp long, tokens array<long>"), "prefixes")
+    release_shuffles(spark)
+    discard(chosen, others)
+    reps = stored(made.groupBy("grp").agg(F.min("node").alias("rep"), F.any_value("n").alias("n"), F.any_value("tokens").alias("tokens")), "groups")
+    members = stored(made.select("node", "grp", "n"), "members")
     release_shuffles(spark)
-    discard(candidates, chosen, others)
-    reps = members.groupBy("grp").agg(F.min("node").alias("rep"), F.any_value("n").alias("n"), F.any_value("tokens").alias("tokens"))
+    discard(made)
+    shares = _shares(size, TOKEN_BYTES * (reps.agg(F.sum(F.size("tokens"))).first()[0] or 0))
     # Sizes within the similarity lie in the same or in adjacent classes.
     step = F.floor(F.log("n") / float(np.log(100 / PERCENT)) + 1e-9)
-    tokens = reps.select("grp", "rep", "n", step.alias("step"), F.posexplode("tokens").alias("at", "token"))
-    tokens = tokens.select("grp", "rep", "n", "at", "token", F.explode(F.array("step", F.col("step") + 1)).alias("step"))
+
+    def tokens_of(groups: DataFrame, k: int) -> DataFrame:
+        """The k-th share of the shingles of the groups' prefixes, beside the groups' columns."""
+        own = [c for c in groups.columns if c != "tokens"]
+        tokens = groups.select(*own, step.alias("step"), F.posexplode("tokens").alias("at", "token")).where(_share(["token"], k, shares))
+        return tokens.select(*own, "at", "token", F.explode(F.array("step", F.col("step") + 1)).alias("step"))
 
     # Each group against the least of its bucket, and each member against the least of its group.
-    least = tokens.groupBy("token", "step").agg(F.min(F.struct("rep", "n", "at")).alias("h"), F.max("rep").alias("last")).where("h.rep < last").select("token", "step", "h")
     near = 100 * F.least("n", "h.n") >= PERCENT * F.greatest("n", "h.n")
     # A common token leaves room for as many more as stand before it in both, and behind it in both.
     room = F.least("at", "h.at") + F.least(F.col("n") - F.col("at"), F.col("h.n") - F.col("h.at"))
     near = near & ((100 + PERCENT) * room >= PERCENT * (F.col("n") + F.col("h.n")))
-    # Most tokens occur in one group only; the rest is what every later step reads.
-    shared = stored(tokens.join(least, ["token", "step"]), "shared-tokens")
-    release_shuffles(spark)
-    pairs = shared.where((F.col("rep") != F.col("h.rep")) & near).select(F.col("h.rep").alias("hub"), F.col("rep").alias("node"))
-    inside = members.join(reps.select("grp", "rep"), "grp").where("node <> rep").select(F.col("rep").alias("hub"), "node")
-    pairs = stored(pairs.unionByName(inside).distinct(), "hub-pairs")
-    shares = pairs.groupBy("hub").agg(F.ceil(F.count("*") / HUB_PAIRS).cast("int").alias("parts"))
-    sets = members.select("node", "shingles")
-    spokes = pairs.join(shares, "hub").join(sets, "node").select("hub", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int").alias("part"), "node", "shingles", F.lit(False).alias("is_hub"))
-    hubs = shares.join(sets.withColumnRenamed("node", "hub"), "hub").select("hub", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.col("hub").alias("node"), "shingles", F.lit(True).alias("is_hub"))
-    links = stored(spokes.unionByName(hubs).groupBy("hub", "part").applyInPandas(_verify_hub, "a long, b long"), "hub-links")
+    pairs = [stored(members.join(reps.select("grp", "rep"), "grp").where("node <> rep").select(F.col("rep").alias("hub"), "node", "n"), "inner-pairs")]
+    for k in range(shares):
+        tokens = tokens_of(reps, k)
+        # Most tokens occur in one group only.
+        least = tokens.groupBy("token", "step").agg(F.min(F.struct("rep", "n", "at")).alias("h"), F.max("rep").alias("last")).where("h.rep < last").select("token", "step", "h")
+        pairs.append(stored(tokens.join(least, ["token", "step"]).where((F.col("rep") != F.col("h.rep")) & near).select(F.col("h.rep").alias("hub"), F.col("rep").alias("node"), "n").distinct(), "pairs"))
+        release_shuffles(spark)
+    distinct = stored(_all(pairs).distinct(), "hub-pairs")
+    discard(*pairs)
+    parts = distinct.groupBy("hub").agg(F.ceil(F.count("*") / HUB_PAIRS).cast("int").alias("parts"), F.max("n").alias("n"))
+    spokes = distinct.join(parts.drop("n"), "hub").select("hub", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int").alias("part"), "node", F.lit(False).alias("is_hub"), "n")
+    hubs = parts.select("hub", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.col("hub").alias("node"), F.lit(True).alias("is_hub"), "n")
+    dealt = stored(spokes.unionByName(hubs), "hub-shares")
     release_shuffles(spark)
-    discard(pairs)
-    seeds = stored(components(links, "hub-links"), "hub-classes")
-
-    # Buckets whose members aren't all connected yet, and what can still be linked through them.
-    seeded = members.select("node", "grp", "n", "prefix", "shingles").join(seeds.withColumnRenamed("component", "seed"), "node", "left").withColumn("seed", F.coalesce("seed", "node"))
-    every = shared.select("grp", "token", "step").join(seeded.select("grp", "node", "seed"), "grp")
-    open_ = every.groupBy("token", "step").agg(F.min("seed").alias("first"), F.max("seed").alias("last"), F.min("node").alias("least")).where("first < last").select("token", "step", "least")
-    edges = stored(every.join(open_, ["token", "step"]).select(F.col("node").alias("a"), F.col("least").alias("b")).distinct(), "open-edges")
-    rest = stored(seeded.join(components(edges, "open").withColumnRenamed("component", "whole"), "node"), "open-members")
+    discard(distinct)
+    links = []
+    for keys in _dealt(dealt, ["hub", "part"], size):
+        links.append(stored(with_sets(keys).drop("prefix").groupBy("hub", "part").applyInPandas(_verify_hub, "a long, b long"), "hub-links"))
+        release_shuffles(spark)
+    discard(dealt)
+    seeds = stored(components(_all(links), "hub-links"), "hub-classes")
+
+    # Buckets and groups whose members aren't all connected yet, and what can still be linked through them.
+    seeded = stored(members.join(seeds.withColumnRenamed("component", "seed"), "node", "left").withColumn("seed", F.coalesce("seed", "node")), "seeded")
+    ends = seeded.groupBy("grp").agg(F.min("seed").alias("lo"), F.max("seed").alias("hi"))
+    ended = stored(reps.join(ends, "grp"), "ended-groups")
     release_shuffles(spark)
-    discard(members, shared, edges, seeds)
-    late = _across(rest, block_shingles)
+    discard(members, seeds, reps)
+    edges = []
+    for k in range(shares):
+        tokens = tokens_of(ended, k)
+        open_ = tokens.groupBy("token", "step").agg(F.min("lo").alias("first"), F.max("hi").alias("last"), F.min("rep").alias("least")).where("first < last").select("token", "step", "least")
+        edges.append(stored(tokens.join(open_, ["token", "step"]).select("grp", F.col("rep").alias("a"), F.col("least").alias("b")).distinct(), "group-edges"))
+        release_shuffles(spark)
+    between = _all(edges)
+    inside = seeded.join(between.select("grp", F.col("a").alias("b")).distinct(), "grp").select(F.col("node").alias("a"), "b")
+    whole = stored(between.select("a", "b").unionByName(inside).distinct(), "open-edges")
+    rest = seeded.groupBy("node").agg(F.min("seed").alias("seed"), F.sum("n").alias("n"))
+    rest = stored(rest.join(components(whole, "open").withColumnRenamed("component", "whole"), "node"), "open-members")
     release_shuffles(spark)
-    discard(rest)
-    found = stored(components(links.unionByName(late), "links"), "classes")
-    discard(links, late)
+    discard(whole, seeded, ended, *edges)
+    dealt = stored(_across(rest, block_shingles), "open-shares")
+    for keys in _dealt(dealt, ["whole", "i", "j"], size):
+        links.append(stored(with_sets(keys).groupBy("whole", "i", "j").applyInPandas(_verify, "a long, b long"), "open-links"))
+        release_shuffles(spark)
+    discard(rest, dealt, candidates)
+    found = stored(components(_all(links), "links"), "classes")
+    discard(*links)
 
     merged = groups.join(found.withColumnRenamed("node", "rep"), "rep", "left").where("copies > 1 OR component IS NOT NULL")
     merged = merged.select("n_shingles", "s1", "s2", F.coalesce("component", "rep").alias("component"))
@@ -460,8 +549,16 @@ def classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     return table.join(merged, keys, "left").select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id")).alias("component_id"))
 
 
+def _dealt(dealt: DataFrame, tasks: list[str], size: int):
+    """Rows whose sets are to meet in a task (columns ``tasks``), in shares; ``n`` tells how many shingles each brings."""
+    shingles, rows = dealt.agg(F.sum("n"), F.count("*")).first()
+    shares = _shares(size, 10 * (shingles or 0), rows)
+    for k in range(shares):
+        yield dealt.where(_share(tasks, k, shares)).drop("n")
+
+
 def _across(rest: DataFrame, block_shingles: int) -> DataFrame:
-    """Links between members of one whole that no path connects yet.
+    """Which members of one whole that no path connects yet meet: whole, i, j and a side for each.
 
     The part of a whole with the most shingles (a seed: connected members) is dealt to
     blocks, small ones as its members never meet, the other members to blocks of their own.
@@ -475,12 +572,12 @@ def _across(rest: DataFrame, block_shingles: int) -> DataFrame:
     side = (F.col("seed") != F.col("main")).cast("int")
     rows = rest.join(main, "whole").withColumn("side", side).withColumn("block", F.pmod(F.xxhash64("node"), F.when(F.col("side") == 0, F.col("own")).otherwise(F.col("others"))).cast("int"))
     spread = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1)).alias("other")
-    kept = ("whole", "node", "prefix", "shingles", "seed")
+    kept = ("whole", "node", "seed", "n")
     mine = rows.where("side = 0").select(*kept, "side", F.col("block").alias("i"), spread("others")).withColumnRenamed("other", "j")
     theirs = rows.where("side = 1").select(*kept, "side", F.col("block").alias("j"), spread("own")).withColumnRenamed("other", "i")
     among = rows.where("side = 1").select(*kept, "block", spread("others"))
     among = among.select(*kept, (F.col("block") > F.col("other")).cast("int").alias("side"), (-1 - F.least("block", "other")).alias("i"), F.greatest("block", "other").alias("j"))
-    return stored(mine.unionByName(theirs).unionByName(among).groupBy("whole", "i", "j").applyInPandas(_verify, "a long, b long"), "open-links")
+    return mine.unionByName(theirs).unionByName(among)
 
 
 #: Ids given to rows without one: beyond this, by a hash of the text, so that equal texts share one.

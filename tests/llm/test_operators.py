@@ -18,7 +18,7 @@ import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from ordtree.llm import chat, decontaminate, langid, lm, ngram_join, packing, quality, textops, tokenfile, toxicity, urls
+from ordtree.llm import chat, decontaminate, langid, lm, ngram_join, packing, quality, scratch, textops, tokenfile, toxicity, urls
 from ordtree.llm.encoding import Encoder
 from ordtree.llm.scratch import fresh_path
 
@@ -268,6 +268,65 @@ def test_op2_texts_stay_in_place_and_scratch_is_deleted(spark, monkeypatch):
     assert left == {"sets", "copies", "classes", "document-classes", "later-copies", "repeated-ids"}
 
 
+def _near_copies(n, words):
+    rng = random.Random(4)
+    rows = []
+    for i in range(n):
+        w = [f"{rng.randrange(1 << 20):x}" for _ in range(words)]
+        for k in range(4):
+            own = list(w)
+            for at in rng.sample(range(words), k % 3):
+                own[at] = f"x{rng.randrange(1 << 16):x}"
+            rows.append((4 * i + k, " ".join(own)))
+    rng.shuffle(rows)  # copies side by side would be compressed away
+    return rows
+
+
+def test_op2_shares_give_the_same_classes(spark, monkeypatch):
+    rows = _near_copies(25, 60)
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    monkeypatch.setattr(ngram_join, "SHARE_BYTES", 60_000)
+    monkeypatch.setattr(ngram_join, "SHARE_ROWS", 60)
+    monkeypatch.setattr(ngram_join, "SHARE_OF_TEXTS", 1 << 30)
+    names = []
+    keep = ngram_join.stored
+    monkeypatch.setattr(ngram_join, "stored", lambda df, name: names.append(name) or keep(df, name))
+    got = sorted((True, r.doc_id, r.n_shingles, r.component_id) for r in ngram_join.classes(docs).collect())
+    assert got == brute_classes(rows)
+    assert names.count("hub-links") > 1 and names.count("pairs") > 1
+
+
+def test_op2_near_copies_do_not_fill_the_disk(spark, monkeypatch):
+    rows = _near_copies(150, 400)
+    docs = spark.createDataFrame(rows, "doc_id long, text string").coalesce(2)
+    held, most = [], [0]
+    keep = scratch.stored
+
+    def watched(df, name, *how):
+        held.append(keep(df, name, *how)._stored_at.removeprefix("file://").removeprefix("file:"))
+        most[0] = max(most[0], sum(os.path.getsize(os.path.join(d, f)) for t in held for d, _, files in os.walk(t) for f in files))
+        table = df.sparkSession.read.schema(df.schema).parquet(held[-1])
+        table._stored_at = "file://" + held[-1]
+        return table
+
+    for module in (scratch, ngram_join):
+        monkeypatch.setattr(module, "stored", watched)
+    ngram_join.classes(docs).count()
+    assert most[0] < 2 * sum(len(t) for _, t in rows)
+
+
+def test_op2_members_of_one_group_link_without_its_least(spark):
+    """Three texts with one prefix, which no other text has: the least is far from the others, which are near each other."""
+    p, c, d = [f"p{i}" for i in range(3)], [f"c{i}" for i in range(7)], [f"d{i}" for i in range(8)]
+    sets = [p + c, p + d[:7], p + d[:6] + d[7:]]
+    for k in range(4):
+        own = [f"b{k}x{i}" for i in range(60)]
+        sets += [own + c + d, own + c + d + [f"e{k}"]]
+    rows = [(i, " ".join(s)) for i, s in enumerate(sets)]
+    got = {r.doc_id: r.component_id for r in ngram_join.classes(spark.createDataFrame(rows, "doc_id long, text string"), words=1).collect()}
+    assert got == {0: 0, 1: 1, 2: 1, **{3 + 2 * k + j: 3 + 2 * k for k in range(4) for j in (0, 1)}}
+
+
 def test_op3_rules_and_hosts(spark):
     cases = [
         ("https://a.net/x", "a.net", "/x", "net/", "block"), ("HTTP://B.Example.NET/en/1?x=/de/", "b.example.net", "/en/1", "example.net/en/", "allow"), ("https://example.com/de/5#q", "example.com", "/de/5", "example.com/de/", "block"),
