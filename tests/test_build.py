@@ -7,6 +7,7 @@ from ordtree.functions.codecs import key_text, utf8_encode
 from ordtree.operators import ranking
 from ordtree.plans.views import view
 from ordtree.sources import trees
+from tests.conftest import SF
 from tests.helpers import make_store
 
 # A forest, repeated vectors, and a parent whose children lie in several ranges.
@@ -65,3 +66,38 @@ def test_inlined_children_are_put_together_once(spark):
     assert len([n for n in s.made if n.startswith("inline-rows-")]) == 1
     for v in views:
         assert sorted(r.val for r in v.nodes().where(F.col("val") != "").collect()) == ["x1", "x2", "x3", "y1", "y2", "y3"]
+
+
+@pytest.mark.parametrize("ranges", [1, 4])
+def test_node_rows_of_chunks_smaller_than_a_range(spark, monkeypatch, ranges):
+    monkeypatch.setattr(trees, "CHUNK_ROWS", 7)
+    old = {k: spark.conf.get(k) for k in ("spark.sql.shuffle.partitions", "spark.sql.adaptive.coalescePartitions.enabled")}
+    spark.conf.set("spark.sql.shuffle.partitions", ranges)
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    try:
+        nodes = spark.createDataFrame([(d, v, "elem", p, "") for d, v, p in reversed(ROWS)], "doc long, vec array<int>, kind string, path string, val string")
+        got = sorted((r.doc, r.pre, r.last_pre, r.parent_pre, r.sib, r.same_sib, r.path, r.corpus_pos) for r in trees.finish(nodes).collect())
+    finally:
+        for k, v in old.items():
+            spark.conf.set(k, v)
+    assert got == expected()
+
+
+def test_leaves_of_records_are_made_behind_the_sort(spark, monkeypatch):
+    """Records go through the sort whole, also two of one key, and give the rows that their nodes give one by one."""
+    monkeypatch.setattr(trees, "CHUNK_ROWS", 5)
+    records = [(1, [1], "/a", [("x", "1"), ("y", None)]), (1, [1], "/a", [("x", "2"), ("y", "b")]), (1, [1, 3], "/a/b", [("z", "c")]), (1, [1, 4], "/a/b", []), (1, [1, 4, 2], "/a/b/c", [("z", "d")]), (2, [1], "/a", [("x", "3"), ("y", "e")])]
+    whole = spark.createDataFrame([(d, v, "elem", p, "", leaves) for d, v, p, leaves in reversed(records)], "doc long, vec array<int>, kind string, path string, val string, leaves array<struct<label:string,val:string>>")
+    single = [(d, v, "elem", p, "") for d, v, p, _ in records] + [(d, [*v, k], "elem", f"{p}/{x}", y) for d, v, p, leaves in records for k, (x, y) in enumerate(leaves, 1)]
+    nodes = spark.createDataFrame(single, "doc long, vec array<int>, kind string, path string, val string")
+    rows = lambda df: sorted((r.doc, r.pre, r.last_pre, r.parent_pre, r.sib, list(r.vec), bytes(r.dkey), r.path, r.corpus_pos) for r in trees.finish(df).collect())
+    values = lambda df: sorted((r.doc, list(r.vec), r.path, r.val or "") for r in trees.finish(df).collect())
+    assert rows(whole) == rows(nodes)
+    assert values(whole) == values(nodes)
+
+
+def test_trade_sorts_records_not_their_fields(spark):
+    """A record's fields are made behind the sort: no more rows are shuffled than the tables have."""
+    nodes = trees.trade_nodes(spark, SF)
+    tables = ("region", "nation", "customer", "orders", "lineitem")
+    assert nodes.count() == sum(spark.read.parquet(f"{SF}/{t}.parquet").count() for t in tables)
