@@ -7,6 +7,7 @@ from ordtree.functions.codecs import key_text, utf8_encode
 from ordtree.operators import ranking
 from ordtree.plans.views import view
 from ordtree.sources import trees
+from ordtree.store import TreeStore
 from tests.conftest import SF
 from tests.helpers import make_store
 
@@ -101,3 +102,38 @@ def test_trade_sorts_records_not_their_fields(spark):
     nodes = trees.trade_nodes(spark, SF)
     tables = ("region", "nation", "customer", "orders", "lineitem")
     assert nodes.count() == sum(spark.read.parquet(f"{SF}/{t}.parquet").count() for t in tables)
+
+
+def test_records_are_linked_whole_and_inlined_without_their_nodes(spark, monkeypatch):
+    """What is sorted, linked and stored has a row for each record; inlined relations come from it without a row for each field."""
+    written = {}
+    known = trees.stored
+    monkeypatch.setattr(trees, "stored", lambda df, name, *a: written.setdefault(name, known(df, name, *a)))
+    s = TreeStore.of(spark, "trade", trees.trade_nodes(spark, SF))
+    records = sum(spark.read.parquet(f"{SF}/{t}.parquet").count() for t in ("region", "nation", "customer", "orders", "lineitem"))
+    assert {n: df.count() for n, df in written.items()} == {"positions": records, "linked": records}
+    assert s.raw.count() > 5 * records
+    item = "/region/nation/customer/order/item"
+    rows = view(s, "inline", "global").relations[item]
+    assert not [n for n in s.made if n.startswith("inline-rows-")]
+    prices = s.raw.where(F.col("path") == f"{item}/price").select("doc", F.col("parent_pre").alias("pos"), F.col("val").alias("price"))
+    found = rows.join(prices, ["doc", "pos"])
+    assert found.where(F.col(view(s, "inline", "global").schema.column(item, "price")) == F.col("price")).count() == rows.count() == prices.count()
+
+
+@pytest.mark.parametrize("records", [
+    [(1, [1], "/a", [("x", "1"), ("y", "2")]), (1, [1, 2], "/a/b", [("z", "3")]), (1, [1, 3], "/a/b", [("z", "4")])],  # a child among the leaves
+    [(1, [1], "/a", [("x", "1"), ("x", "2")]), (1, [1, 3], "/a/x", [("z", "3")])],  # a label twice, and a record under a leaf's path
+    [(1, [1], "/a", [("x", "1"), ("y", "2")]), (1, [1, 3], "/a/b", [("z", "3"), ("w", "5")]), (1, [1, 4], "/a/b", [("w", "4")]), (2, [1], "/a", [("y", "7")])],  # labels that differ
+])
+def test_leaves_give_the_rows_of_their_nodes_wherever_they_stand(spark, monkeypatch, records):
+    monkeypatch.setattr(trees, "CHUNK_ROWS", 2)
+    whole = spark.createDataFrame([(d, v, "elem", p, "", leaves) for d, v, p, leaves in reversed(records)], "doc long, vec array<int>, kind string, path string, val string, leaves array<struct<label:string,val:string>>")
+    single = [(d, v, "elem", p, "") for d, v, p, _ in records] + [(d, [*v, k], "elem", f"{p}/{x}", y) for d, v, p, leaves in records for k, (x, y) in enumerate(leaves, 1)]
+    nodes = spark.createDataFrame(single, "doc long, vec array<int>, kind string, path string, val string")
+    whole, nodes = (TreeStore.of(spark, "mixed", df) for df in (whole, nodes))
+    rows = lambda s: sorted((r.doc, r.pre, r.last_pre, r.parent_pre, r.sib, r.same_sib, list(r.vec), bytes(r.dkey)) for r in s.raw.collect())
+    named = lambda s: sorted((r.doc, list(r.vec), r.path, r.val) for r in s.raw.collect())
+    assert rows(whole) == rows(nodes)
+    assert named(whole) == named(nodes)
+    assert whole.paths == nodes.paths
