@@ -1,10 +1,12 @@
 """Node rows and stores over several sorted ranges: the same rows as by hand, with few passes over the table."""
 
+import threading
+
 import pytest
 from pyspark.sql import functions as F
 
 from ordtree.functions.codecs import key_text, utf8_encode
-from ordtree.operators import ranking
+from ordtree.operators import ranking, storage
 from ordtree.plans.views import view
 from ordtree.sources import trees
 from ordtree.store import TreeStore
@@ -137,3 +139,10 @@ def test_leaves_give_the_rows_of_their_nodes_wherever_they_stand(spark, monkeypa
     assert rows(whole) == rows(nodes)
     assert named(whole) == named(nodes)
     assert whole.paths == nodes.paths
+
+
+def test_independent_relations_are_written_side_by_side(spark):
+    both = threading.Barrier(2, timeout=30)  # breaks if one call waits for the other's end
+    assert storage.together(spark, [lambda k=k: (both.wait(), spark.range(k).count())[1] for k in (3, 5)]) == [3, 5]
+    with pytest.raises(ZeroDivisionError):
+        storage.together(spark, [lambda: 1, lambda: 1 // 0])
